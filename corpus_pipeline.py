@@ -1,8 +1,77 @@
-"""Corpus pipeline (stages are added as their operators come)."""
+"""Corpus pipeline: toxic documents go, one of each group of near-duplicates stays, documents with benchmark passages go, secrets are
+replaced, and the rest is encoded and decoded. Each stage takes what the one before kept.
 
+Defined results: null ids and texts pass every filter (they have no words); of rows with one id that is kept, one stays.
+"""
+
+from __future__ import annotations
+
+import os
+import uuid
+
+from umine import _tokenizer_assets
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from umine.llm import decontaminate, near_dup, secrets, tokens, toxicity
+from umine.llm.common import cut, only_in
+
+#: The learnt and thresholded stages have no SQL form; tests hold the stages against brute force.
 ORACLE_SQL = None
-STAGES: list = []
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+#: A document goes if its score is at least this.
+TOXIC = 0.5
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    model = toxicity.train_on(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return docs.select(*COLUMNS, toxicity.toxicity(model, "text", spark).alias("toxic_score")).where(F.col("toxic_score") < TOXIC).select(*COLUMNS)
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    docs = docs.select(*COLUMNS)
+    gone = near_dup.near_duplicates(docs, 80).where("not kept").select("doc_id")
+    kept = _without(docs, gone)
+    repeated = cut(docs.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id"))
+    if not repeated.limit(1).count():
+        return kept
+    return _without(kept, repeated).unionByName(only_in(kept, repeated, "doc_id").dropDuplicates(["doc_id"]))
+
+
+def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    found = decontaminate.leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    return _without(docs.select(*COLUMNS), found.select("doc_id"))
+
+
+def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return docs.select("doc_id", secrets.redacted("text").alias("text"), "lang", "source").select("doc_id", "text", "lang", "source", F.length("text").cast("long").alias("n_chars"))
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    tokenizer = tokens.Tokenizer(spark, os.fspath(_tokenizer_assets.path("word_bpe_49k.json")))
+    return docs.select(*COLUMNS, tokenizer.digests("text").alias("d")).select("doc_id", "lang", "source", "n_chars", "d.*")
+
+
+def _without(docs: DataFrame, gone: DataFrame, limit: int = 1_000_000) -> DataFrame:
+    """Rows whose id is not among ``gone``; broadcast only up to a counted size."""
+    gone = cut(gone.where("doc_id is not null").distinct())
+    small = gone.limit(limit + 1).count() <= limit
+    return docs.join(F.broadcast(gone) if small else gone, "doc_id", "left_anti")
+
+
+STAGES = [("toxicity", drop_toxic), ("near_duplicates", drop_near_duplicates), ("decontamination", drop_leaks), ("secrets", redact_secrets), ("tokens", encode)]
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over ``documents``, each written to the shared checkpoint folder and read again."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for _, stage in STAGES[:-1]:
+        docs = _stored(spark, stage(spark, docs, sf_dir))
+    return STAGES[-1][1](spark, docs, sf_dir)
 
 
-def run(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/documents.parquet")
+def _stored(spark: SparkSession, df: DataFrame) -> DataFrame:
+    cut(spark.range(0))  # sets a checkpoint folder where the session names none
+    path = f"{spark.sparkContext.getCheckpointDir()}/stage-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.parquet(path)

@@ -2,10 +2,10 @@
 
 Every distinct shingle set gets a signature of ``trees`` labels of ``depth`` minima each. In each tree the sets are sorted
 by their label; sets are candidates if their labels share a prefix. How long a prefix depends on the region: a region of at
-most ``region`` sets with ``shallow`` equal minima is taken whole, a denser one is split by further minima, and in one that
-stays dense at full depth each set is a candidate of its next neighbours in the sorted order and of the region's first.
+most ``REGION`` sets with ``SHALLOW`` equal minima is taken whole; in a denser one each set is a candidate of its neighbours in
+the sorted order and of the first set of its sub-region, which further minima split off until it is small or at full depth.
 Candidates whose signatures agree too little (six standard deviations) go; links are confirmed on full sets. Neighbours join
-nearly all of a dense region. So that no link is lost there, a second pass compares, in each dense region, the signatures of
+nearly all of a dense region. So that no link is lost there, a second pass compares, in each dense region, longer signatures of
 all sets outside its largest component with those of the whole region, in blocks of the sorted order.
 
 Sets are sorted by ranges of (tree, label, id), so a region of any size is spread over tasks. Equal sets are one node.
@@ -24,8 +24,10 @@ from pyspark.sql import functions as F
 
 from .common import LOWER, MISSING_ID, U, Sequences, arrow_of, blocks, components, cut, ids_of, mix, only_in, partitions, utf8, word_spans, word_values
 
-TREES, DEPTH, SHALLOW, REGION, NEIGHBOURS = 16, 6, 3, 32, 12
+TREES, DEPTH, SHALLOW, REGION = 16, 6, 3, 32
 _FACTORS = mix(np.arange(1, TREES * DEPTH + 1, dtype=U) * U(0xBF58476D1CE4E5B9)) | U(1)
+SKETCH = 512
+_MORE = mix(np.arange(1001, 1001 + SKETCH, dtype=U) * U(0xBF58476D1CE4E5B9)) | U(1)
 _SECOND = U(0x94D049BB133111EB)
 
 
@@ -88,28 +90,26 @@ def _paired(tree: np.ndarray, label: np.ndarray, node: np.ndarray, fresh: int) -
     n = len(tree)
     same = np.concatenate(((tree[1:] == tree[:-1])[:, None], label[1:] == label[:-1]), axis=1)
     common = np.concatenate(([-1], np.cumprod(same, axis=1).sum(axis=1) - 1))
-    region, small, part = np.zeros(n, np.int64), np.zeros(n, bool), np.zeros(n, np.int64)
+    region, small = np.zeros(n, np.int64), np.zeros(n, bool)
     for d in range(SHALLOW, DEPTH + 1):
         ids = np.cumsum(common < d)
         size = np.bincount(ids)[ids]
         take = ~small & ((size <= REGION) | (d == DEPTH))
         region[take] = ids[take] + d * (n + 1)
-        part[take] = size[take]
         small |= size <= REGION
     wide = np.cumsum(common < SHALLOW)
+    crowded = np.bincount(wide)[wide] > REGION
     out = []
     for lag in range(1, min(REGION, n)):
         a, b = np.arange(n - lag), np.arange(lag, n)
-        ok = (region[a] == region[b]) & ((part[b] <= REGION) | (lag <= NEIGHBOURS))
-        if lag <= 4:
-            ok |= wide[a] == wide[b]
+        ok = (region[a] == region[b]) & ~crowded[b] | (lag == 1) & (wide[a] == wide[b])
         ok &= b >= fresh
         out.append((a[ok], b[ok]))
-    dense = np.flatnonzero(part > REGION)
+    dense = np.flatnonzero(crowded)
     if len(dense):
-        first = np.searchsorted(wide, wide[dense])
+        first = np.searchsorted(region_run := np.cumsum(np.concatenate(([True], region[1:] != region[:-1]))), region_run[dense])
         out.append((first, dense))
-    crowd = node[np.bincount(wide)[wide] > REGION]
+    crowd = node[crowded]
     a, b = (np.concatenate([o[i] for o in out]) if out else np.zeros(0, np.int64) for i in range(2))
     a, b = node[a], node[b]
     a, b = np.minimum(a, b)[a != b], np.maximum(a, b)[a != b]
@@ -134,13 +134,31 @@ def _neighbours(batches):
         held = tree[-REGION:], label[-REGION:], node[-REGION:]
 
 
-def _least(threshold: float) -> float:
-    """Signature values that a pair at the threshold shares, less six standard deviations."""
-    return threshold * TREES * DEPTH - 6 * (threshold * (1 - threshold) * TREES * DEPTH) ** 0.5
+def _least(threshold: float, values: int = TREES * DEPTH, deviations: float = 6) -> float:
+    """Signature values that a pair at the threshold shares, less some standard deviations."""
+    return threshold * values - deviations * (threshold * (1 - threshold) * values) ** 0.5
+
+
+def _sketches(width: int):
+    """Longer signatures, of one byte a value, for sets of dense regions."""
+
+    def sketches(batches):
+        for batch in batches:
+            ids = ids_of(batch.column(0))
+            data, offsets = utf8(batch.column(1))
+            for lo, hi in blocks(offsets, 1 << 20):
+                h, at = shingle_sets(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], width)
+                full = np.flatnonzero(np.diff(at))
+                low = np.zeros((len(full), SKETCH), np.uint8)
+                for i, f in enumerate(_MORE if len(full) else ()):
+                    low[:, i] = np.minimum.reduceat((h * f) >> U(32), at[:-1][full]) & U(255)
+                yield pa.RecordBatch.from_arrays([pa.array(ids[lo:hi][full]), pa.array([x.tobytes() for x in low], pa.binary())], ["node", "low"])
+
+    return sketches
 
 
 def _stragglers(threshold: float):
-    least = _least(threshold)
+    least = _least(threshold, SKETCH, 4.5)
 
     def across(batches):
         """Of sorted rows of dense regions: agreeing pairs of different components."""
@@ -240,7 +258,10 @@ def near_duplicates(docs: DataFrame, percent: int = 85, width: int = 5, id_col:
     crowd = pairs.where("a = b").select(F.col("a").alias("node"))
     if crowd.limit(1).count():
         found = cut(found)
-        rows = only_in(forest, crowd, "node").join(found, "node", "left").join(low, "node").select("tree", "label", "node", F.coalesce("component", "node").alias("component"), "low")
+        crowd = cut(crowd)
+        texts = only_in(docs.select(F.coalesce("doc_id", F.lit(MISSING_ID)).alias("node"), "text"), crowd, "node")
+        sketched = cut(texts.mapInArrow(_sketches(width), "node long, low binary").dropDuplicates(["node"]))
+        rows = only_in(forest, crowd, "node").join(found, "node", "left").join(sketched, "node").select("tree", "label", "node", F.coalesce("component", "node").alias("component"), "low")
         more = confirmed(in_order(cut(rows)).mapInArrow(_stragglers(percent / 100), "a long, b long").distinct())
         if more.limit(1).count():
             found = components(links.unionByName(more))

@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import only_in
+from .common import cut, only_in
 
 #: Units of measure that follow a number.
 UNITS = ("km", "kg", "cm", "mm", "m", "g", "lb", "lbs", "oz", "mile", "miles", "mph", "meter", "meters", "metre", "metres", "feet", "foot", "inch", "inches", "second", "seconds", "minute", "minutes", "hour", "hours", "day", "days", "week", "weeks", "month", "months", "year", "years", "dollar", "dollars", "euro", "euros", "cent", "cents", "percent", "liter", "liters", "litre", "litres", "degree", "degrees")
@@ -57,7 +57,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.6, block: i
     words = docs.select("doc_id", F.split(template(marked("text")), " ").alias("w"))
     n_blocks = F.floor(F.size("w") / block).cast("int")
     blocks = words.where(n_blocks > 0).select("doc_id", F.posexplode(F.transform(F.sequence(F.lit(0), n_blocks - 1), lambda i: _block(F.col("w"), i * block + 1, block))).alias("b", "h"))
-    hits = blocks.join(F.broadcast(windows) if small else windows, "h").select("doc_id", "item_id", (F.col("b") * block + 2 - F.col("item_at")).alias("at")).distinct()
+    hits = cut(blocks.join(F.broadcast(windows) if small else windows, "h").select("doc_id", "item_id", (F.col("b") * block + 2 - F.col("item_at")).alias("at")).distinct())
     texts = only_in(docs, hits.select("doc_id").distinct(), "doc_id")
     texts = texts.select("doc_id", marked("text").alias("raw")).select("doc_id", F.split("raw", " ").alias("raw"), F.split(template(F.col("raw")), " ").alias("words"))
     at = hits.join(texts, "doc_id").join(F.broadcast(items) if small else items, "item_id")

@@ -64,7 +64,10 @@ class Automaton:
                 continue
             i, j, c = vocab[a], vocab[b], vocab[a + b]
             self._gadget(i, j, c, turn, made, (a + b).removesuffix(END) + "\0" * (a + b).endswith(END))
-        self.longest = max(map(len, self.arcs), default=1)
+        self.reach: dict[str, int] = {}  # longest arc by the first five characters it spells; other arcs have four at most
+        for spelled in self.arcs:
+            if len(spelled) > 4:
+                self.reach[spelled[:5]] = max(len(spelled), self.reach.get(spelled[:5], 0))
         self.table: dict[int, bool] = {}
         self.pieces: dict[str, tuple[int, ...]] = {}
 
@@ -98,11 +101,11 @@ class Automaton:
     def walk(self, word: str) -> tuple[int, ...]:
         """Tokens of one pre-split word (bytes as symbols): the automaton's only path that spells it."""
         s = word + "\0"
-        n, arcs, table = len(s), self.arcs, self.table
+        n, arcs, table, reach = len(s), self.arcs, self.table, self.reach
         path: list[int] = []
         ends: list[int] = []
         dead: set[tuple[int, int]] = set()
-        at, state, k = 0, -1, min(self.longest, n)
+        at, state, k = 0, -1, min(reach.get(s[:5], 4), n)
         while at < n:
             found = -1
             while k > 0:
@@ -126,7 +129,7 @@ class Automaton:
                 ends.append(at)
                 at += k
                 state = found
-                k = min(self.longest, n - at)
+                k = min(reach.get(s[at : at + 5], 4), n - at)
             else:
                 if not path:
                     raise ValueError(f"no path spells {word!r}")
@@ -170,17 +173,18 @@ class Automaton:
 class _Chunks(dict):
     """Ids and labels of parts between white space; bounded, in two generations."""
 
-    def __init__(self, automaton: Automaton, most: int = 120_000) -> None:
+    def __init__(self, automaton: Automaton, most: int = 220_000) -> None:
         super().__init__()
         self.automaton, self.most, self.old = automaton, most, {}
 
     def __missing__(self, chunk: str) -> tuple[str, str]:
         got = self.old.get(chunk)
         if got is None:
-            ids = [t for p in PIECES.findall(chunk) for t in self.automaton.piece(p)]
-            got = " ".join(map(str, ids)), self.automaton.decode(ids)
+            piece, labels = self.automaton.piece, self.automaton.labels
+            ids = piece(chunk) if chunk.isalpha() else [t for p in PIECES.findall(chunk) for t in piece(p)]
+            got = " ".join(map(str, ids)), " ".join([labels[i] for i in ids])
         if len(self) >= self.most:
-            self.old = dict(self)
+            self.old = self.copy()
             self.clear()
         self[chunk] = got
         return got

@@ -208,14 +208,16 @@ def _loaded(model: bytes) -> Model:
 
 def _counted(batches):
     """Words and their substrings of GRAM letters, once a text."""
-    for batch in batches:
-        terms, toxic = [], []
-        for text, label in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            words = words_of(text)
-            own = words | {w[i : i + GRAM] for w in words for i in range(len(w) - GRAM + 1)}
-            terms += own
-            toxic += [label] * len(own)
-        yield pa.RecordBatch.from_arrays([pa.array(terms, pa.string()), pa.array(toxic, pa.int32())], ["term", "toxic"])
+    for whole in batches:
+        for lo in range(0, whole.num_rows, 64):
+            batch = whole.slice(lo, 64)
+            terms, toxic = [], []
+            for text, label in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                words = words_of(text)
+                own = words | {w[i : i + GRAM] for w in words for i in range(len(w) - GRAM + 1)}
+                terms += own
+                toxic += [label] * len(own)
+            yield pa.RecordBatch.from_arrays([pa.array(terms, pa.string()), pa.array(toxic, pa.int32())], ["term", "toxic"])
 
 
 def train(labelled: DataFrame, sample: int = SAMPLE) -> Model:
@@ -243,7 +245,7 @@ def train(labelled: DataFrame, sample: int = SAMPLE) -> Model:
 
         def describe(batches):
             m = _loaded(blob.value)
-            for batch in batches:
+            for batch in (b.slice(i, 64) for b in batches for i in range(0, b.num_rows, 64)):
                 x = m.describe(batch.column(0).to_pylist())
                 yield pa.RecordBatch.from_arrays([pa.array(x[:, 0]), pa.array(x[:, 1]), pa.array(x[:, 2]), batch.column(1)], ["a", "b", "c", "y"])
 

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import tempfile
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -33,6 +33,40 @@ def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+#: Rows of texts in an Arrow batch: bounds what one batch holds in the JVM and in a worker.
+BATCH_ROWS = 1_000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Batches of at most BATCH_ROWS rows, whose texts may be long (a setting of the running session)."""
+    if not 0 < int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) <= BATCH_ROWS:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
+
+
+def gathered(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.RecordBatch]:
+    """Batches joined to at least ``rows`` rows (the last one may be smaller)."""
+    held, n = [], 0
+    for batch in batches:
+        held.append(batch)
+        n += batch.num_rows
+        if n >= rows:
+            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            held, n = [], 0
+    if n:
+        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+
+_CACHES: dict[str, Callable[[], None]] = {}
+
+
+def only_cache(owner: str, clear: Callable[[], None]) -> None:
+    """One large cache in a worker process at a time: the other owners' are cleared, since workers live on between jobs."""
+    if owner not in _CACHES:
+        while _CACHES:
+            _CACHES.popitem()[1]()
+        _CACHES[owner] = clear
+
+
 # --- text as numpy arrays -------------------------------------------------------------------------------------------
 
 #: The delimiters of words, 0x20 and 0x09 to 0x0D.

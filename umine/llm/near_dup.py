@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, MISSING_ID, U, Sequences, arrow_of, blocks, components, cut, ids_of, mix, only_in, partitions, utf8, word_spans, word_values
+from .common import LOWER, MISSING_ID, U, Sequences, arrow_of, blocks, components, cut, gathered, ids_of, mix, only_in, partitions, utf8, word_spans, word_values
 
 TREES, DEPTH, SHALLOW, REGION = 16, 6, 3, 32
 _FACTORS = mix(np.arange(1, TREES * DEPTH + 1, dtype=U) * U(0xBF58476D1CE4E5B9)) | U(1)
@@ -162,9 +162,7 @@ def _stragglers(threshold: float):
 
     def across(batches):
         """Of sorted rows of dense regions: agreeing pairs of different components."""
-        for batch in batches:
-            if not batch.num_rows:
-                continue
+        for batch in gathered(batches, 10_000):
             n = batch.num_rows
             tree, node, component = ids_of(batch.column(0)), ids_of(batch.column(2)), ids_of(batch.column(3))
             label = np.frombuffer(b"".join(batch.column(1).to_pylist()), np.uint32).reshape(n, DEPTH)[:, :SHALLOW]

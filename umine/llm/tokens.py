@@ -23,6 +23,8 @@ import regex
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
+from .common import only_cache
+
 #: Fixed values of the file's format: the mark of a word's end, and the pattern of its pre-tokenizer.
 END = "</w>"
 PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\p{White_Space}\p{L}\p{N}]+")
@@ -144,10 +146,15 @@ class Automaton:
         if got is None:
             if len(self.pieces) > 100_000:
                 self.pieces.clear()
-            symbols = self.symbols
-            got = self.pieces[piece] = self.walk("".join([symbols[b] for b in piece.encode("utf-8", "replace")]))
+            got = self.pieces[piece] = self.word(piece)
         return got
 
+    def word(self, piece: str) -> tuple[int, ...]:
+        if piece.isascii() and piece.isprintable():  # these bytes are their own symbols
+            return self.walk(piece)
+        symbols = self.symbols
+        return self.walk("".join([symbols[b] for b in piece.encode("utf-8", "replace")]))
+
     def _plain(self, text: str) -> list[int]:
         text = unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()
         return [t for p in PIECES.findall(text) for t in self.piece(p)]
@@ -173,16 +180,20 @@ class Automaton:
 class _Chunks(dict):
     """Ids and labels of parts between white space; bounded, in two generations."""
 
-    def __init__(self, automaton: Automaton, most: int = 220_000) -> None:
+    def __init__(self, automaton: Automaton, most: int = 130_000) -> None:
         super().__init__()
         self.automaton, self.most, self.old = automaton, most, {}
 
     def __missing__(self, chunk: str) -> tuple[str, str]:
         got = self.old.get(chunk)
         if got is None:
-            piece, labels = self.automaton.piece, self.automaton.labels
-            ids = piece(chunk) if chunk.isalpha() else [t for p in PIECES.findall(chunk) for t in piece(p)]
-            got = " ".join(map(str, ids)), " ".join([labels[i] for i in ids])
+            pieces = (chunk,) if chunk.isalpha() else PIECES.findall(chunk)
+            if len(pieces) == 1 and pieces[0] == chunk:
+                ids, labels = self.automaton.word(chunk), self.automaton.labels
+                got = " ".join(map(str, ids)), " ".join([labels[i] for i in ids])
+            else:  # its pieces are parts of other chunks as well
+                parts = [self[p] for p in pieces]
+                got = " ".join([p[0] for p in parts]), " ".join([p[1] for p in parts])
         if len(self) >= self.most:
             self.old = self.copy()
             self.clear()
@@ -200,6 +211,11 @@ def _chunks_of(model: bytes) -> _Chunks:
     return _Chunks(automaton_of(model))
 
 
+def _drop_caches() -> None:
+    _chunks_of.cache_clear()
+    automaton_of.cache_clear()
+
+
 def summary(model: bytes, text: str | None) -> tuple[int, str, str]:
     """Number of ids, their decimals joined by one space, the decoded text."""
     automaton, chunks = automaton_of(model), _chunks_of(model)
@@ -249,6 +265,7 @@ class Tokenizer:
 
         @F.arrow_udf("struct<n_tokens:long,ids_sha256:string,decoded_sha256:string>")
         def digests(texts: pa.Array) -> pa.Array:
+            only_cache("tokens", _drop_caches)
             model, sha = shared.value, hashlib.sha256
             out = [summary(model, t.as_py()) for t in texts]
             return pa.StructArray.from_arrays([pa.array([n for n, _, _ in out], pa.int64()), pa.array([sha(i.encode()).hexdigest() for _, i, _ in out]), pa.array([sha(d.encode()).hexdigest() for _, _, d in out])], ["n_tokens", "ids_sha256", "decoded_sha256"])

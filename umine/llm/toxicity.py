@@ -23,6 +23,8 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import only_cache
+
 SAMPLE = 8_000
 LANDMARKS, SPAN, DECAY = 40, 6, 0.7
 PIECE, STEP = 24, 12  # longer words are scored by overlapping pieces
@@ -264,6 +266,7 @@ def toxicity(model: Model, text: Column | str, spark) -> Column:
 
     @F.arrow_udf("double")
     def score(texts: pa.Array) -> pa.Array:
+        only_cache("toxicity", _loaded.cache_clear)
         m = _loaded(blob.value)
         return pa.array(np.concatenate([m.score(texts.slice(i, 64).to_pylist()) for i in range(0, len(texts), 64)]) if len(texts) else np.zeros(0), pa.float64())
 

@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from umine.llm import decontaminate, near_dup, secrets, tokens, toxicity
-from umine.llm.common import cut, only_in
+from umine.llm.common import cut, only_in, small_batches
 
 #: The learnt and thresholded stages have no SQL form; tests hold the stages against brute force.
 ORACLE_SQL = None
@@ -24,6 +24,7 @@ TOXIC = 0.5
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     model = toxicity.train_on(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return docs.select(*COLUMNS, toxicity.toxicity(model, "text", spark).alias("toxic_score")).where(F.col("toxic_score") < TOXIC).select(*COLUMNS)
 

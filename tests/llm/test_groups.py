@@ -204,11 +204,11 @@ def test_kernel_against_enumeration():
     words = ["idiot", "idXiot", "moron", "zzz", "iiddiioott", "abcabcabc"]
 
     def feats(w):
-        out = {}
+        out, w = {}, "^" + w + "$"
         for i in range(len(w)):
             for j in range(i + 1, len(w)):
                 for k in range(j + 1, min(len(w), i + toxicity.SPAN)):
-                    key = tuple(27 + ord(c) % 36 if not "a" <= c <= "z" else ord(c) - 96 for c in (w[i], w[j], w[k]))
+                    key = tuple({"^": toxicity.START, "$": toxicity.STOP}.get(c) or (27 + ord(c) % 35 if not "a" <= c <= "z" else ord(c) - 96) for c in (w[i], w[j], w[k]))
                     out[key] = out.get(key, 0) + toxicity.DECAY ** (k - i + 1)
         return out
 

@@ -6,7 +6,7 @@ to its kernel values with landmark words (whitened by the landmarks' own kernel
 insults from other words. A text is scored by its words' margins, through a logistic function fitted on labelled texts.
 
 What is learnt comes from at most ``SAMPLE`` labelled rows (by hash of the id). Words that only toxic texts hold, more often
-than chance explains, are the positive examples; words of clean texts, the most similar ones among them, the negative ones.
+than chance explains and that are needed to cover these texts, are the positive examples; words of clean texts, the most similar ones among them, the negative ones.
 
 Edge cases: null, empty and wordless texts score as a text without any insult; very long texts are scored whole; with no labelled
 rows of either class every text scores 0; repeated rows get equal scores; columns other than the two named are ignored.
@@ -26,11 +26,12 @@ from pyspark.sql import functions as F
 from .common import only_cache
 
 SAMPLE = 8_000
-LANDMARKS, SPAN, DECAY = 40, 6, 0.7
+LANDMARKS, SPAN, DECAY = 64, 6, 0.7
 PIECE, STEP = 24, 12  # longer words are scored by overlapping pieces
 _OTHER = regex.compile(r"[^\p{L}\p{N}]+")
 _GAPS = [(i, j) for i in range(1, SPAN - 1) for j in range(1, SPAN - i)]
 GRAM = 5
+START, STOP = 63, 62
 
 
 def words_of(text: str | None) -> set[str]:
@@ -56,13 +57,14 @@ def words_of(text: str | None) -> set[str]:
 
 
 def _codes(words: list[str]) -> np.ndarray:
-    """Characters as numbers of six bits, padded by 0."""
-    width = max(SPAN, max(map(len, words), default=0))
+    """Characters as numbers of six bits between marks of the word's start and end, padded by 0."""
+    width = max(SPAN, max(map(len, words), default=0) + 2)
     out = np.zeros((len(words), width), np.int64)
     for i, w in enumerate(words):
-        for j, c in enumerate(w):
+        out[i, 0], out[i, len(w) + 1] = START, STOP
+        for j, c in enumerate(w, 1):
             o = ord(c)
-            out[i, j] = o - 96 if 97 <= o <= 122 else 27 + o % 36
+            out[i, j] = o - 96 if 97 <= o <= 122 else 27 + o % 35
     return out
 
 
@@ -153,7 +155,7 @@ def fit_machine(positive: list[str], negative: list[str], pool: list[str], seed:
     x = np.concatenate((kernel(positive), kernel(negative))) @ white
     x = np.concatenate((x, np.ones((len(x), 1))), axis=1)
     y = np.concatenate((np.ones(len(positive)), -np.ones(len(negative))))
-    cost = np.where(y > 0, 2.0, 1.0) * 5
+    cost = np.where(y > 0, 2.0, 1.0) * 20
     w, alpha, q = np.zeros(x.shape[1]), np.zeros(len(x)), (x**2).sum(axis=1)
     for _ in range(60):
         for i in rng.permutation(len(x)):
@@ -164,6 +166,27 @@ def fit_machine(positive: list[str], negative: list[str], pool: list[str], seed:
     return Machine(kernel, white @ w[:-1], w[-1])
 
 
+def cover(candidates: list[str], texts: list[list[int]], times: int = 3, most: int = 400) -> list[str]:
+    """Candidates that together meet each text ``times`` times, greedily by the texts that still need one: a word that only copies of one
+    text hold gains nothing once its insults are chosen. Whole words come before substrings (of GRAM letters)."""
+    held = np.zeros((len(candidates), len(texts)), bool)
+    for d, own in enumerate(texts):
+        held[own, d] = True
+    need, out = np.full(len(texts), times), []
+    for gram in (False, True):
+        rows = [i for i, c in enumerate(candidates) if c.startswith("~") == gram]
+        own = held[rows].astype(np.float32)
+        while len(out) < most and len(rows):
+            gain = own @ (need > 0).astype(np.float32)
+            i = int(np.argmax(gain))
+            if gain[i] < 2:
+                break
+            out.append(candidates[rows[i]].lstrip("~"))
+            need -= held[rows[i]]
+            own[i] = 0
+    return list(dict.fromkeys(out))
+
+
 class Model:
     """Scores of texts. The word cache is bounded and belongs to one worker process."""
 
@@ -171,8 +194,8 @@ class Model:
         self.machine, self.head, self.most, self.cache = machine, head, most, {}
 
     def describe(self, texts: list[str | None]) -> np.ndarray:
-        """Greatest margin, second margin, logarithm of the number of words over the margin."""
-        out = np.zeros((len(texts), 3))
+        """Greatest and second margin, logarithms of the number of words well inside the margin and of the sum of positive margins."""
+        out = np.zeros((len(texts), 4))
         sets = [words_of(t) for t in texts]
         if self.machine is not None:
             cache = self.cache
@@ -183,7 +206,7 @@ class Model:
             for i, s in enumerate(sets):
                 m = sorted((cache[w] for w in s), reverse=True)
                 m = [max(-2.0, min(2.0, v)) for v in m]
-                out[i] = (*(m + [-2.0, -2.0])[:2], np.log1p(sum(v > 0 for v in m)))
+                out[i] = (*(m + [-2.0, -2.0])[:2], np.log1p(sum(v > 0.5 for v in m)), np.log1p(sum(v for v in m if v > 0)))
         return out
 
     def score(self, texts: list[str | None]) -> np.ndarray:
@@ -208,6 +231,11 @@ def _loaded(model: bytes) -> Model:
     return pickle.loads(model)
 
 
+def terms_of(words: set[str]) -> set[str]:
+    """Words and, behind a tilde, their substrings of GRAM letters."""
+    return words | {"~" + w[i : i + GRAM] for w in words for i in range(len(w) - GRAM + 1)}
+
+
 def _counted(batches):
     """Words and their substrings of GRAM letters, once a text."""
     for whole in batches:
@@ -216,7 +244,7 @@ def _counted(batches):
             terms, toxic = [], []
             for text, label in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 words = words_of(text)
-                own = words | {w[i : i + GRAM] for w in words for i in range(len(w) - GRAM + 1)}
+                own = terms_of(words)
                 terms += own
                 toxic += [label] * len(own)
             yield pa.RecordBatch.from_arrays([pa.array(terms, pa.string()), pa.array(toxic, pa.int32())], ["term", "toxic"])
@@ -236,12 +264,25 @@ def train(labelled: DataFrame, sample: int = SAMPLE) -> Model:
         spectrum = {r["m"]: (r["k"], r["pure"]) for r in terms.groupBy(F.least("n", F.lit(60)).alias("m")).agg(F.count("*").alias("k"), F.sum((F.col("t") == F.col("n")).cast("int")).alias("pure")).collect()}
         least = next((c for c in range(2, 61) if sum(k * share**m for m, (k, _) in spectrum.items() if m >= c) <= 0.05 * sum(p for m, (_, p) in spectrum.items() if m >= c)), 60)
         pure = (F.col("n") - F.col("t") <= F.col("t") * 0.01) & (F.col("t") >= least)
-        positive = [r["term"] for r in terms.where(pure).orderBy(F.desc("t"), "term").limit(500).collect()]
-        clean = terms.where(F.col("t") <= F.col("n") * (share + (1 - share) * 0.25)).where(F.length("term") > 2)
+        positive = [r["term"] for r in terms.where(pure).orderBy(F.desc("t"), "term").limit(4_000).collect()]
+        clean = terms.where(F.col("t") <= F.col("n") * (share + (1 - share) * 0.25)).where(~F.startswith("term", F.lit("~")))
         pool = [r["term"] for r in clean.orderBy(F.xxhash64("term"), "term").limit(20_000).collect()]
         terms.unpersist()
         if not positive or not pool:
             return Model(None)
+        index = {t: i for i, t in enumerate(positive)}
+
+        def held(batches):
+            for batch in (b.slice(i, 64) for b in batches for i in range(0, b.num_rows, 64)):
+                rows = []
+                for text in batch.column(0).to_pylist():
+                    rows.append(sorted({index[x] for x in terms_of(words_of(text)) if x in index}))
+                yield pa.RecordBatch.from_arrays([pa.array(rows, pa.list_(pa.int32()))], ["terms"])
+
+        texts = [list(r["terms"]) for r in picked.where("y = 1").select("text").mapInArrow(held, "terms array<int>").collect()]
+        positive = cover(positive, sorted(t for t in texts if t))
+        if not positive:
+            return Model(None)
         model = Model(fit_machine(positive, pool[:800], pool[800:]))
         blob = labelled.sparkSession.sparkContext.broadcast(pickle.dumps(model))
 
@@ -249,11 +290,11 @@ def train(labelled: DataFrame, sample: int = SAMPLE) -> Model:
             m = _loaded(blob.value)
             for batch in (b.slice(i, 64) for b in batches for i in range(0, b.num_rows, 64)):
                 x = m.describe(batch.column(0).to_pylist())
-                yield pa.RecordBatch.from_arrays([pa.array(x[:, 0]), pa.array(x[:, 1]), pa.array(x[:, 2]), batch.column(1)], ["a", "b", "c", "y"])
+                yield pa.RecordBatch.from_arrays([pa.array(x[:, 0]), pa.array(x[:, 1]), pa.array(x[:, 2]), pa.array(x[:, 3]), batch.column(1)], ["a", "b", "c", "d", "y"])
 
-        seen = np.array([tuple(r) for r in picked.select("text", "y").mapInArrow(describe, "a double, b double, c double, y int").collect()])
+        seen = np.array([tuple(r) for r in picked.select("text", "y").mapInArrow(describe, "a double, b double, c double, d double, y int").collect()])
         seen = seen[np.lexsort(seen.T)]
-        model.head = _logistic(seen[:, :3], seen[:, 3])
+        model.head = _logistic(seen[:, :4], seen[:, 4])
         model.cache = {}
         return model
     finally:

@@ -48,7 +48,7 @@ def maximal_only(itemsets: DataFrame, column: str = "itemset") -> DataFrame:
     A containment join on one shared member: each itemset is looked up by its rarest member only, against supersets listed under
     each of theirs.
     """
-    rows = itemsets.withColumn("_id", F.xxhash64(column))
+    rows = itemsets.withColumn("_id", F.xxhash64(column)).persist()  # read four times below
     members = rows.select("_id", column, F.explode(column).alias("_m"))
     frequency = members.groupBy("_m").count()
     rarest = members.join(frequency, "_m").groupBy("_id").agg(F.min_by("_m", F.struct("count", "_m")).alias("_m"))

@@ -127,7 +127,10 @@ class Machine:
         """Of a long word, the greatest margin of its pieces."""
         pieces = [[w] if len(w) <= PIECE else [w[i : i + PIECE] for i in range(0, len(w) - PIECE + STEP, STEP)] for w in words]
         flat = [p for ps in pieces for p in ps]
-        m = np.concatenate([self.kernel(flat[i : i + 2000]) @ self.weights for i in range(0, len(flat), 2000)]) if flat else np.zeros(0)
+        m, by_length = np.zeros(len(flat)), sorted(range(len(flat)), key=lambda i: len(flat[i]))  # little padding in a batch
+        for i in range(0, len(flat), 2000):
+            some = by_length[i : i + 2000]
+            m[some] = self.kernel([flat[k] for k in some]) @ self.weights
         m = m + self.bias
         return np.maximum.reduceat(m, np.cumsum([0, *map(len, pieces)])[:-1]) if flat else m
 

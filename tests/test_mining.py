@@ -129,6 +129,36 @@ def test_every_miner_and_switch_on_random_tables():
         assert all(sub in frequent for f in frequent for sub in itertools.combinations(f, len(f) - 1) if sub)
 
 
+def test_top_down_derives_distributions_of_subsets():
+    rng = np.random.default_rng(5)
+    n, items, lam = 3000, 4, 1200
+    vertical = {r: (np.sort(rng.choice(n, 2400, replace=False)), np.ones(2400)) for r in range(items)}
+    for r, share in ((0, 0.002), (1, 0.5)):
+        p = np.where(rng.random(2400) < share, rng.uniform(0.1, 0.95, 2400), 1.0)
+        vertical[r] = vertical[r][0], p
+    for tuple_model in (False, True):
+        if tuple_model:
+            chance = rng.uniform(0.05, 1, n)
+            vertical = {r: (t, chance[t]) for r, (t, _) in vertical.items()}
+        ev = stats.LocalEvaluator(vertical, tuple_model)
+        params = MiningParams(min_sup=lam, tau=0.3, bounds="none")
+        s = miners.top_down(ev, items, lam, params)
+        plain = miners.levelwise(stats.LocalEvaluator(vertical, tuple_model), items, lam, params)
+        assert sorted(s.maximal) == sorted(plain.maximal)
+        exact = {x.ranks: (x.tail, x.psup) for x in s.nodes if x.tail is not None}
+        for ranks, (tail, psup) in exact.items():
+            (again, count), = stats.LocalEvaluator(vertical, tuple_model).tails([ranks], lam, 0.3)
+            assert abs(tail - again) < 1e-9 and psup == count
+        larger, smaller = (0, 1, 2), (1, 2)
+        ev.kept = {}
+        assert not ev.derived_tails([larger], [larger], lam, 0.3)[0][2]
+        (tail, psup, derived), = ev.derived_tails([smaller], [larger], lam, 0.3)
+        assert derived and abs(tail - ev.tails([smaller], lam, 0.3)[0][0]) < 1e-9 and psup == ev.tails([smaller], lam, 0.3)[0][1]
+    ev = stats.LocalEvaluator(vertical, True, keep=0)  # nothing retained: all computed anew
+    ev.derived_tails([larger], [larger], lam, 0.3)
+    assert not ev.derived_tails([smaller], [larger], lam, 0.3)[0][2]
+
+
 def test_top_down_guard():
     rows = [(t, f"i{i:02d}", 0.9) for t in range(6) for i in range(14) if (t + i) % 3]
     with pytest.raises(miners.CandidateExplosion):
@@ -145,6 +175,30 @@ def test_engines_agree(spark, data, engine):
     assert found(miners.mine(udb, p, engine)) == found(miners.mine(udb, p, "local", "brute_force"))
 
 
+def test_frontier_resumes_from_its_last_batch(spark, data, tmp_path, monkeypatch):
+    udb = workloads.embed_dims(spark, data, 7)
+    p = MiningParams(min_sup_rel=0.13, tau=0.1, batch=8)
+    path, whole, save = f"{tmp_path}/state", miners.mine(udb, p, "frontier"), io.SearchState.save
+
+    def stops(state, pending, leaves):
+        save(state, pending, leaves)
+        if state.step == 3:
+            raise RuntimeError("lost")
+
+    monkeypatch.setattr(io.SearchState, "save", stops)
+    with pytest.raises(RuntimeError, match="lost"):
+        miners.mine(udb, p, "frontier", state_path=path)
+    monkeypatch.setattr(io.SearchState, "save", save)
+    resumed = miners.mine(udb, p, "frontier", state_path=path)
+    assert found(resumed) == found(whole)
+    nodes = lambda r: {x.counter: x.value for x in r.metrics.collect()}["nodes"]
+    assert nodes(resumed) < nodes(whole)
+    with pytest.raises(ValueError, match="another search"):
+        miners.mine(udb, MiningParams(min_sup_rel=0.2, tau=0.1), "frontier", state_path=path)
+    with pytest.raises(ValueError, match="stores its state"):
+        miners.mine(udb, p, "local", state_path=path)
+
+
 def test_exact_data_is_classical(spark, data):
     from pyspark.ml.fpm import FPGrowth
 

@@ -21,6 +21,7 @@ from pyspark.sql import functions as F
 from ..functions import bounds
 from ..model import UncertainDB
 from ..params import MiningParams
+from ..sources import io
 from . import stats
 from .coverage import CoverSet, maximal_only
 
@@ -67,12 +68,19 @@ class Search:
         self.covers.add(ranks)
         self.maximal.append(ranks)
 
-    def judge(self, evaluator, sets: list[tuple[int, ...]]) -> list[Node]:
-        """Count, range, and the exact tail of what is then undecided."""
+    def judge(self, evaluator, sets: list[tuple[int, ...]], parents: dict[tuple[int, ...], tuple[int, ...]] | None = None) -> list[Node]:
+        """Count, range, and the exact tail of what is then undecided; with ``parents`` (supersets) derived from theirs where the evaluator can."""
         p = self.params
         out = [Node(s, bounds.decide_value(sup, esup, self.lam, p.tau, p.bounds), sup, esup) for s, (sup, esup) in zip(sets, evaluator.stats(sets), strict=True)]
         open_nodes = [n for n in out if n.decision == "UNDECIDED"]
-        for n, (tail, psup) in zip(open_nodes, evaluator.tails([n.ranks for n in open_nodes], self.lam, p.tau) if open_nodes else [], strict=True):
+        asked = [n.ranks for n in open_nodes]
+        if parents is not None and hasattr(evaluator, "derived_tails"):
+            got = evaluator.derived_tails(asked, [parents[s] for s in asked], self.lam, p.tau)
+            self.counts.update("PMF_REUSED" if derived else "PMF_REBUILT" for _, _, derived in got)
+            tails = [(tail, psup) for tail, psup, _ in got]
+        else:
+            tails = evaluator.tails(asked, self.lam, p.tau) if asked else []
+        for n, (tail, psup) in zip(open_nodes, tails, strict=True):
             n.tail, n.psup, n.decision = tail, psup, "FREQ_EXACT" if tail > p.tau else "INFREQ_EXACT"
         return [self.note(n) for n in out]
 
@@ -144,14 +152,22 @@ def depth_first(evaluator, n_items: int, lam: int, params: MiningParams) -> Sear
     return s
 
 
-def frontier(evaluator, n_items: int, lam: int, params: MiningParams) -> Search:
+def frontier(evaluator, n_items: int, lam: int, params: MiningParams, state=None) -> Search:
     """The same search by batches of up to ``params.batch`` candidates for each scan, taken in depth-first order.
 
     Covers found in one batch prune later ones. The visiting order is lost within a batch, so maximal sets are sifted at the end.
+    With ``state`` (``load()``, ``save(pending, leaves)``) every batch's outcome is stored and a search that was stopped goes on
+    from there; its nodes and counters are then those since the resumption.
     """
     s = Search(lam, params)
     pending: list[tuple[tuple[int, ...], list[int]]] = [((), list(range(n_items)))]
     leaves: list[tuple[int, ...]] = []
+    stored = state.load() if state is not None else None
+    if stored is not None:
+        pending, leaves = stored
+        for x in leaves:
+            if not s.covers.covers(x):
+                s.covers.add(x)
     while pending:
         batch: list[tuple[tuple[int, ...], list[int], list[tuple[int, ...]]]] = []
         size = 0
@@ -176,6 +192,8 @@ def frontier(evaluator, n_items: int, lam: int, params: MiningParams) -> Search:
                     s.covers.add(ranks)
             for k in range(len(good) - 1, -1, -1):
                 pending.append(((*ranks, good[k]), good[k + 1 :]))
+        if state is not None:
+            state.save(pending, leaves)
     masks = sorted({CoverSet.mask(x): x for x in leaves}.items(), key=lambda x: -x[0].bit_count())
     s.covers = CoverSet()
     for _, ranks in masks:
@@ -206,10 +224,12 @@ def levelwise(evaluator, n_items: int, lam: int, params: MiningParams) -> Search
 
 def top_down(evaluator, n_items: int, lam: int, params: MiningParams) -> Search:
     """From the set of all frequent items to its subsets: a frequent set closes its sub-lattice, an infrequent one spawns its subsets, each
-    through one parent only. Exponential in the number of frequent items: more than ``max_candidates`` raises CandidateExplosion."""
+    through one parent only. In one task, a subset's distribution is derived from its parent's if few factors differ (all are shared in
+    the tuple model). Exponential in the number of frequent items: more than ``max_candidates`` raises CandidateExplosion."""
     s = Search(lam, params)
     items = [n.ranks[0] for n in s.judge(evaluator, [(r,) for r in range(n_items)]) if n.frequent]
     level = [(tuple(items), -1)] if items else []
+    parents: dict[tuple[int, ...], tuple[int, ...]] = {x: x for x, _ in level}
     seen = 0
     while level:
         seen += len(level)
@@ -219,12 +239,14 @@ def top_down(evaluator, n_items: int, lam: int, params: MiningParams) -> Search:
         for x, _ in level:
             if s.covers.covers(x):
                 s.note(Node(x, "COVERED"))
-        level = []
-        for node, (x, last) in zip(s.judge(evaluator, [x for x, _ in open_sets]), open_sets, strict=True):
+        level, above, parents = [], parents, {}
+        for node, (x, last) in zip(s.judge(evaluator, [x for x, _ in open_sets], above), open_sets, strict=True):
             if node.frequent:
                 s.add(x)
             elif len(x) > 1:
-                level += [(x[:i] + x[i + 1 :], i) for i in range(last if last > 0 else 0, len(x))]
+                spawned = [(x[:i] + x[i + 1 :], i) for i in range(last if last > 0 else 0, len(x))]
+                parents |= {y: x for y, _ in spawned}
+                level += spawned
     return s
 
 
@@ -284,7 +306,7 @@ def _rows(search: Search, seconds: float, longest: int = 0) -> pd.DataFrame:
     figures = {
         "nodes": len(nodes), "maximal": len(search.maximal), "frequent_nodes": sum(n.frequent for n in nodes), "exact_calls": counts["FREQ_EXACT"] + counts["INFREQ_EXACT"],
         "wall_s": seconds, "peak_rss_mb": resource.getrusage(resource.RUSAGE_SELF).ru_maxrss / 1024, "model_bytes": 96 * len(nodes) + 32 * len(search.maximal) + 8 * longest,
-        **{f"settled_{k}": counts[k] for k in bounds.CODES if k != "UNDECIDED"},
+        **{f"settled_{k}": counts[k] for k in bounds.CODES if k != "UNDECIDED"}, **{k.lower(): counts[k] for k in ("PMF_REUSED", "PMF_REBUILT") if k in counts},
     }
     rows = [("mpfi", list(m), None, None, None, None, None, None, None) for m in search.maximal]
     rows += [("node", list(n.ranks), n.decision, n.sup, n.esup, n.tail, n.psup, None, None) for n in nodes]
@@ -355,13 +377,15 @@ class _Headed:
         return self.ev.tails([(0, *(r + 1 for r in s)) for s in sets], lam, tau)
 
 
-def mine(udb: UncertainDB, params: MiningParams, engine: str = "local", algorithm: str = "depth_first", tuple_model: bool = False) -> MiningResult:
+def mine(udb: UncertainDB, params: MiningParams, engine: str = "local", algorithm: str = "depth_first", tuple_model: bool = False, state_path: str | None = None) -> MiningResult:
     """Maximal probabilistic frequent itemsets of ``udb``.
 
     ``local`` sends the ranked long table, after the first pruning, to one task: for tables of known small size. ``prefix`` mines the
     projection on each first item in its own task. ``frontier`` keeps the data dealt by tid and sends candidates to them; only items, covers
-    and sums of a batch reach the driver.
+    and sums of a batch reach the driver; with ``state_path`` (a shared folder) it stores each batch's outcome and resumes from the last one.
     """
+    if state_path is not None and (engine, algorithm) != ("frontier", "depth_first"):
+        raise ValueError("only the frontier engine's depth-first search stores its state")
     if engine not in ENGINES or algorithm not in ALGORITHMS:
         raise ValueError("unknown engine or algorithm")
     spark = udb.df.sparkSession
@@ -382,7 +406,11 @@ def mine(udb: UncertainDB, params: MiningParams, engine: str = "local", algorith
         ev = stats.ClusterEvaluator(ranked)
         began = time.perf_counter()
         try:
-            search = ALGORITHMS["frontier" if algorithm == "depth_first" else algorithm](ev, len(labels), lam, params)
+            if algorithm == "depth_first":
+                state = None if state_path is None else io.SearchState(spark, state_path, f"{n} {lam} {params} {labels}")
+                search = frontier(ev, len(labels), lam, params, state)
+            else:
+                search = ALGORITHMS[algorithm](ev, len(labels), lam, params)
         finally:
             ev.close()
         frame = _rows(search, time.perf_counter() - began).astype(object)

@@ -115,11 +115,15 @@ def prob_support(udb: UncertainDB, cands: DataFrame, tau: float) -> DataFrame:
 
 
 class LocalEvaluator:
-    """Items as sorted arrays of tids and probabilities, in one task. ``tuple_model``: an itemset's probability is its transaction's."""
+    """Items as sorted arrays of tids and probabilities, in one task. ``tuple_model``: an itemset's probability is its transaction's.
 
-    def __init__(self, vertical: dict[int, tuple[np.ndarray, np.ndarray]], tuple_model: bool = False) -> None:
+    Distributions that a search retains are kept up to ``keep`` states in all; those beyond are recomputed, with equal results.
+    """
+
+    def __init__(self, vertical: dict[int, tuple[np.ndarray, np.ndarray]], tuple_model: bool = False, keep: int = 8_000_000) -> None:
         self.store: dict[tuple[int, ...], tuple[np.ndarray, np.ndarray]] = {(k,): v for k, v in vertical.items()}
         self.tuple_model, self.longest = tuple_model, 0
+        self.keep, self.held, self.kept = keep, 0, {}
 
     def entries(self, ranks: tuple[int, ...]) -> tuple[np.ndarray, np.ndarray]:
         got = self.store.get(ranks)
@@ -145,6 +149,39 @@ class LocalEvaluator:
             out.append((pmf.tail(d, lam), pmf.psup(d, tau)))
         return out
 
+    def derived_tails(self, sets: list[tuple[int, ...]], parents: list[tuple[int, ...]], lam: int, tau: float) -> list[tuple[float, int, bool]]:
+        """As ``tails``, and whether the distribution comes from that of a superset (``parents``) judged one level before.
+
+        Factors that differ are divided out and folded in. With many of them the distribution is computed anew, and so it is if the
+        tail is too close to ``tau`` to be told apart by a derived one.
+        """
+        before, self.kept, self.held = self.kept, {}, 0
+        total, out = sum(map(len, before.values())), []
+        for s, parent in zip(sets, parents, strict=True):
+            d, derived = before.get(parent), False
+            if d is not None:
+                removed, added = self.changes(parent, s)
+                n = len(d) + len(added)
+                if len(removed) * max(1.0, np.log2(n)) ** 2 <= n:
+                    d = pmf.update(d, removed, added)
+                    derived = abs(pmf.tail(d, lam) - tau) > 1e-9
+            if not derived:
+                d = pmf.tree(self.entries(s)[1])
+            if self.held + len(d) <= self.keep:
+                self.kept[s] = d
+                self.held += len(d)
+            self.longest = max(self.longest, total + self.held, len(d))
+            out.append((pmf.tail(d, lam), pmf.psup(d, tau), derived))
+        return out
+
+    def changes(self, larger: tuple[int, ...], smaller: tuple[int, ...]) -> tuple[np.ndarray, np.ndarray]:
+        """Factors of ``larger`` that its subset does not have, and the subset's factors in their place or new to it."""
+        (t, p), (u, q) = self.entries(larger), self.entries(smaller)
+        at = np.searchsorted(u, t)
+        new = np.ones(len(u), bool)
+        new[at] = q[at] != p
+        return p[new[at]], q[new]
+
 
 class ClusterEvaluator:
     """Batches of candidates counted by one distributed scan each.

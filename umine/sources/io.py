@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import math
 
 from pyspark.sql import DataFrame, SparkSession
@@ -85,3 +86,36 @@ def save_search(spark: SparkSession, path: str, pending: list[tuple[tuple[int, .
 def load_search(spark: SparkSession, path: str) -> tuple[list, list]:
     rows = spark.read.parquet(path).collect()
     return [(tuple(r.ranks), list(r.partners)) for r in rows if r.kind == "open"], [tuple(r.ranks) for r in rows if r.kind == "cover"]
+
+
+class SearchState:
+    """Outcomes of a search's batches, appended to a folder as numbered steps; the last whole step is what a later run resumes from.
+
+    Each step is one file, so a step that was cut short is not seen. ``run`` describes the data and parameters: a folder of another run raises.
+    """
+
+    SCHEMA = "run string, step int, kind string, ranks array<int>, partners array<int>"
+
+    def __init__(self, spark: SparkSession, path: str, run: str) -> None:
+        self.spark, self.path, self.run, self.step = spark, path, hashlib.sha256(run.encode()).hexdigest(), 0
+
+    def save(self, pending: list[tuple[tuple[int, ...], list[int]]], covers: list[tuple[int, ...]]) -> None:
+        self.step += 1
+        rows = [("step", [], [])] + [("open", list(r), list(p)) for r, p in pending] + [("cover", list(c), []) for c in covers]
+        order = [(self.run, self.step, *r) for r in rows]
+        self.spark.createDataFrame(order, self.SCHEMA).coalesce(1).write.mode("append").parquet(self.path)
+
+    def load(self) -> tuple[list, list] | None:
+        """(open nodes, covers) of the last step; None where nothing is stored."""
+        folder = self.spark._jvm.org.apache.hadoop.fs.Path(self.path)
+        if not folder.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(folder):
+            return None
+        rows = self.spark.read.schema(self.SCHEMA).parquet(self.path)
+        last = rows.agg(F.max("step").alias("step"), F.min("run").alias("a"), F.max("run").alias("b")).first()
+        if last.step is None:
+            return None
+        if {last.a, last.b} != {self.run}:
+            raise ValueError(f"{self.path} holds the state of another search")
+        self.step = last.step
+        got = rows.where(F.col("step") == last.step).collect()
+        return [(tuple(r.ranks), list(r.partners)) for r in got if r.kind == "open"], [tuple(r.ranks) for r in got if r.kind == "cover"]

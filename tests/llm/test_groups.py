@@ -129,6 +129,12 @@ def test_embeddings_against_all_pairs(spark):
     assert embeddings.near_vectors(df.where("vec_id > 90000 and vec_id < 90003")).count() == 2
 
 
+def test_repeated_list_entries_are_one(spark):
+    rows = [("A.b", True, 1), ("a.b", True, 1), ("a.b", True, 3), ("a.b", False, 3), ("a.b", True, 5), ("a.b", None, 7), (None, True, 1), ("c.d", True, None)]
+    e = spark.createDataFrame(rows, "pattern string, listed boolean, at int")
+    assert sorted(map(tuple, urls.intervals(e).collect())) == [("a.b", 1, 3), ("a.b", 5, 7)]
+
+
 def test_urls_as_of(spark):
     day = lambda n: dt.date(2024, 1, n)
     entries = [("Bad.example.com", True, day(3)), ("bad.example.com", False, day(6)), ("bad.example.com", True, day(9)), ("example.org", True, day(2)), ("example.org/path", True, day(5)), (None, True, day(1)), ("x.example", True, None), ("tie.example", True, day(4)), ("tie.example", False, day(4))]

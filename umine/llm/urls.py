@@ -40,10 +40,13 @@ def keys_of(host: Column, segment: Column) -> Column:
 
 
 def intervals(entries: DataFrame, pattern: str = "pattern", listed: str = "listed", at: str = "at") -> DataFrame:
-    """(pattern, since, until): times at which a pattern is listed; ``until`` null for ever, ends exclusive."""
-    own = entries.select(F.lower(F.col(pattern)).alias("pattern"), F.col(listed).alias("listed"), F.col(at).alias("since")).where("pattern is not null and since is not null")
-    by = Window.partitionBy("pattern").orderBy("since", F.col("listed").desc())
-    return own.withColumn("until", F.lead("since").over(by)).where("listed and (until is null or until > since)").select("pattern", "since", "until")
+    """(pattern, since, until): times at which a pattern is listed; ``until`` null for ever, ends exclusive.
+
+    Entries of one pattern and time are one (delisted if any of them is, or has no value) before the window, by partial aggregates."""
+    own = entries.select(F.lower(F.col(pattern)).alias("pattern"), F.coalesce(F.col(listed), F.lit(False)).alias("listed"), F.col(at).alias("since")).where("pattern is not null and since is not null")
+    own = own.groupBy("pattern", "since").agg(F.min("listed").alias("listed"))
+    by = Window.partitionBy("pattern").orderBy("since")
+    return own.withColumn("until", F.lead("since").over(by)).where("listed").select("pattern", "since", "until")
 
 
 def filter_captures(captures: DataFrame, entries: DataFrame, id_col: str = "page_id", url_col: str = "url", at_col: str = "fetched") -> DataFrame:

@@ -73,6 +73,36 @@ def test_near_duplicates_in_a_dense_region(spark):
     assert near_rows(df, 85) == brute_near(rows, 85)
 
 
+def test_near_duplicates_in_a_dense_region_larger_than_a_block(spark):
+    rng = random.Random(5)
+    hot = [f"hot{i}" for i in range(70)]
+    rows = []
+    for i in range(600):
+        w = hot + [f"own{i}x{k}" for k in range(16)] + [f"group{i % 3}x{k}" for k in range(20)]
+        rows.append((i, " ".join(w)))
+        if i % 10 == 0:
+            w[72] = f"changed{i}"
+            rows.append((10_000 + (i * 7919) % 600, " ".join(w)))
+    rng.shuffle(rows)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    want = brute_near(rows, 85)
+    assert sum(not kept for *_, kept in want) == 60
+    for block in (16, 16_384):
+        got = near_dup.near_duplicates(df, 85, block=block)
+        assert sorted((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in got.collect()) == want
+
+
+def test_grid_joins_every_probe_with_its_whole_region(spark):
+    members = [("r", i, i if i % 3 else -1) for i in range(200)] + [("s", i, 0) for i in range(50)]
+    cells = near_dup._grid(spark.createDataFrame(members, "region string, node long, component long"), 16).collect()
+    together = {}
+    for c in cells:
+        together.setdefault((c.region, c["cell"]), ([], []))[c.probe].append(c.node)
+    met = [(p, q) for held, probes in together.values() for p in probes for q in held]
+    assert len(met) == len(set(met)) and set(met) == {(p, q) for p in range(200) if p % 3 for q in range(200)}
+    assert {r for r, _ in together} == {"r"} and max(len(h) for h, _ in together.values()) < 60
+
+
 def test_near_duplicate_edges(spark, edge_docs):
     rows = [(r.doc_id, r.text) for r in edge_docs.where("doc_id is not null").collect()]
     assert near_rows(edge_docs.where("doc_id is not null"), 85) == brute_near(rows, 85)

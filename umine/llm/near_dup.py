@@ -6,7 +6,8 @@ most ``REGION`` sets with ``SHALLOW`` equal minima is taken whole; in a denser o
 the sorted order and of the first set of its sub-region, which further minima split off until it is small or at full depth.
 Candidates whose signatures agree too little (six standard deviations) go; links are confirmed on full sets. Neighbours join
 nearly all of a dense region. So that no link is lost there, a second pass compares, in each dense region, longer signatures of
-all sets outside its largest component with those of the whole region, in blocks of the sorted order.
+all sets outside its largest component with those of the whole region. A large region is a grid of cells, so that each such set
+meets every set of the region in one cell, whatever the region's size.
 
 Sets are sorted by ranges of (tree, label, id), so a region of any size is spread over tasks. Equal sets are one node.
 
@@ -86,7 +87,7 @@ def _planted(batches):
 
 
 def _paired(tree: np.ndarray, label: np.ndarray, node: np.ndarray, fresh: int) -> tuple[np.ndarray, np.ndarray]:
-    """Candidates among sorted rows, and each row of a dense region with itself; pairs whose later row is before ``fresh`` are already known."""
+    """Candidates among sorted rows; pairs whose later row is before ``fresh`` are already known."""
     n = len(tree)
     same = np.concatenate(((tree[1:] == tree[:-1])[:, None], label[1:] == label[:-1]), axis=1)
     common = np.concatenate(([-1], np.cumprod(same, axis=1).sum(axis=1) - 1))
@@ -109,11 +110,9 @@ def _paired(tree: np.ndarray, label: np.ndarray, node: np.ndarray, fresh: int) -
     if len(dense):
         first = np.searchsorted(region_run := np.cumsum(np.concatenate(([True], region[1:] != region[:-1]))), region_run[dense])
         out.append((first, dense))
-    crowd = node[crowded]
     a, b = (np.concatenate([o[i] for o in out]) if out else np.zeros(0, np.int64) for i in range(2))
     a, b = node[a], node[b]
-    a, b = np.minimum(a, b)[a != b], np.maximum(a, b)[a != b]
-    return np.concatenate((a, crowd)), np.concatenate((b, crowd))
+    return np.minimum(a, b)[a != b], np.maximum(a, b)[a != b]
 
 
 def _neighbours(batches):
@@ -160,28 +159,51 @@ def _sketches(width: int):
 def _stragglers(threshold: float):
     least = _least(threshold, SKETCH, 4.5)
 
+    def cell(batch):
+        node, component, probe = ids_of(batch.column(2)), ids_of(batch.column(3)), batch.column(4).to_numpy(zero_copy_only=False)
+        low = np.frombuffer(b"".join(batch.column(5).to_pylist()), np.uint8).reshape(len(node), -1)
+        held = np.flatnonzero(~probe)
+        names, others = component[held], low[held]
+        out = [np.zeros((0, 2), np.int64)]
+        for i in np.flatnonzero(probe):
+            near = held[((others == low[i]).sum(axis=1) >= least) & (names != component[i])]
+            out.append(np.stack((np.minimum(node[near], node[i]), np.maximum(node[near], node[i])), axis=1))
+        found = np.unique(np.concatenate(out), axis=0)
+        return pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1])], ["a", "b"])
+
     def across(batches):
-        """Of sorted rows of dense regions: agreeing pairs of different components."""
+        """Of rows sorted by region and cell: agreeing pairs of different components, a probe with each row of its cell."""
+        rest = None
         for batch in gathered(batches, 10_000):
-            n = batch.num_rows
-            tree, node, component = ids_of(batch.column(0)), ids_of(batch.column(2)), ids_of(batch.column(3))
-            label = np.frombuffer(b"".join(batch.column(1).to_pylist()), np.uint32).reshape(n, DEPTH)[:, :SHALLOW]
-            low = np.frombuffer(b"".join(batch.column(4).to_pylist()), np.uint8).reshape(n, -1)
-            cuts = np.flatnonzero(np.concatenate(([True], (tree[1:] != tree[:-1]) | (label[1:] != label[:-1]).any(axis=1), [True])))
-            for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-                names, inverse, count = np.unique(component[lo:hi], return_inverse=True, return_counts=True)
-                if len(names) < 2:
-                    continue
-                out = []
-                for i in np.flatnonzero(inverse != np.argmax(count)) + lo:
-                    near = np.flatnonzero(((low[lo:hi] == low[i]).sum(axis=1) >= least) & (component[lo:hi] != component[i])) + lo
-                    out.append(np.stack((np.minimum(node[near], node[i]), np.maximum(node[near], node[i])), axis=1))
-                found = np.unique(np.concatenate(out), axis=0)
-                yield pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1])], ["a", "b"])
+            if rest is not None:
+                batch = pa.Table.from_batches([rest, batch]).combine_chunks().to_batches()[0]
+            region = np.array(batch.column(0).to_pylist(), object)
+            number = ids_of(batch.column(1))
+            cuts = np.flatnonzero(np.concatenate(([True], (region[1:] != region[:-1]) | (number[1:] != number[:-1])))).tolist()
+            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+                yield cell(batch.slice(lo, hi - lo))
+            rest = batch.slice(cuts[-1])
+        if rest is not None:
+            yield cell(rest)
 
     return across
 
 
+def _grid(regions: DataFrame, block: int) -> DataFrame:
+    """(region, cell, node, component, probe) of (region, node, component): in each region of several components, every row outside
+    its largest component (a probe) shares one cell with every row. A cell has about ``block`` probes and ``block`` rows."""
+    parts = regions.groupBy("region", "component").count()
+    sizes = parts.groupBy("region").agg(F.max(F.struct("count", "component")).alias("m"), F.sum("count").alias("n")).where("n > m.count")
+    slots = lambda c: F.ceil(c / block).cast("int")
+    sizes = sizes.select("region", F.col("m.component").alias("largest"), slots(F.col("n")).alias("across"), slots(F.col("n") - F.col("m.count")).alias("down"))
+    rows = cut(regions.join(sizes, "region"))
+    every = lambda c: F.explode(F.sequence(F.lit(0), F.col(c) - 1))
+    own = lambda c: F.pmod(F.xxhash64("node"), F.col(c)).cast("int")
+    held = rows.withColumn("i", every("down")).withColumn("j", own("across")).withColumn("probe", F.lit(False))
+    probes = rows.where("component <> largest").withColumn("i", own("down")).withColumn("j", every("across")).withColumn("probe", F.lit(True))
+    return held.unionByName(probes).select("region", (F.col("i").cast("long") * F.col("across") + F.col("j")).alias("cell"), "node", "component", "probe")
+
+
 def _agreeing(threshold: float):
     least = _least(threshold)
 
@@ -231,7 +253,7 @@ def _confirmed(percent: int):
     return confirm
 
 
-def near_duplicates(docs: DataFrame, percent: int = 85, width: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, percent: int = 85, width: int = 5, id_col: str = "doc_id", text_col: str = "text", block: int = 16_384) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) by row: groups of documents that links of Jaccard similarity >= percent/100 connect."""
     spark = docs.sparkSession
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
@@ -242,7 +264,7 @@ def near_duplicates(docs: DataFrame, percent: int = 85, width: int = 5, id_col:
     in_order = lambda df: df.repartitionByRange(n, "tree", "label", "node").sortWithinPartitions("tree", "label", "node")
     pairs = cut(in_order(forest).mapInArrow(_neighbours, "a long, b long").distinct())
     low = nodes.select("node", "sig").mapInArrow(_low_bytes, "node long, low binary")
-    close = pairs.where("a <> b").join(low.toDF("a", "low_a"), "a").join(low.toDF("b", "low_b"), "b").select("a", "b", "low_a", "low_b").mapInArrow(_agreeing(percent / 100), "a long, b long")
+    close = pairs.join(low.toDF("a", "low_a"), "a").join(low.toDF("b", "low_b"), "b").select("a", "b", "low_a", "low_b").mapInArrow(_agreeing(percent / 100), "a long, b long")
 
     def confirmed(close: DataFrame) -> DataFrame:
         close = cut(close)
@@ -253,14 +275,17 @@ def near_duplicates(docs: DataFrame, percent: int = 85, width: int = 5, id_col:
 
     links = confirmed(close)
     found = components(links)
-    crowd = pairs.where("a = b").select(F.col("a").alias("node"))
+    found = cut(found)
+    placed = forest.select(F.concat(F.hex("tree"), F.lit("/"), F.hex(F.substring("label", 1, SHALLOW * 4))).alias("region"), "node")
+    crowd = cut(placed.groupBy("region").count().where(F.col("count") > REGION).select("region"))
     if crowd.limit(1).count():
-        found = cut(found)
-        crowd = cut(crowd)
-        texts = only_in(docs.select(F.coalesce("doc_id", F.lit(MISSING_ID)).alias("node"), "text"), crowd, "node")
-        sketched = cut(texts.mapInArrow(_sketches(width), "node long, low binary").dropDuplicates(["node"]))
-        rows = only_in(forest, crowd, "node").join(found, "node", "left").join(sketched, "node").select("tree", "label", "node", F.coalesce("component", "node").alias("component"), "low")
-        more = confirmed(in_order(cut(rows)).mapInArrow(_stragglers(percent / 100), "a long, b long").distinct())
+        regions = only_in(placed, crowd, "region").join(found, "node", "left").select("region", "node", F.coalesce("component", "node").alias("component"))
+        cells = cut(_grid(regions, block))
+        texts = only_in(docs.select(F.coalesce("doc_id", F.lit(MISSING_ID)).alias("node"), "text"), cells.select("node").distinct(), "node")
+        sketched = texts.mapInArrow(_sketches(width), "node long, low binary").dropDuplicates(["node"])
+        rows = cells.join(sketched, "node").select("region", "cell", "node", "component", "probe", "low")
+        rows = rows.repartition(n, "region", "cell").sortWithinPartitions("region", "cell")
+        more = confirmed(rows.mapInArrow(_stragglers(percent / 100), "a long, b long").distinct())
         if more.limit(1).count():
             found = components(links.unionByName(more))
     classes = cut(nodes.select("digest", "node").join(found, "node", "left").select("digest", F.coalesce("component", "node").alias("component")))

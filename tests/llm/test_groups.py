@@ -236,6 +236,16 @@ def test_leaks(spark, data, edge_docs):
     assert decontaminate.leaks(edge_docs, b).count() == 0 and decontaminate.leaks(d.limit(0), b).count() == 0 and decontaminate.leaks(d, b.limit(0)).count() == 0
 
 
+def test_leaks_at_every_alignment_and_of_short_items(spark):
+    items = [(1, "seven green lamps hang over doors"), (2, "every old boat in this harbour needs paint"), (3, "Pay 5 km, Ann, 6 km, Bob, 7 kg to 8 men and 9 cats"), (4, "two words"), (5, "7 8 9")]
+    docs = [(100 * k + pad, "pad " * pad + text + " end" * 7, k) for k, text in items for pad in range(7)]
+    one_changed = [(900 + q, " ".join("changed" if i == q else x for i, x in enumerate(items[1][1].split())), 2) for q in range(8)]
+    d = spark.createDataFrame([x[:2] for x in docs + one_changed], "doc_id long, text string")
+    b = spark.createDataFrame(items, "item_id long, text string")
+    found = {(r.doc_id, r.item_id) for r in decontaminate.leaks(d, b).collect()}
+    assert found == {(i, k) for i, _, k in docs + one_changed if k != 5}
+
+
 def test_kernel_against_enumeration():
     words = ["idiot", "idXiot", "moron", "zzz", "iiddiioott", "abcabcabc"]
 

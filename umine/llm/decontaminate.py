@@ -1,17 +1,20 @@
 """Benchmark decontamination by template canonicalisation (DataFrame functions only).
 
 Texts become words, numbers, names and units become typed placeholders, so a question with other numbers or names has the
-same template. Documents are cut into non-overlapping blocks of template words and joined by hash with all rolling windows
-of the benchmark: a copied passage of twice a block holds a whole block. Hits with one offset are one candidate. There the
-templates are compared word by word, and slots must be filled consistently: one value of the item, one value of the document.
+same template. All rolling windows of the documents are joined by hash with all rolling windows of the benchmark: any common run
+of a block is a hit. Items of less than two blocks have blocks of half their words, items of less than one block are one block.
+Hits with one offset are one candidate. There the templates are compared word by word, and slots must be filled consistently:
+one value of the item, one value of the document.
 
-Edge cases: null and empty texts have no words and match nothing; items with fewer words than a block match nothing;
-windows of placeholders only are no evidence and are left out; repeated rows give repeated results; an empty benchmark or an
+Edge cases: null and empty texts have no words and match nothing; windows of placeholders only are no evidence and are left out,
+so an item of placeholders only matches nothing; repeated rows give repeated results; an empty benchmark or an
 empty corpus gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -39,8 +42,10 @@ def template(words: Column) -> Column:
     return F.regexp_replace(F.lower(out), f"(?<={NUMBER} )(?:{'|'.join(UNITS)})(?![^ ])", UNIT)
 
 
-def _block(words: Column, at: Column, size: int) -> Column:
-    return F.xxhash64(F.array_join(F.slice(words, at, size), " "))
+def _windows(words: str, size: int) -> Column:
+    """(i, h) of every window of ``size`` words, null if there is none."""
+    at = lambda i: F.struct(i.alias("i"), F.xxhash64(*(F.get(F.col(words), i + k) for k in range(size))).alias("h"))
+    return F.when(F.size(words) >= size, F.transform(F.sequence(F.lit(0), F.size(words) - size), at))
 
 
 def leaks(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.6, block: int = BLOCK, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
@@ -51,13 +56,20 @@ def leaks(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.6, block: i
     """
     docs = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     items = benchmark.select(F.col(item_col).alias("item_id"), marked(item_text_col).alias("raw")).where("length(raw) > 0").select("item_id", F.split("raw", " ").alias("item_raw"), F.split(template(F.col("raw")), " ").alias("item_words"))
-    plain = lambda w: F.size(F.filter(w, lambda x: ~x.isin(NUMBER, NAME, UNIT))) * 2 >= block
-    windows = items.where(F.size("item_words") >= block).select("item_id", "item_words", F.posexplode(F.sequence(F.lit(1), F.size("item_words") - block + 1)).alias("k", "i")).where(plain(F.slice("item_words", F.col("i"), block))).select("item_id", F.col("i").alias("item_at"), _block(F.col("item_words"), F.col("i"), block).alias("h"))
+    length = F.size("item_words")
+    items = items.withColumn("block", F.when(length < block, length).otherwise(F.least(F.lit(block), F.greatest(F.floor(length / 2).cast("int"), F.lit(1)))))
+    sizes = sorted(r["block"] for r in items.select("block").distinct().collect())
+    if not sizes:
+        sizes = [block]
+    plain = lambda size: lambda x: F.exists(F.slice("item_words", x["i"] + 1, size), lambda y: ~y.isin(NUMBER, NAME, UNIT))
+    windows = reduce(DataFrame.unionByName, [items.where(F.col("block") == size).select("item_id", F.explode(F.filter(_windows("item_words", size), plain(size))).alias("x")) for size in sizes])
+    windows = windows.select("item_id", F.col("x.i").alias("item_at"), "x.h")
     small = windows.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    items = items.drop("block")
     words = docs.select("doc_id", F.split(template(marked("text")), " ").alias("w"))
-    n_blocks = F.floor(F.size("w") / block).cast("int")
-    blocks = words.where(n_blocks > 0).select("doc_id", F.posexplode(F.transform(F.sequence(F.lit(0), n_blocks - 1), lambda i: _block(F.col("w"), i * block + 1, block))).alias("b", "h"))
-    hits = cut(blocks.join(F.broadcast(windows) if small else windows, "h").select("doc_id", "item_id", (F.col("b") * block + 2 - F.col("item_at")).alias("at")).distinct())
+    probes = F.concat(*(F.coalesce(_windows("w", size), F.array().cast("array<struct<i:int,h:bigint>>")) for size in sizes)) if len(sizes) > 1 else _windows("w", sizes[0])
+    blocks = words.select("doc_id", F.explode(probes).alias("x")).select("doc_id", F.col("x.i").alias("i"), F.col("x.h").alias("h"))
+    hits = cut(blocks.join(F.broadcast(windows) if small else windows, "h").select("doc_id", "item_id", (F.col("i") + 1 - F.col("item_at")).alias("at")).distinct())
     texts = only_in(docs, hits.select("doc_id").distinct(), "doc_id")
     texts = texts.select("doc_id", marked("text").alias("raw")).select("doc_id", F.split("raw", " ").alias("raw"), F.split(template(F.col("raw")), " ").alias("words"))
     at = hits.join(texts, "doc_id").join(F.broadcast(items) if small else items, "item_id")

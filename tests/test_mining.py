@@ -297,3 +297,10 @@ def test_registered_queries_equal_their_sql(spark, data):
     names = ["u1_profile", "u5_pmf_tree", "u1_tail_charfn", "u4_psup_all", "u3_decide_pairs_both", "u6_mpfi_local", "u4_mpfi_prefix", "u7_mpfi_topdown", "u5_mpfi_tuple_model", "u5_tau_sweep", "u6_session_esup", "u3_grouping_sets", "u5_udtf_mine"]
     said = {n: compare(spark, n, queries.QUERIES[n], queries.ORACLES[n], data) for n in names}
     assert all("equal" in s for s in said.values()), said
+
+
+def test_expected_frequent_has_no_largest_size(spark):
+    rows = [(tid, f"i{k:02d}", 1.0) for tid in (1, 2) for k in range(14)] + [(3, "i00", 1.0)]
+    udb = UncertainDB.from_long(spark.createDataFrame(rows, "tid long, item string, p double"))
+    sizes = {len(r.itemset): r.n for r in miners.expected_frequent(udb, 2.0).groupBy("itemset").count().withColumnRenamed("count", "n").collect()}
+    assert max(sizes) == 14 and set(sizes.values()) == {1}

@@ -427,19 +427,20 @@ def frequent(udb: UncertainDB, params: MiningParams, engine: str = "local") -> D
     return tree.select("itemset", "sup", "esup", bounds.lower("esup", params.tau).alias("lb"), bounds.upper("esup", params.tau).alias("ub"), "psup", "decision")
 
 
-def expected_frequent(udb: UncertainDB, min_esup: float, max_size: int = 12) -> DataFrame:
-    """(itemset, sup, esup) with expected support of at least ``min_esup``: level by level, each one join and one aggregation with HAVING."""
+def expected_frequent(udb: UncertainDB, min_esup: float, max_size: int | None = None) -> DataFrame:
+    """(itemset, sup, esup) with expected support of at least ``min_esup``: level by level until one is empty, each one join and one
+    aggregation with HAVING. Only a caller that names ``max_size`` gets no larger itemsets. Levels are materialised, which cuts the lineage."""
     frequent_items = stats.item_stats(udb).where(F.col("esup") >= min_esup)
     base = udb.df.join(frequent_items.select("item"), "item", "left_semi").persist()
     level = base.select("tid", F.array("item").alias("itemset"), "p")
     out = None
-    for _ in range(max_size):
+    for _ in itertools.count() if max_size is None else range(max_size):
         kept = level.groupBy("itemset").agg(F.count("*").alias("sup"), F.sum("p").alias("esup")).where(F.col("esup") >= min_esup).persist()
         out = kept if out is None else out.unionByName(kept)
         if not kept.limit(1).count():
             break
         alive = level.join(kept.select("itemset"), "itemset", "left_semi")
-        level = alive.join(base.select("tid", "item", F.col("p").alias("q")), "tid").where(F.col("item") > F.element_at("itemset", -1)).select("tid", F.array_append("itemset", F.col("item")).alias("itemset"), (F.col("p") * F.col("q")).alias("p"))
+        level = alive.join(base.select("tid", "item", F.col("p").alias("q")), "tid").where(F.col("item") > F.element_at("itemset", -1)).select("tid", F.array_append("itemset", F.col("item")).alias("itemset"), (F.col("p") * F.col("q")).alias("p")).localCheckpoint()
     return out
 
 

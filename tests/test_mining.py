@@ -304,3 +304,10 @@ def test_expected_frequent_has_no_largest_size(spark):
     udb = UncertainDB.from_long(spark.createDataFrame(rows, "tid long, item string, p double"))
     sizes = {len(r.itemset): r.n for r in miners.expected_frequent(udb, 2.0).groupBy("itemset").count().withColumnRenamed("count", "n").collect()}
     assert max(sizes) == 14 and set(sizes.values()) == {1}
+
+
+def test_document_terms_are_mined_whole(spark, data):
+    udb = workloads.doc_terms(spark, data)
+    want = {r["item"] for r in stats.item_stats(udb).collect() if bounds.thresholds(int(np.ceil(0.3 * udb.n)), 0.9)[1] <= r.esup}
+    got = {x for r in queries.QUERIES["u8_top_mpfi"](spark, data).collect() for x in r.itemset.split("|")}
+    assert len(got) > 12 and want and want <= got

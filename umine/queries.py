@@ -287,7 +287,7 @@ for _name, _args, _kw in (
 ):
     _add(_name, _mpfi(*_args, **_kw), mpfi_sql(*_args))
 _add("u3_mpfi_local", _mpfi("u3", 0.3, 0.9))
-_add("u8_top_mpfi", lambda s, d: flat(miners.mine(workloads.top_items(_load("u8")(s, d), 12), MiningParams(min_sup_rel=0.3, tau=0.9)).mpfi))
+_add("u8_top_mpfi", lambda s, d: flat(miners.mine(_load("u8")(s, d), MiningParams(min_sup_rel=0.3, tau=0.9)).mpfi))
 _add("u10_mpfi_local", _mpfi("u10", 0.002, 0.1))
 _add("u5_mpfi_tuple_model", lambda s, d: flat(miners.mine(tuple_events(s, d), MiningParams(min_sup_rel=0.2, tau=0.1), "local", "top_down", True).mpfi), mpfi_sql("u5", 0.2, 0.1, "tuple"))
 _EXACT = f"WITH RECURSIVE ut AS (SELECT tid, item, 1.0 AS p FROM ({UT['u1']})), total AS (SELECT count(DISTINCT tid) AS n FROM ut), {_SETS.format(combined='1.0')}, dist AS (SELECT s, count(*) AS sup FROM sets GROUP BY s)"

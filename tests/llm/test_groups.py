@@ -94,7 +94,7 @@ def test_near_duplicates_in_a_dense_region_larger_than_a_block(spark):
 
 def test_grid_joins_every_probe_with_its_whole_region(spark):
     members = [("r", i, i if i % 3 else -1) for i in range(200)] + [("s", i, 0) for i in range(50)]
-    cells = near_dup._grid(spark.createDataFrame(members, "region string, node long, component long"), 16).collect()
+    cells = near_dup._grid(spark.createDataFrame([(*m, 5) for m in members], "region string, node long, component long, n long"), 16).collect()
     together = {}
     for c in cells:
         together.setdefault((c.region, c["cell"]), ([], []))[c.probe].append(c.node)

@@ -43,19 +43,6 @@ def small_batches(spark: SparkSession) -> None:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
 
 
-def gathered(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.RecordBatch]:
-    """Batches joined to at least ``rows`` rows (the last one may be smaller)."""
-    held, n = [], 0
-    for batch in batches:
-        held.append(batch)
-        n += batch.num_rows
-        if n >= rows:
-            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-            held, n = [], 0
-    if n:
-        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-
-
 _CACHES: dict[str, Callable[[], None]] = {}
 
 
@@ -223,7 +210,8 @@ def components(links: DataFrame, rounds: int = 40) -> DataFrame:
     """(node, component) for every node of ``links`` (two long columns): the least node that it reaches.
 
     Alternating large and small stars, so a number of rounds that is logarithmic in the longest path. Each partition first
-    replaces its links by a spanning forest. Minima are partial aggregates, so a node with very many links is no hot key.
+    replaces its links by a spanning forest. Minima are partial aggregates; the joins back on ``u`` are plain inner joins, so a node
+    with very many links is split by the engine's skew join.
     """
     a, b = links.columns[:2]
     edges = cut(links.where(F.col(a) != F.col(b)).select(F.col(a).alias("u"), F.col(b).alias("v")).mapInArrow(_forest, "u long, v long").distinct())

@@ -7,7 +7,8 @@ the sorted order and of the first set of its sub-region, which further minima sp
 Candidates whose signatures agree too little (six standard deviations) go; links are confirmed on full sets. Neighbours join
 nearly all of a dense region. So that no link is lost there, a second pass compares, in each dense region, longer signatures of
 all sets outside its largest component with those of the whole region. A large region is a grid of cells, so that each such set
-meets every set of the region in one cell, whatever the region's size.
+meets every set of the region in one cell, whatever the region's size. Full sets travel with the signatures and are compared in
+the cell, which reports only links that join components not yet joined there: its output is linear in its rows.
 
 Sets are sorted by ranges of (tree, label, id), so a region of any size is spread over tasks. Equal sets are one node.
 
@@ -23,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, MISSING_ID, U, Sequences, arrow_of, blocks, components, cut, gathered, ids_of, mix, only_in, partitions, utf8, word_spans, word_values
+from .common import LOWER, MISSING_ID, U, Sequences, arrow_of, blocks, components, cut, ids_of, mix, only_in, partitions, utf8, word_spans, word_values
 
 TREES, DEPTH, SHALLOW, REGION = 16, 6, 3, 32
 _FACTORS = mix(np.arange(1, TREES * DEPTH + 1, dtype=U) * U(0xBF58476D1CE4E5B9)) | U(1)
@@ -139,7 +140,7 @@ def _least(threshold: float, values: int = TREES * DEPTH, deviations: float = 6)
 
 
 def _sketches(width: int):
-    """Longer signatures, of one byte a value, for sets of dense regions."""
+    """Longer signatures, of one byte a value, for sets of dense regions, and the sets themselves."""
 
     def sketches(batches):
         for batch in batches:
@@ -151,51 +152,86 @@ def _sketches(width: int):
                 low = np.zeros((len(full), SKETCH), np.uint8)
                 for i, f in enumerate(_MORE if len(full) else ()):
                     low[:, i] = np.minimum.reduceat((h * f) >> U(32), at[:-1][full]) & U(255)
-                yield pa.RecordBatch.from_arrays([pa.array(ids[lo:hi][full]), pa.array([x.tobytes() for x in low], pa.binary())], ["node", "low"])
+                sets = [h[s:e].tobytes() for s, e in zip(at[:-1][full].tolist(), at[1:][full].tolist(), strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(ids[lo:hi][full]), pa.array([x.tobytes() for x in low], pa.binary()), pa.array(sets, pa.binary())], ["node", "low", "elements"])
 
     return sketches
 
 
-def _stragglers(threshold: float):
-    least = _least(threshold, SKETCH, 4.5)
+def _linked(one: np.ndarray, others: list[np.ndarray], percent: int) -> np.ndarray:
+    """Which of the sorted sets ``others`` have a similarity of at least percent/100 with the sorted set ``one``."""
+    n = np.array([len(x) for x in others])
+    flat = np.concatenate(others)
+    at = np.searchsorted(one, flat)
+    hit = one[np.minimum(at, len(one) - 1)] == flat
+    both = np.add.reduceat(hit, np.cumsum(n) - n, dtype=np.int64)
+    return 100 * both >= percent * (len(one) + n - both)
+
+
+def _stragglers(percent: int):
+    least = _least(percent / 100, SKETCH, 4.5)
+
+    def cell(table):
+        """Links of one cell's probes with its rows: each joins two components that no link before has joined."""
+        node, component, probe = (table.column(c).to_numpy() for c in ("node", "component", "probe"))
+        low = np.frombuffer(b"".join(table.column("low").to_pylist()), np.uint8).reshape(len(node), -1)
+        sets = [np.frombuffer(x, U) for x in table.column("elements").to_pylist()]
+        root: dict[int, int] = {}
+
+        def find(x: int) -> int:
+            while (p := root.setdefault(x, x)) != x:
+                root[x] = x = root.setdefault(p, p)
+            return x
 
-    def cell(batch):
-        node, component, probe = ids_of(batch.column(2)), ids_of(batch.column(3)), batch.column(4).to_numpy(zero_copy_only=False)
-        low = np.frombuffer(b"".join(batch.column(5).to_pylist()), np.uint8).reshape(len(node), -1)
         held = np.flatnonzero(~probe)
-        names, others = component[held], low[held]
-        out = [np.zeros((0, 2), np.int64)]
-        for i in np.flatnonzero(probe):
-            near = held[((others == low[i]).sum(axis=1) >= least) & (names != component[i])]
-            out.append(np.stack((np.minimum(node[near], node[i]), np.maximum(node[near], node[i])), axis=1))
-        found = np.unique(np.concatenate(out), axis=0)
-        return pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1])], ["a", "b"])
+        others, out = low[held], []
+        for i in np.flatnonzero(probe).tolist():
+            share = (others == low[i]).sum(axis=1)
+            near = held[share >= least]
+            near = near[np.argsort(-share[share >= least], kind="stable")]
+            for lo in range(0, len(near), 64):
+                own = find(int(component[i]))
+                some = [k for k in near[lo : lo + 64].tolist() if find(int(component[k])) != own]
+                if not some:
+                    continue
+                for k, good in zip(some, _linked(sets[i], [sets[k] for k in some], percent).tolist(), strict=True):
+                    a, b = find(int(component[i])), find(int(component[k]))
+                    if good and a != b:
+                        root[max(a, b)] = min(a, b)
+                        out.append((int(min(node[i], node[k])), int(max(node[i], node[k]))))
+        return pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], ["a", "b"])
 
     def across(batches):
-        """Of rows sorted by region and cell: agreeing pairs of different components, a probe with each row of its cell."""
-        rest = None
-        for batch in gathered(batches, 10_000):
-            if rest is not None:
-                batch = pa.Table.from_batches([rest, batch]).combine_chunks().to_batches()[0]
-            region = np.array(batch.column(0).to_pylist(), object)
-            number = ids_of(batch.column(1))
-            cuts = np.flatnonzero(np.concatenate(([True], (region[1:] != region[:-1]) | (number[1:] != number[:-1])))).tolist()
+        """Cells of rows sorted by region and cell; one cell is held at a time."""
+        name, held = None, []
+        for batch in batches:
+            keys = list(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True))
+            cuts = [0, *(i for i in range(1, len(keys)) if keys[i] != keys[i - 1]), len(keys)]
             for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
-                yield cell(batch.slice(lo, hi - lo))
-            rest = batch.slice(cuts[-1])
-        if rest is not None:
-            yield cell(rest)
+                if lo == hi:
+                    continue
+                if keys[lo] != name:
+                    if held:
+                        yield cell(pa.Table.from_batches(held))
+                    name, held = keys[lo], []
+                held.append(batch.slice(lo, hi - lo))
+        if held:
+            yield cell(pa.Table.from_batches(held))
 
     return across
 
 
-def _grid(regions: DataFrame, block: int) -> DataFrame:
-    """(region, cell, node, component, probe) of (region, node, component): in each region of several components, every row outside
-    its largest component (a probe) shares one cell with every row. A cell has about ``block`` probes and ``block`` rows."""
-    parts = regions.groupBy("region", "component").count()
-    sizes = parts.groupBy("region").agg(F.max(F.struct("count", "component")).alias("m"), F.sum("count").alias("n")).where("n > m.count")
-    slots = lambda c: F.ceil(c / block).cast("int")
-    sizes = sizes.select("region", F.col("m.component").alias("largest"), slots(F.col("n")).alias("across"), slots(F.col("n") - F.col("m.count")).alias("down"))
+#: What one cell holds on each side at most, in the mean: sets, and elements of sets.
+CELL_SETS, CELL_ELEMENTS = 1_024, 1 << 20
+
+
+def _grid(regions: DataFrame, block: int = CELL_SETS) -> DataFrame:
+    """(region, cell, node, component, probe) of (region, node, n, component): in each region of several components, every row outside
+    its largest component (a probe) shares one cell with every row. A side of a cell has about ``block`` sets or CELL_ELEMENTS elements."""
+    parts = regions.groupBy("region", "component").agg(F.count("*").alias("count"), F.sum("n").alias("n"))
+    sizes = parts.groupBy("region").agg(F.max(F.struct("count", "component", "n")).alias("m"), F.sum("count").alias("count"), F.sum("n").alias("n")).where("count > m.count")
+    slots = lambda c, n: F.ceil(F.greatest(c / block, n / CELL_ELEMENTS)).cast("int")
+    sizes = sizes.select("region", F.col("m.component").alias("largest"), slots(F.col("count"), F.col("n")).alias("across"), slots(F.col("count") - F.col("m.count"), F.col("n") - F.col("m.n")).alias("down"))
     rows = cut(regions.join(sizes, "region"))
     every = lambda c: F.explode(F.sequence(F.lit(0), F.col(c) - 1))
     own = lambda c: F.pmod(F.xxhash64("node"), F.col(c)).cast("int")
@@ -253,12 +289,12 @@ def _confirmed(percent: int):
     return confirm
 
 
-def near_duplicates(docs: DataFrame, percent: int = 85, width: int = 5, id_col: str = "doc_id", text_col: str = "text", block: int = 16_384) -> DataFrame:
+def near_duplicates(docs: DataFrame, percent: int = 85, width: int = 5, id_col: str = "doc_id", text_col: str = "text", block: int = CELL_SETS) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) by row: groups of documents that links of Jaccard similarity >= percent/100 connect."""
     spark = docs.sparkSession
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     signed = cut(docs.mapInArrow(_signed(width), "id long, n long, digest binary, sig binary"))
-    nodes = cut(signed.where("n > 0").groupBy("digest").agg(F.min(F.struct("id", "sig")).alias("m")).select("digest", F.col("m.id").alias("node"), F.col("m.sig").alias("sig")))
+    nodes = cut(signed.where("n > 0").groupBy("digest").agg(F.min(F.struct("id", "sig")).alias("m"), F.min("n").alias("n")).select("digest", F.col("m.id").alias("node"), "n", F.col("m.sig").alias("sig")))
     n = max(partitions(spark), nodes.count() * TREES // 200_000)
     forest = cut(nodes.select("node", "sig").mapInArrow(_planted, "tree int, label binary, node long"))
     in_order = lambda df: df.repartitionByRange(n, "tree", "label", "node").sortWithinPartitions("tree", "label", "node")
@@ -279,13 +315,13 @@ def near_duplicates(docs: DataFrame, percent: int = 85, width: int = 5, id_col:
     placed = forest.select(F.concat(F.hex("tree"), F.lit("/"), F.hex(F.substring("label", 1, SHALLOW * 4))).alias("region"), "node")
     crowd = cut(placed.groupBy("region").count().where(F.col("count") > REGION).select("region"))
     if crowd.limit(1).count():
-        regions = only_in(placed, crowd, "region").join(found, "node", "left").select("region", "node", F.coalesce("component", "node").alias("component"))
+        regions = only_in(placed, crowd, "region").join(found, "node", "left").join(nodes.select("node", "n"), "node").select("region", "node", "n", F.coalesce("component", "node").alias("component"))
         cells = cut(_grid(regions, block))
         texts = only_in(docs.select(F.coalesce("doc_id", F.lit(MISSING_ID)).alias("node"), "text"), cells.select("node").distinct(), "node")
-        sketched = texts.mapInArrow(_sketches(width), "node long, low binary").dropDuplicates(["node"])
-        rows = cells.join(sketched, "node").select("region", "cell", "node", "component", "probe", "low")
+        sketched = texts.mapInArrow(_sketches(width), "node long, low binary, elements binary")
+        rows = cells.join(sketched, "node").select("region", "cell", "node", "component", "probe", "low", "elements")
         rows = rows.repartition(n, "region", "cell").sortWithinPartitions("region", "cell")
-        more = confirmed(rows.mapInArrow(_stragglers(percent / 100), "a long, b long").distinct())
+        more = cut(rows.mapInArrow(_stragglers(percent), "a long, b long").distinct())
         if more.limit(1).count():
             found = components(links.unionByName(more))
     classes = cut(nodes.select("digest", "node").join(found, "node", "left").select("digest", F.coalesce("component", "node").alias("component")))

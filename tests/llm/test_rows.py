@@ -2,6 +2,8 @@
 
 import hashlib
 import re
+import collections
+import random
 import zlib
 
 from umine import _tokenizer_assets
@@ -13,7 +15,7 @@ from umine.llm import queries, secrets, sharding, tokens
 def test_sharding_laws(spark, edge_docs, data):
     for docs in (spark.read.parquet(f"{data}/documents.parquet"), edge_docs, edge_docs.limit(0)):
         rows = docs.collect()
-        out = sharding.shard_documents(docs, 16, slot_rows=5).collect()
+        out = sharding.shard_documents(docs, 16, cell_rows=5).collect()
         assert len(out) == len(rows)
         assert sorted((r.size, r.text_crc32) for r in out) == sorted((len((r.text or "").encode()) + 1, zlib.crc32((r.text or "").encode())) for r in rows)
         by_text = {}
@@ -27,12 +29,39 @@ def test_sharding_laws(spark, edge_docs, data):
             assert max(loads) - min(loads) <= max(sum(r.size for r in out if (r.size, r.text_crc32) == t) for t in by_text)
 
 
-def test_schedule_is_longest_first():
-    assert sharding.schedule([(1, 3), (2, 5), (3, 4), (4, 2)], 2) == {2: 0, 3: 1, 1: 1, 4: 0}
-
-
-PATTERNS = [re.compile(p) for p in (r"((?ai:password|passwd|secret|token|api_?key))[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)", r"AKIA[A-Z0-9]+", r"[0-9a-f]+")]
-
+def one_by_one(sizes, shards):
+    """Loads after each group, largest first, has gone to the least-loaded shard."""
+    loads = [0] * shards
+    for size in sorted(sizes, reverse=True):
+        loads[loads.index(min(loads))] += size
+    return loads
+
+
+def test_schedule_of_classes_is_that_of_groups():
+    rng = random.Random(3)
+    for shards, n, most in ((2, 4, 5), (16, 10_000, 60), (16, 10_000, 100_000), (5, 37, 3), (16, 1, 9)):
+        sizes = [rng.randint(1, most) for _ in range(n)] + [most * n // 3] * (n > 30)
+        loads = [0] * shards
+        for size, used, ends in sharding.schedule(collections.Counter(sizes).items(), shards):
+            for s, lo, hi in zip(used, [0, *ends], ends):
+                loads[s] += size * (hi - lo)
+        assert loads == one_by_one(sizes, shards)
+    assert list(sharding.schedule([], 4)) == []
+
+
+def test_sharding_of_many_groups_is_longest_first(spark):
+    rng = random.Random(8)
+    texts = ["x" * rng.randint(0, 40) + str(rng.randint(0, 4_000)) for _ in range(9_000)] + ["same" * 400] * 4_500 + ["", None] * 40
+    df = spark.createDataFrame([(i if i % 50 else None, t, "a", 1, 2) for i, t in enumerate(texts)], "doc_id long, text string, digest string, row int, cell int").repartition(7)
+    for rows, hot in ((100, 4096), (20_000, 1), (20_000, 100_000)):
+        out = sharding.shard_documents(df, 16, cell_rows=rows, hot=hot).collect()
+        groups = collections.Counter()
+        for t in texts:
+            groups[t or ""] += len(t or "") + 1
+        loads = [sum(r.size for r in out if r.shard == s) for s in range(16)]
+        assert loads == one_by_one(groups.values(), 16) and len(out) == len(texts)
+        for s in range(16):
+            assert sorted(r.slot for r in out if r.shard == s) == list(range(sum(r.shard == s for r in out)))
 
 def brute_base(text):
     out = []

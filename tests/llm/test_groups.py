@@ -184,41 +184,84 @@ def test_urls_as_of(spark):
     assert urls.filter_captures(p.limit(0), e).count() == 0
 
 
-def _marked(text):
-    n, m = decontaminate.NAME, decontaminate.NUMBER
-    t = regex.sub("[\u0001-\u0003]", " ", text or "")
-    t = regex.sub(r"(?<=[\p{L}\p{N},;:]\s)(?=\p{Lu}\p{Ll})", n, t)
-    t = regex.sub(r"(?<=\p{N})[.,](?=\p{N})", "", t)
-    raw = regex.sub(rf"[^\p{{L}}\p{{N}}{n}]+", " ", t).strip(" ").split(" ")
-    out = []
-    for w in raw:
-        w = n if w.startswith(n) else m if regex.fullmatch(r"\p{N}+", w) else regex.sub(rf"{n}[\p{{L}}\p{{N}}]+", n, w).lower()
-        out.append(decontaminate.UNIT if out and out[-1] == m and w in decontaminate.UNITS else w)
-    return raw, out
+def _canonical(text):
+    """Canonical words and the words behind each."""
+    text = (text or "").translate({k: " " for k in range(1, 6)})
+    text = regex.sub(r"(?<=[\p{L}\p{N},;:]\s)(?=\p{Lu}\p{Ll})", "\1", text)
+    text = regex.sub(r"(?<=\p{N})[.,](?=\p{N})", "", text)
+    out, behind = [], []
+    for w in regex.findall("[\\p{L}\\p{N}\1]+", text):
+        w = w.lower()
+        kind = decontaminate.NAME if w[0] == "\1" else decontaminate.NUMBER if regex.fullmatch(r"\p{N}+", w) else w
+        if kind in (decontaminate.NAME, decontaminate.NUMBER) and out and out[-1] == kind:
+            behind[-1] += " " + w
+        else:
+            out.append(kind)
+            behind.append(w)
+    i = 1
+    while i < len(out):
+        if out[i - 1] == decontaminate.NUMBER and out[i] in decontaminate.UNITS:
+            out[i] = decontaminate.UNIT
+            if out[i + 1 : i + 2] == ["per"] and i + 2 < len(out) and out[i + 2] in decontaminate.UNITS:
+                behind[i] += " per " + out[i + 2]
+                del out[i + 1 : i + 3], behind[i + 1 : i + 3]
+        i += 1
+    return out, behind
 
 
 def brute_leaks(docs, items, coverage=0.6):
-    """Every offset of every item, with a whole block of evidence."""
-    b, slots = decontaminate.BLOCK, (decontaminate.NUMBER, decontaminate.NAME, decontaminate.UNIT)
+    """Every offset of every item that has a common run of a block with a word that is no placeholder."""
+    kinds = (decontaminate.NUMBER, decontaminate.NAME, decontaminate.UNIT)
+    parsed = [(k, *_canonical(t)) for k, t in items]
     found = set()
     for d, text in docs:
-        raw, w = _marked(text)
-        blocks = {}
-        for i in range(len(w) // b):
-            blocks.setdefault(tuple(w[i * b : i * b + b]), []).append(i * b)
-        for k, item in items:
-            item_raw, iw = _marked(item)
-            for j in range(len(iw) - b + 1):
-                if sum(x not in slots for x in iw[j : j + b]) * 2 >= b:
-                    for i in blocks.get(tuple(iw[j : j + b]), ()):
-                        at = i - j
-                        same = [q for q in range(len(iw)) if 0 <= at + q < len(w) and iw[q] == w[at + q]]
-                        pairs = {(item_raw[q].lower(), raw[at + q].lower()) for q in same if iw[q] in slots}
-                        if len(same) >= np.ceil(len(iw) * coverage) and len(pairs) == len({x for x, _ in pairs}):
-                            found.add((d, k, at + 1))
+        w, behind = _canonical(text)
+        grams = {}
+        for size in range(1, decontaminate.BLOCK + 1):
+            for i in range(len(w) - size + 1):
+                grams.setdefault(tuple(w[i : i + size]), []).append(i)
+        for k, iw, item_behind in parsed:
+            n = len(iw)
+            size = n if n < decontaminate.BLOCK else max(1, min(decontaminate.BLOCK, n // 2))
+            runs = {}
+            for j in range(n - size + 1 if n else 0):
+                if any(x not in kinds for x in iw[j : j + size]):
+                    for i in grams.get(tuple(iw[j : j + size]), ()):
+                        lo, hi = runs.get(i - j, (j, j + size))
+                        runs[i - j] = min(lo, j), max(hi, j + size)
+            places, last = [], None
+            for at in sorted(runs):
+                if last is None or at - last > max(2, int(np.floor(n * (1 - coverage) / 2))):
+                    places.append([])
+                places[-1].append((runs[at][0] - runs[at][1], at, *runs[at]))
+                last = at
+            for place in places:
+                place.sort()
+                main, agree = place[0][1], []
+                for j in range(n):
+                    for _, at, lo, hi in place:
+                        if 0 <= j + at < len(w) and iw[j] == w[j + at] and (at == main or lo - size <= j < hi + size):
+                            agree.append((j, j + at))
+                            break
+                pairs = {(item_behind[j], behind[i]) for j, i in agree if iw[j] in kinds}
+                if len(agree) >= np.ceil(n * coverage) and len(pairs) == len({x for x, _ in pairs}):
+                    found.add((d, k, main + 1))
     return found
 
 
+def leak_rows(docs, items):
+    return {(r.doc_id, r.item_id, r["at"]) for r in decontaminate.leaks(docs, items).collect()}
+
+
+def test_canonical_words_and_their_slots(spark, data):
+    texts = [r.text for r in spark.read.parquet(f"{data}/documents.parquet").collect()] + ["to Maria Lopez and back, 1 000 times 3rd at 15 km per hour", "12, 13 14x Abc Def 1.5 kg per x", "a Bb 7 Cc 8 9 km km", "", None, "\1\2 5 \5 é"]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "i int, text string")
+    m = decontaminate.marked("text")
+    for r in df.select("text", decontaminate.template(m).alias("w"), decontaminate.slots(m).alias("s")).collect():
+        words, behind = _canonical(r.text)
+        assert (r.w or []) == words and [regex.sub("[\1\2]", "", x).replace("\4", " ") for x in r.s or []] == [x.replace("\1", "") for x in behind]
+
+
 def test_leaks(spark, data, edge_docs):
     items = [(1, "Alice walks 12 km per day from the river to the mill and back, so how far does Alice walk in 3 weeks?"), (2, "short one"), (3, None)]
     docs = [(1, "intro words here. Bob walks 15 km per day from the river to the mill and back, so how far does Bob walk in 7 weeks? and more"), (2, "pre Alice walks 12 km per day from the river to the mill and back, so how far does Bob walk in 3 weeks?"), (3, "and Zoe walks 1,500.5 miles per day from the river to the mill and back, so how far does Yan walk in 4 days?"), (4, "nothing of the kind " * 30), (5, None), (6, "")]
@@ -237,13 +280,31 @@ def test_leaks(spark, data, edge_docs):
 
 
 def test_leaks_at_every_alignment_and_of_short_items(spark):
-    items = [(1, "seven green lamps hang over doors"), (2, "every old boat in this harbour needs paint"), (3, "Pay 5 km, Ann, 6 km, Bob, 7 kg to 8 men and 9 cats"), (4, "two words"), (5, "7 8 9")]
+    items = [(1, "seven green lamps hang over doors"), (2, "every old boat in this harbour needs paint"), (3, "Pay 5 km, Ann, 6 km, Bob, 7 kg to 8 men and 9 cats"), (4, "two words"), (5, "7 8 9"), (6, "word"), *((10 + n, " ".join(f"item{n}w{k}" for k in range(n))) for n in range(1, 14))]
     docs = [(100 * k + pad, "pad " * pad + text + " end" * 7, k) for k, text in items for pad in range(7)]
-    one_changed = [(900 + q, " ".join("changed" if i == q else x for i, x in enumerate(items[1][1].split())), 2) for q in range(8)]
+    one_changed = [(9000 + q, " ".join("changed" if i == q else x for i, x in enumerate(items[1][1].split())), 2) for q in range(8)]
     d = spark.createDataFrame([x[:2] for x in docs + one_changed], "doc_id long, text string")
     b = spark.createDataFrame(items, "item_id long, text string")
     found = {(r.doc_id, r.item_id) for r in decontaminate.leaks(d, b).collect()}
     assert found == {(i, k) for i, _, k in docs + one_changed if k != 5}
+    assert leak_rows(d, b) == brute_leaks([x[:2] for x in docs + one_changed], items)
+
+
+def test_leaks_with_slots_of_other_lengths_and_inserted_words(spark):
+    item = "Every morning the baker, Anna, drives 1000 km along the old coast road to the northern harbour, sells 250 loaves and then asks Anna how much is left"
+    other = item.replace("Anna", "Maria Lopez").replace("1000 km", "1 000 km per hour").replace("250", "3 125")
+    words = item.split()
+    docs = [(1, "intro " + other + " end"), (2, other.replace("asks Maria Lopez", "asks Karl"))]
+    docs += [(100 + q, " ".join(["so", "it", *words[:q], "inserted", *words[q:]])) for q in range(len(words))]
+    docs += [(200 + q, " ".join(["so", "it", *words[:q], "two", "more", *words[q:], "end"])) for q in range(len(words))]
+    docs += [(300 + q, " ".join(words[:q] + words[q + 1 :])) for q in range(len(words))]
+    docs += [(900, "the old coast road to the northern harbour is closed"), (901, "and then asks how much is left " * 9), (None, item), (5, None), (7, item), (7, "clean text of the same id, nothing else to be seen in it")]
+    d = spark.createDataFrame(docs, "doc_id long, text string")
+    b = spark.createDataFrame([(1, item)], "item_id long, text string")
+    rows = decontaminate.leaks(d, b).collect()
+    assert {(r.doc_id, r.item_id, r["at"]) for r in rows} == brute_leaks(docs, [(1, item)])
+    assert {i for i, _ in docs if i not in (2, 900, 901, 5)} == {r.doc_id for r in rows}
+    assert sum(r.doc_id == 7 for r in rows) == 1
 
 
 def test_kernel_against_enumeration():

@@ -232,7 +232,7 @@ def _grid(regions: DataFrame, block: int = CELL_SETS) -> DataFrame:
     sizes = parts.groupBy("region").agg(F.max(F.struct("count", "component", "n")).alias("m"), F.sum("count").alias("count"), F.sum("n").alias("n")).where("count > m.count")
     slots = lambda c, n: F.ceil(F.greatest(c / block, n / CELL_ELEMENTS)).cast("int")
     sizes = sizes.select("region", F.col("m.component").alias("largest"), slots(F.col("count"), F.col("n")).alias("across"), slots(F.col("count") - F.col("m.count"), F.col("n") - F.col("m.n")).alias("down"))
-    rows = cut(regions.join(sizes, "region"))
+    rows = cut(regions.join(cut(sizes), "region"))  # a plain join of two tables, so that the engine can split a large region
     every = lambda c: F.explode(F.sequence(F.lit(0), F.col(c) - 1))
     own = lambda c: F.pmod(F.xxhash64("node"), F.col(c)).cast("int")
     held = rows.withColumn("i", every("down")).withColumn("j", own("across")).withColumn("probe", F.lit(False))
@@ -315,7 +315,8 @@ def near_duplicates(docs: DataFrame, percent: int = 85, width: int = 5, id_col:
     placed = forest.select(F.concat(F.hex("tree"), F.lit("/"), F.hex(F.substring("label", 1, SHALLOW * 4))).alias("region"), "node")
     crowd = cut(placed.groupBy("region").count().where(F.col("count") > REGION).select("region"))
     if crowd.limit(1).count():
-        regions = only_in(placed, crowd, "region").join(found, "node", "left").join(nodes.select("node", "n"), "node").select("region", "node", "n", F.coalesce("component", "node").alias("component"))
+        regions = only_in(placed, crowd, "region").join(found, "node", "left").join(nodes.select("node", "n"), "node")
+        regions = cut(regions.select("region", "node", "n", F.coalesce("component", "node").alias("component")))
         cells = cut(_grid(regions, block))
         texts = only_in(docs.select(F.coalesce("doc_id", F.lit(MISSING_ID)).alias("node"), "text"), cells.select("node").distinct(), "node")
         sketched = texts.mapInArrow(_sketches(width), "node long, low binary, elements binary")

@@ -1,7 +1,8 @@
 """Corpus pipeline: toxic documents go, one of each group of near-duplicates stays, documents with benchmark passages go, secrets are
 replaced, and the rest is encoded and decoded. Each stage takes what the one before kept.
 
-Defined results: null ids and texts pass every filter (they have no words); of rows with one id that is kept, one stays.
+Defined results: null and empty texts pass every filter (they have no words); rows with one id, or with a null one, are judged one by one;
+repeated rows are copies of each other, so one of them stays.
 """
 
 from __future__ import annotations
@@ -14,13 +15,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from umine.llm import decontaminate, near_dup, secrets, tokens, toxicity
-from umine.llm.common import cut, only_in, small_batches
+from umine.llm.common import cut, small_batches
 
 #: The learnt and thresholded stages have no SQL form; tests hold the stages against brute force.
 ORACLE_SQL = None
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 #: A document goes if its score is at least this.
 TOXIC = 0.5
+#: Percent of shared shingles from which on documents are near-duplicates.
+SIMILAR = 80
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -30,18 +33,17 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    docs = docs.select(*COLUMNS)
-    gone = near_dup.near_duplicates(docs, 80).where("not kept").select("doc_id")
-    kept = _without(docs, gone)
-    repeated = cut(docs.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id"))
-    if not repeated.limit(1).count():
-        return kept
-    return _without(kept, repeated).unionByName(only_in(kept, repeated, "doc_id").dropDuplicates(["doc_id"]))
+    """Word 5-shingles, similarity 0.8. Rows are told apart by a number of their own, so rows with one id (or none) are judged by their texts."""
+    rows = cut(docs.select(F.monotonically_increasing_id().alias("row"), *COLUMNS))
+    gone = near_dup.near_duplicates(rows, SIMILAR, id_col="row").where("not kept").select(F.col("doc_id").alias("row"))
+    return _without(rows, gone, ["row"]).select(*COLUMNS)
 
 
 def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows that hold a benchmark item go, told by id and text."""
     found = decontaminate.leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
-    return _without(docs.select(*COLUMNS), found.select("doc_id"))
+    rows = docs.select(*COLUMNS, F.xxhash64("text").alias("text_hash"))
+    return _without(rows, found, ["doc_id", "text_hash"]).select(*COLUMNS)
 
 
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -53,11 +55,12 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return docs.select(*COLUMNS, tokenizer.digests("text").alias("d")).select("doc_id", "lang", "source", "n_chars", "d.*")
 
 
-def _without(docs: DataFrame, gone: DataFrame, limit: int = 1_000_000) -> DataFrame:
-    """Rows whose id is not among ``gone``; broadcast only up to a counted size."""
-    gone = cut(gone.where("doc_id is not null").distinct())
+def _without(rows: DataFrame, gone: DataFrame, key: list[str], limit: int = 1_000_000) -> DataFrame:
+    """Rows whose key is not among ``gone`` (nulls are equal); broadcast only up to a counted size."""
+    gone = cut(gone.select(*key).distinct())
     small = gone.limit(limit + 1).count() <= limit
-    return docs.join(F.broadcast(gone) if small else gone, "doc_id", "left_anti")
+    same = [F.col(f"a.{k}").eqNullSafe(F.col(f"b.{k}")) for k in key]
+    return rows.alias("a").join((F.broadcast(gone) if small else gone).alias("b"), same, "left_anti")
 
 
 STAGES = [("toxicity", drop_toxic), ("near_duplicates", drop_near_duplicates), ("decontamination", drop_leaks), ("secrets", redact_secrets), ("tokens", encode)]

@@ -153,12 +153,34 @@ def test_embeddings_against_all_pairs(spark):
     root = _roots({r[0] for r in rows}, [(rows[i][0], rows[j][0]) for i, j in links])
     n = [sum(i == k for i, _ in links) for k in range(len(rows))]
     want = sorted([(r[0], n[k], root[r[0]], root[r[0]] == r[0]) for k, r in enumerate(rows)] + [(r[0], 0, r[0], True) for r in bad])
-    for lists in (1, 9):
-        assert sorted(map(tuple, embeddings.near_vectors(df, lists=lists).collect())) == want
+    for lists, block in ((1, 8_192), (9, 8_192), (9, 40)):
+        assert sorted(map(tuple, embeddings.near_vectors(df, lists=lists, block=block).collect())) == want
     assert embeddings.near_vectors(df.limit(0)).count() == 0
     assert embeddings.near_vectors(df.where("vec_id > 90000 and vec_id < 90003")).count() == 2
 
 
+def test_embeddings_of_many_lengths(spark):
+    rows = [(10 * d + k, [1.0 + k * 0.01 * (i == 0) for i in range(d)], 1) for d in range(1, 290) for k in (1, 2)]
+    got = embeddings.near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")).collect()
+    assert sorted(map(tuple, got)) == sorted((i, 1, i // 10 * 10 + 1, i % 10 == 1) for i, _, _ in rows)
+
+
+def test_recall_of_pairs_at_the_threshold(spark):
+    rng = np.random.default_rng(6)
+    x = rng.normal(size=(4_000, 64))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    v = rng.normal(size=x.shape)
+    v -= (v * x).sum(axis=1)[:, None] * x
+    v /= np.linalg.norm(v, axis=1)[:, None]
+    c = rng.uniform(0.9301, 0.94, len(x))[:, None]
+    y = c * x + np.sqrt(1 - c * c) * v
+    df = spark.createDataFrame([(2 * i, a.tolist(), 1) for i, a in enumerate(x)] + [(2 * i + 1, a.tolist(), 1) for i, a in enumerate(y)], "vec_id long, embedding array<double>, label int")
+    got = embeddings.near_vectors(df).collect()
+    assert sum(r.vec_id % 2 and r.component_id == r.vec_id - 1 and r.n_links == 1 for r in got) >= 0.999 * len(x)
+    looked, every = embeddings.pairs_looked_at(df)
+    assert looked < 0.2 * every
+
+
 def test_repeated_list_entries_are_one(spark):
     rows = [("A.b", True, 1), ("a.b", True, 1), ("a.b", True, 3), ("a.b", False, 3), ("a.b", True, 5), ("a.b", None, 7), (None, True, 1), ("c.d", True, None)]
     e = spark.createDataFrame(rows, "pattern string, listed boolean, at int")

@@ -27,7 +27,7 @@ UNITS = ("km", "kg", "cm", "mm", "m", "g", "lb", "lbs", "oz", "mile", "miles", "
 NUMBER, NAME, UNIT = "\u0002", "\u0001", "\u0003"
 JOINED, END = "\u0004", "\u0005"
 BLOCK = 6
-#: What is broadcast has at most this many rows (windows of items, items, keys of documents with hits) and, of items, bytes.
+#: What is broadcast has at most this many rows (windows of items, items, offsets with hits) and, of items, bytes.
 BROADCAST_ROWS, BROADCAST_BYTES = 500_000, 64 << 20
 _UNITS = "|".join(UNITS)
 
@@ -90,12 +90,14 @@ def leaks(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.6, block: i
     one = items.select("item", F.size("item_words").alias("n"), "block")
     order = Window.partitionBy(*key).orderBy("at")
     near = F.col("at") - F.lag("at").over(order) <= F.greatest(F.lit(2), F.floor(F.col("n") * (1 - coverage) / 2))
+    hits = runs.limit(BROADCAST_ROWS + 1).count()
     runs = runs.join(F.broadcast(one) if few else one, "item").withColumn("new", F.when(near, 0).otherwise(1)).withColumn("place", F.sum("new").over(order))
     spread = F.struct((F.col("lo") - F.col("hi")).alias("less"), "at", "lo", "hi")
     places = runs.groupBy(*key, "place").agg(F.sort_array(F.collect_list(spread)).alias("runs"))
+    places = F.broadcast(places) if hits <= BROADCAST_ROWS else places
     same = lambda a, b: F.col(f"a.{b}").eqNullSafe(F.col(f"b.{b}"))
-    ids = cut(places.select("doc_id", "text_hash").distinct())
-    ids = F.broadcast(ids) if ids.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else ids
+    ids = places.select("doc_id", "text_hash").distinct()
+    ids = F.broadcast(ids) if hits <= BROADCAST_ROWS else ids
     texts = docs.alias("a").join(ids.alias("b"), same("a", "doc_id") & same("a", "text_hash"), "left_semi")
     texts = texts.select("doc_id", "text_hash", marked("text").alias("m")).select("doc_id", "text_hash", template(F.col("m")).alias("words"), slots(F.col("m")).alias("slots"))
     at = texts.alias("a").join(places.alias("b"), same("a", "doc_id") & same("a", "text_hash")).select("a.*", "b.item", "b.runs")

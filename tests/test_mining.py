@@ -1,5 +1,6 @@
 """Worked examples, exact baselines, invariants and plans of the mining operators."""
 
+import datetime as dt
 import itertools
 import random
 
@@ -7,11 +8,12 @@ import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 from umine import queries
 from umine.functions import bounds, pmf
 from umine.model import UncertainDB
-from umine.operators import coverage, miners, stats
+from umine.operators import coverage, metrics, miners, stats
 from umine.params import MiningParams
 from umine.plans import planner
 from umine.sources import io, workloads
@@ -180,8 +182,8 @@ def test_frontier_resumes_from_its_last_batch(spark, data, tmp_path, monkeypatch
     p = MiningParams(min_sup_rel=0.13, tau=0.1, batch=8)
     path, whole, save = f"{tmp_path}/state", miners.mine(udb, p, "frontier"), io.SearchState.save
 
-    def stops(state, pending, leaves):
-        save(state, pending, leaves)
+    def stops(state, *outcome):
+        save(state, *outcome)
         if state.step == 3:
             raise RuntimeError("lost")
 
@@ -223,6 +225,10 @@ def test_edges(spark):
     assert UncertainDB.from_long(bad, mode="clip").df.first().p == 1.0
     both = spark.createDataFrame([(1, "a", 0.5), (1, "a", 0.5), (2, "a", 1.0), (2, "a", 0.5)], "tid long, item string, p double")
     assert sorted(r.p for r in UncertainDB.from_long(both, combine="noisy_or").df.collect()) == [0.75, 1.0]
+    seen = spark.createDataFrame([(1, "a", 0.5, 2), (1, "a", 0.9, 1), (1, "a", 0.4, 2)], "tid long, item string, p double, at int")
+    assert UncertainDB.from_long(seen, combine="last", order_by="at").df.first().p == 0.5
+    with pytest.raises(ValueError, match="order_by"):
+        UncertainDB.from_long(seen, combine="last")
     for kw in ({"tau": 0.0, "min_sup": 1}, {"tau": 1.0, "min_sup": 1}, {"min_sup": 0}, {}, {"min_sup": 1, "min_sup_rel": 0.5}, {"min_sup": 1, "bounds": "x"}):
         with pytest.raises(ValueError):
             MiningParams(**kw)
@@ -234,7 +240,91 @@ def test_staged_plan_and_engine_choice(spark, data):
     got = planner.staged_frequent(udb, cands, MiningParams(min_sup_rel=0.3))
     frequent = {"|".join(r.itemset) for r in got.where("decision in ('FREQ_LB', 'FREQ_EXACT')").collect()}
     assert frequent == {"|".join(r.itemset) for r in miners.frequent(udb, MiningParams(min_sup_rel=0.3)).collect()}
-    assert planner.choose_engine(udb) == "local" and planner.choose_engine(udb, 0) == "prefix" and planner.choose_engine(udb, 0, 0) == "frontier"
+    p = MiningParams(min_sup_rel=0.3)
+    assert planner.choose_engine(udb, p) == "local" and planner.choose_engine(udb, p, 0) == "prefix" and planner.choose_engine(udb, p, 0, 0) == "frontier"
+
+
+def test_a_table_over_the_bound_is_never_sent_to_one_task(spark, data, monkeypatch):
+    udb, p = workloads.embed_dims(spark, data, 7), MiningParams(min_sup_rel=0.13, tau=0.1)
+    want = found(miners.mine(udb, p))
+    one_task = []
+    local_miner = miners._local_miner
+    monkeypatch.setattr(miners, "_local_miner", lambda *a: one_task.append(a) or local_miner(*a))
+    with pytest.raises(ValueError, match="too many"):
+        miners.mine(udb, p, "local", local_bytes=100)
+    assert found(miners.mine(udb, p, local_bytes=100, task_bytes=0)) == want == found(miners.mine(udb, p, local_bytes=100))
+    assert found(miners.mine(udb, p, "auto", "levelwise", local_bytes=100)) == want and not one_task
+    assert found(miners.mine(udb, p)) == want and len(one_task) == 1
+
+
+def test_large_projections_are_split_by_pairs(spark, data):
+    udb, p = workloads.embed_dims(spark, data, 7), MiningParams(min_sup_rel=0.13, tau=0.1)
+    ranked = udb.df.join(miners.rank_items(udb, p, p.resolve(udb.n).min_sup).select("item", "rank"), "item").select("tid", "rank", "p")
+    kinds = {(r.first_rank, r.second_rank) for r in miners._projections(ranked, udb.n * 24 * 4).select("first_rank", "second_rank").distinct().collect()}
+    assert {(f, miners.WHOLE) for f in (3, 4, 5, 6)} | {(f, miners.ALONE) for f in (0, 1, 2)} | {(f, s) for f in (0, 1, 2) for s in range(f + 1, 7)} == kinds
+    for size in (0, udb.n * 24 * 4):
+        assert found(miners.mine(udb, p, "prefix", task_bytes=size)) == found(miners.mine(udb, p, "local"))
+
+
+def test_plans_do_not_grow_with_items(spark):
+    sizes = []
+    for n in (5, 400):
+        rows = [(t, f"i{k:03d}", 0.9) for t in range(3) for k in range(n)]
+        udb = UncertainDB(spark.createDataFrame(rows, "tid long, item string, p double"))
+        sizes.append(len(miners.mine(udb, MiningParams(min_sup=3, tau=0.99)).tree._jdf.queryExecution().analyzed().toString()))
+    assert sizes[1] < 1.2 * sizes[0]
+
+
+def test_recorded_nodes_and_memory(spark, data):
+    udb = workloads.user_event(spark, data)
+    by = {k: miners.mine(udb, MiningParams(min_sup_rel=0.3, keep_tree=k), measure_memory=True) for k in ("visited", "frequent", "none")}
+    nodes = {k: r.tree.count() for k, r in by.items()}
+    value = lambda r, c: {x.counter: x.value for x in r.metrics.collect()}[c]
+    assert nodes["visited"] == value(by["none"], "nodes") > nodes["frequent"] >= value(by["none"], "maximal") > nodes["none"] == 0
+    assert len({tuple(sorted(found(r))) for r in by.values()}) == 1
+    assert value(by["visited"], "model_bytes") > value(by["none"], "model_bytes") > 0 and value(by["none"], "peak_alloc_mb") > 0
+    row = by["visited"].tree.where("esup is not null").first()
+    assert abs(row.lb - bounds.lower_value(row.esup, 0.1)) < 1e-9 and abs(row.ub - bounds.upper_value(row.esup, 0.1)) < 1e-9
+
+
+def test_bytes_of_entries_are_bounded():
+    rng = np.random.default_rng(3)
+    vertical = {r: (np.arange(500), rng.uniform(0.2, 1, 500)) for r in range(8)}
+    params = MiningParams(min_sup=40, tau=0.3)
+    whole, tight = stats.LocalEvaluator(vertical), stats.LocalEvaluator(vertical, keep_bytes=30_000)
+    assert miners.depth_first(whole, 8, 40, params).maximal == miners.depth_first(tight, 8, 40, params).maximal
+    assert tight.stored <= 30_000 and tight.peak < whole.peak
+
+
+@settings(deadline=None, max_examples=60)
+@given(PS, st.integers(1, 61), st.sampled_from(TAUS), st.sampled_from([1e-12, 1e-6, 1e-3]))
+def test_certified_ends_agree_with_whole_distributions(ps, lam, tau, eps):
+    ps = np.array(ps)
+    whole = pmf.dp(ps)
+    offset, window, lost = pmf.windowed(ps, eps, leaf=8)
+    tail, count, certain = pmf.ends(window, offset, lam, tau, lost + 1e-12)
+    if certain:
+        assert (tail > tau) == (pmf.tail(whole, lam) > tau) and count == pmf.psup(whole, tau)
+
+
+def test_exact_methods_give_one_answer():
+    rows = [(t, "ABCDE"[i], 0.5 + ((t * 7 + i * 3) % 5) / 10) for t in range(30) for i in range(5) if (t + i) % 4]
+    want = local(rows, 9, 0.4, "depth_first")[0]
+    for exact in ("dp", "tail_dp", "charfn", "auto"):
+        items = sorted("ABCDE", key=lambda i: (sum(p for _, j, p in rows if j == i), i))
+        vertical = {k: (np.array([t for t, j, _ in rows if j == i]), np.array([p for _, j, p in rows if j == i])) for k, i in enumerate(items)}
+        s = miners.depth_first(stats.LocalEvaluator(vertical, exact=exact), 5, 9, MiningParams(min_sup=9, tau=0.4, bounds="none", exact=exact))
+        assert {"".join(sorted(items[r] for r in m)) for m in s.maximal} == want
+    assert stats.choose_exact(10, 10, 0) == "tail_dp" and stats.choose_exact(10_000, 3, 5_000) == "charfn" and stats.choose_exact(10_000, 9_000, 5_000) == "tree"
+
+
+def test_costs_and_fit(spark, data):
+    udb = workloads.embed_dims(spark, data, 6)
+    rows = metrics.cost_table(spark, udb, [(0.2, 0.9, 1.0), (0.2, 0.9, 0.5)], MiningParams(min_sup=1, max_candidates=10)).collect()
+    assert [r.algorithm for r in rows] == list(metrics.ALGORITHMS) * 2 and [r.finished for r in rows] == [True, True, False] * 2
+    assert rows[0].maximal == rows[1].maximal and rows[0].exact_calls <= rows[1].exact_calls and rows[3].model_bytes < rows[0].model_bytes
+    slope, fit = metrics.fitted_costs([(n, 3e-9 * n * np.log2(n) ** 2) for n in (100, 1_000, 10_000)])
+    assert abs(slope - 3e-9) < 1e-12 and fit > 0.999 and metrics.speedup(2.0, 0.5) == 4
 
 
 def test_plans(spark, data):
@@ -262,10 +352,21 @@ def test_sources_round_trip(spark, tmp_path):
     for fmt in ("parquet", "json", "csv"):
         io.write_result(miners.mine(udb, MiningParams(min_sup=3)), f"{tmp_path}/r_{fmt}", fmt)
         assert spark.read.format(fmt).load(f"{tmp_path}/r_{fmt}/mpfi").count() == 3
-    io.save_search(spark, f"{tmp_path}/s", [((0, 1), [2, 3])], [(4, 5)])
-    assert io.load_search(spark, f"{tmp_path}/s") == ([((0, 1), [2, 3])], [(4, 5)])
+    some = io.read_items(spark, f"{tmp_path}/b", ["A", "E"], 4)
+    assert sorted(map(tuple, some.df.collect())) == [r for r in rows if r[1] in "AE"]
+    plan = some.df._jdf.queryExecution().executedPlan().toString()
+    assert "(band#" in plan and "PartitionFilters: [" in plan and "PushedFilters: [In(item, [A,E])]" in plan
+    io.write_bucketed(udb, "umine_bucketed", 4)
+    try:
+        table = spark.table("umine_bucketed")
+        assert sorted(map(tuple, table.collect())) == rows
+        assert "Exchange" not in table.groupBy("tid").count()._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.sql("DROP TABLE umine_bucketed")
     tuples = UncertainDB.from_tuple_uncertain(spark.createDataFrame([(1, ["a", "b", "a"], 0.5)], "tid long, items array<string>, p double"))
-    assert sorted(map(tuple, tuples.collect())) == [(1, "a", 0.5), (1, "b", 0.5)]
+    assert sorted(map(tuple, tuples.df.collect())) == [(1, "a", 0.5), (1, "b", 0.5)]
+    with pytest.raises(Exception, match="out of range"):
+        UncertainDB.from_tuple_uncertain(spark.createDataFrame([(1, ["a"], 1.5)], "tid long, items array<string>, p double")).df.collect()
 
 
 def test_synthetic_tables_do_not_depend_on_partitions(spark):
@@ -273,7 +374,13 @@ def test_synthetic_tables_do_not_depend_on_partitions(spark):
     assert sorted(map(tuple, a.df.collect())) == sorted(map(tuple, io.synth(spark, 300, 50, 6, 0.5, 0.3).df.repartition(3).collect()))
     assert a.df.where("p <= 0 or p > 1").count() == 0
     lengths = a.df.groupBy("tid").count().agg(F.avg("count")).first()[0]
-    assert 4 < lengths < 7
+    assert 5.8 < lengths < 6.2
+
+
+def test_synthetic_tables_have_the_published_shape(spark, data):
+    for r in queries.QUERIES["synth_profile"](spark, data).collect():
+        _, _, items, low, mean, high, _, _ = next(t for t in queries._TABLE2 if t[0] == r.dataset)
+        assert (r.min_len, r.max_len) == (low, high) and abs(r.mean_len / mean - 1) < 0.02 and r["items"] > 0.98 * items
 
 
 def test_streams_equal_tables(spark, data, tmp_path):
@@ -284,17 +391,61 @@ def test_streams_equal_tables(spark, data, tmp_path):
     q.awaitTermination(120)
     shown = lambda df: sorted((str(r.start), r.event_type, r.sup, round(r.esup, 6), r.decision) for r in df.collect())
     assert shown(spark.table("w")) == shown(windows.window_esup(events, "1 day"))
-    got = []
-    q = windows.mine_windows(windows.read_events(spark, f"{tmp_path}/e"), MiningParams(min_sup_rel=0.3), lambda df, epoch: got.extend(df.collect()), f"{tmp_path}/c2")
+
+
+def test_closed_windows_are_mined_whole(spark, data, tmp_path):
+    """Users' events of a day come in several files; each file is a micro-batch of its own."""
+    events = workloads.table(spark, data, "events").orderBy("ts")
+    parts = events.withColumn("part", F.ntile(6).over(Window.orderBy("ts", "event_id")))
+    for k in range(1, 7):
+        parts.where(F.col("part") == k).drop("part").coalesce(1).write.mode("append").parquet(f"{tmp_path}/e")
+    last = events.agg(F.max("ts")).first()[0]
+    got, epochs = {}, set()
+
+    def sink(df, epoch):
+        epochs.add(epoch)
+        for r in df.collect():
+            got.setdefault(r.start, set()).add("".join(r.itemset))
+
+    q = windows.mine_windows(windows.read_events(spark, f"{tmp_path}/e", maxFilesPerTrigger=1), MiningParams(min_sup_rel=0.3), sink, f"{tmp_path}/c", "7 days", "1 day")
+    q.awaitTermination(300)
+    whole = windows.closed_windows(events, "7 days").persist()
+    closed = [r.start for r in whole.select("start").distinct().collect() if r.start + dt.timedelta(days=8) < last]
+    assert len(closed) > 1 and len(epochs) > 1 and set(closed) <= set(got)
+    for start in closed:
+        assert got[start] == found(miners.mine(UncertainDB(whole.where(F.col("start") == F.lit(start))), MiningParams(min_sup_rel=0.3)))
+    assert windows.late_rows(q) == 0
+    early = spark.createDataFrame([(10**9, events.agg(F.min("ts")).first()[0], 1, "late", 1.0, "{}")], windows.EVENTS)
+    early.coalesce(1).write.mode("append").parquet(f"{tmp_path}/e")
+    q = windows.mine_windows(windows.read_events(spark, f"{tmp_path}/e", maxFilesPerTrigger=1), MiningParams(min_sup_rel=0.3), lambda df, epoch: None, f"{tmp_path}/c", "7 days", "1 day")
     q.awaitTermination(120)
-    want = miners.mine(UncertainDB(events.groupBy(F.col("user_id").alias("tid"), F.col("event_type").alias("item")).agg((F.max("value") / (F.max("value") + 50)).alias("p"))), MiningParams(min_sup_rel=0.3))
-    assert {"".join(r.itemset) for r in got} == found(want)
+    assert windows.late_rows(q) > 0
+
+
+def test_running_distributions_equal_whole_ones(spark, data, tmp_path):
+    events = workloads.table(spark, data, "events")
+    parts = events.withColumn("part", F.col("event_id") % 3)
+    for k in range(3):
+        parts.where(F.col("part") == k).drop("part").coalesce(1).write.mode("append").parquet(f"{tmp_path}/e")
+    got = {}
+
+    def keep(df, epoch):
+        got.update({r["item"]: r for r in df.collect()})
+
+    stream = windows.running_support(windows.read_events(spark, f"{tmp_path}/e", maxFilesPerTrigger=1), 60, 0.1, late="100 days")
+    q = stream.writeStream.foreachBatch(keep).outputMode("update").option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start()
+    q.awaitTermination(300)
+    rows = events.where("value > 0").select("event_type", (F.col("value") / (F.col("value") + 50)).alias("p")).collect()
+    assert {r.event_type for r in rows} == set(got)
+    for item, r in got.items():
+        d = pmf.tree(np.array([x.p for x in rows if x.event_type == item]))
+        assert r.n == len(d) - 1 and abs(r.tail - pmf.tail(d, 60)) < 1e-9 and r.psup == pmf.psup(d, 0.1) and r.certain
 
 
 def test_registered_queries_equal_their_sql(spark, data):
     from verify import compare
 
-    names = ["u1_profile", "u5_pmf_tree", "u1_tail_charfn", "u4_psup_all", "u3_decide_pairs_both", "u6_mpfi_local", "u4_mpfi_prefix", "u7_mpfi_topdown", "u5_mpfi_tuple_model", "u5_tau_sweep", "u6_session_esup", "u3_grouping_sets", "u5_udtf_mine"]
+    names = ["u1_profile", "u5_pmf_tree", "u1_tail_charfn", "u4_psup_all", "u3_decide_pairs_both", "u6_mpfi_local", "u4_mpfi_prefix", "u7k8_mpfi_topdown", "u5_mpfi_tuple_model", "u5_tau_sweep", "u6_session_esup", "u3_grouping_sets", "u5_udtf_mine"]
     said = {n: compare(spark, n, queries.QUERIES[n], queries.ORACLES[n], data) for n in names}
     assert all("equal" in s for s in said.values()), said
 
@@ -309,5 +460,5 @@ def test_expected_frequent_has_no_largest_size(spark):
 def test_document_terms_are_mined_whole(spark, data):
     udb = workloads.doc_terms(spark, data)
     want = {r["item"] for r in stats.item_stats(udb).collect() if bounds.thresholds(int(np.ceil(0.3 * udb.n)), 0.9)[1] <= r.esup}
-    got = {x for r in queries.QUERIES["u8_top_mpfi"](spark, data).collect() for x in r.itemset.split("|")}
+    got = {x for r in queries.QUERIES["u8_mpfi"](spark, data).collect() for x in r.itemset.split("|")}
     assert len(got) > 12 and want and want <= got

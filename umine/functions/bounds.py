@@ -52,13 +52,17 @@ def decide_value(sup: int, esup: float, lam: int, tau: float, bounds: str = "bot
     return "UNDECIDED"
 
 
-def decide(sup: Column | str, esup: Column | str, lam: int, tau: float, bounds: str = "both", extra: str | None = None) -> Column:
-    """Decision codes by count and range; ``extra='markov'`` adds the test esup <= lam * tau."""
+def decide(sup: Column | str, esup: Column | str, lam: int, tau: float, bounds: str = "both", extra: str | None = None, var: Column | str | None = None) -> Column:
+    """Decision codes by count and range; ``extra='markov'`` adds the test esup <= lam * tau, ``'bernstein'`` tests of both sides that use the
+    variance ``var`` as well."""
     e = _col(esup)
     lo, hi = thresholds(lam, tau)
     out = F.when(_col(sup) < lam, F.lit("INFREQ_COUNT"))
     if extra == "markov":
         out = out.when(e <= lam * tau, F.lit("INFREQ_MARKOV"))
+    if extra == "bernstein":
+        low, high = bernstein_band(e, var, tau)
+        out = out.when(high <= lam, F.lit("INFREQ_BERNSTEIN")).when(low >= lam, F.lit("FREQ_BERNSTEIN"))
     if bounds in ("both", "upper"):
         out = out.when(e <= lo, F.lit("INFREQ_UB"))
     if bounds in ("both", "lower"):
@@ -67,11 +71,12 @@ def decide(sup: Column | str, esup: Column | str, lam: int, tau: float, bounds:
 
 
 def bernstein_band(esup: Column | str, var: Column | str, tau: float) -> tuple[Column, Column]:
-    """A range that uses the variance as well: Bernstein's inequality on either side."""
+    """Counts (low, high): a minimum support of at most ``low`` is reached with a probability above tau, one of at least ``high`` is not.
+    Bernstein's inequality on either side, solved for the count."""
     e, v = _col(esup), _col(var)
 
     def reach(level: float) -> Column:
         c = -math.log(level)
         return F.lit(c / 3) + F.sqrt(F.lit(c * c / 9) + v * (2 * c))
 
-    return F.greatest(F.lit(0.0), e - reach(1 - tau) - 1), e + reach(tau) + 1
+    return e - reach(1 - tau), e + reach(tau)

@@ -76,18 +76,27 @@ def windowed(ps: np.ndarray, eps: float = 1e-12, leaf: int = 64) -> tuple[int, n
     """(offset, window, discarded mass): only states near the mean, so memory grows as the standard deviation."""
     parts = [trim(0, dp(ps[i : i + leaf]), eps) for i in range(0, len(ps), leaf)] or [(0, np.ones(1), 0.0)]
     while len(parts) > 1:
-        out = []
-        for i in range(0, len(parts), 2):
-            if i + 1 == len(parts):
-                out.append(parts[i])
-                continue
-            (o1, a, d1), (o2, b, d2) = parts[i], parts[i + 1]
-            o, c, d = trim(o1 + o2, convolve(a, b), eps)
-            out.append((o, c, d + d1 + d2))
-        parts = out
+        parts = [merge(parts[i], parts[i + 1], eps) if i + 1 < len(parts) else parts[i] for i in range(0, len(parts), 2)]
     return parts[0]
 
 
+def merge(one: tuple[int, np.ndarray, float], other: tuple[int, np.ndarray, float], eps: float) -> tuple[int, np.ndarray, float]:
+    """Convolution of two windows (offset, window, discarded mass), trimmed where ``eps`` is positive."""
+    (o1, a, d1), (o2, b, d2) = one, other
+    o, c, d = trim(o1 + o2, convolve(a, b), eps) if eps else (o1 + o2, convolve(a, b), 0.0)
+    return o, c, d + d1 + d2
+
+
+def ends(pmf: np.ndarray, offset: int, lam: int, tau: float, lost: float) -> tuple[float, int, bool]:
+    """(tail at ``lam``, psup, whether mass ``lost`` anywhere can change neither psup nor whether the tail exceeds ``tau``)."""
+    t, count = tail(pmf, lam, offset), psup(pmf, tau, offset)
+    return t, count, (t > tau + ROUNDOFF or t + lost <= tau) and count == psup(pmf, max(0.0, tau - lost), offset)
+
+
+#: What rounding can add to a computed tail.
+ROUNDOFF = 1e-13
+
+
 def tail(pmf: np.ndarray, lam: int, offset: int = 0) -> float:
     return float(min(1.0, pmf[max(0, lam - offset) :].sum())) if lam > offset else 1.0
 

@@ -38,6 +38,25 @@ def tail_agg(p: pd.Series, lam: pd.Series) -> float:
     return pmf.tail(pmf.tree(p.to_numpy()), int(lam.iloc[0]))
 
 
+def tail_dp_of(lam: int):
+    """A grouped map (item, tail) by the truncated recurrence."""
+
+    def tails(frame: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"item": [frame["item"].iloc[0]], "tail": [pmf.tail_dp(frame["p"].to_numpy(), lam)]})
+
+    return tails
+
+
+def pmf_variants(frame: pd.DataFrame) -> pd.DataFrame:
+    """A grouped map: divide and conquer by leaf size and least length for the FFT, each against direct steps."""
+    ps = np.sort(frame["p"].to_numpy())
+    direct, out = pmf.dp(ps), []
+    for leaf, fft_min in ((1, 8), (16, 64), (64, 512), (256, 32)):
+        got = pmf.tree(ps, leaf, fft_min)
+        out.append((frame["item"].iloc[0], leaf, fft_min, len(got), float(np.abs(got - direct).max())))
+    return pd.DataFrame(out, columns=["item", "leaf", "fft_min", "n_states", "difference"])
+
+
 class Subsets:
     """All subsets of up to ``longest`` members of a sorted array."""
 

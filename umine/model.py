@@ -21,26 +21,30 @@ class UncertainDB:
         self.df, self._n = df.select("tid", "item", "p"), n
 
     @classmethod
-    def from_long(cls, df: DataFrame, tid: str = "tid", item: str = "item", p: str = "p", combine: str = "max", mode: str = "strict", n: int | None = None) -> UncertainDB:
-        """Validated input: null or non-positive p means absent; p over 1 or NaN is an error (``strict``) or clipped; duplicates are combined."""
+    def from_long(cls, df: DataFrame, tid: str = "tid", item: str = "item", p: str = "p", combine: str = "max", mode: str = "strict", n: int | None = None, order_by: str | None = None) -> UncertainDB:
+        """Validated input: null or non-positive p means absent; p over 1 or NaN is an error (``strict``) or clipped; duplicates are combined
+        (``last``: by the column ``order_by``, ties by the larger p, since rows of a table have no order of their own)."""
         if combine not in COMBINE or mode not in ("strict", "clip"):
             raise ValueError("unknown combine or mode")
+        if (combine == "last") != (order_by is not None):
+            raise ValueError("combine='last' needs order_by, and only it does")
         p_col = F.col(p).cast("double")
         bad = F.isnan(p_col) | (p_col > 1)
         value = F.when(bad, F.raise_error(F.concat(F.lit("probability out of range: "), p_col.cast("string")))).otherwise(p_col) if mode == "strict" else F.when(~F.isnan(p_col), F.least(p_col, F.lit(1.0)))
-        rows = df.select(F.col(tid).cast("long").alias("tid"), F.col(item).cast("string").alias("item"), value.cast("double").alias("p")).where("tid is not null and item is not null and p > 0")
+        rows = df.select(F.col(tid).cast("long").alias("tid"), F.col(item).cast("string").alias("item"), value.cast("double").alias("p"), (F.col(order_by) if order_by else F.lit(None)).alias("o")).where("tid is not null and item is not null and p > 0")
         if combine == "max":
             folded = F.max("p")
         elif combine == "last":
-            folded = F.max_by("p", F.struct(F.monotonically_increasing_id()))
+            folded = F.max_by("p", F.struct("o", "p"))
         else:  # 1 - prod(1 - p), with p = 1 apart because its logarithm is infinite
             folded = F.when(F.max("p") >= 1, F.lit(1.0)).otherwise(1 - F.exp(F.sum(F.log1p(-F.when(F.col("p") < 1, F.col("p"))))))
         return cls(rows.groupBy("tid", "item").agg(folded.alias("p")), n)
 
     @classmethod
-    def from_tuple_uncertain(cls, df: DataFrame, tid: str = "tid", items: str = "items", p: str = "p") -> DataFrame:
-        """Long rows of the tuple model: all items of a transaction share one probability, that of the transaction."""
-        return df.select(F.col(tid).cast("long").alias("tid"), F.explode(F.array_distinct(items)).alias("item"), F.col(p).cast("double").alias("p"))
+    def from_tuple_uncertain(cls, df: DataFrame, tid: str = "tid", items: str = "items", p: str = "p", **kwargs) -> UncertainDB:
+        """The tuple model: all items of a transaction share its probability. Validated as ``from_long`` does; mine it with ``tuple_model``."""
+        rows = df.select(F.col(tid).alias("tid"), F.explode(F.array_distinct(items)).alias("item"), F.col(p).alias("p"))
+        return cls.from_long(rows, **kwargs)
 
     @cached_property
     def n(self) -> int:

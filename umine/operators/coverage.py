@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
@@ -37,37 +37,38 @@ class CoverSet:
     def __len__(self) -> int:
         return len(self.masks)
 
-    def to_df(self, spark: SparkSession, labels: list[str]) -> DataFrame:
-        rows = [(i, sorted(labels[r] for r in range(m.bit_length()) if m >> r & 1), [(m >> 63 * w) & ((1 << 63) - 1) for w in range(-(-max(1, m.bit_length()) // 63))]) for i, m in enumerate(self.masks)]
-        return spark.createDataFrame([(i, s, w, len(s)) for i, s, w in rows], "mpfi_id int, itemset array<string>, words array<long>, size int")
 
+def _candidate_supersets(itemsets: DataFrame, column: str, *carry: str) -> DataFrame:
+    """(_id, _x, _y, and of both sides the columns ``carry``) of itemsets and larger ones that hold their rarest member.
 
-def maximal_only(itemsets: DataFrame, column: str = "itemset") -> DataFrame:
-    """Rows whose itemset (sorted array) has no proper superset among the others.
-
-    A containment join on one shared member: each itemset is looked up by its rarest member only, against supersets listed under
-    each of theirs.
+    Each itemset is looked up by its rarest member only, against supersets listed under each of theirs.
     """
-    rows = itemsets.withColumn("_id", F.xxhash64(column)).persist()  # read four times below
-    members = rows.select("_id", column, F.explode(column).alias("_m"))
+    rows = itemsets.select("_id", column, *carry)
+    members = rows.select("_id", column, *carry, F.explode(column).alias("_m"))
     frequency = members.groupBy("_m").count()
     rarest = members.join(frequency, "_m").groupBy("_id").agg(F.min_by("_m", F.struct("count", "_m")).alias("_m"))
-    asked = rows.select("_id", F.col(column).alias("_x")).join(rarest, "_id")
-    bigger = members.select("_m", F.col(column).alias("_y"))
-    covered = asked.join(bigger, "_m").where((F.size("_y") > F.size("_x")) & (F.size(F.array_except("_x", "_y")) == 0)).select("_id").distinct()
+    asked = rows.select("_id", F.col(column).alias("_x"), *[F.col(c).alias(f"_x_{c}") for c in carry]).join(rarest, "_id")
+    bigger = members.select("_m", F.col(column).alias("_y"), *[F.col(c).alias(f"_y_{c}") for c in carry])
+    return asked.join(bigger, "_m").where((F.size("_y") > F.size("_x")) & (F.size(F.array_except("_x", "_y")) == 0))
+
+
+def maximal_only(itemsets: DataFrame, column: str = "itemset") -> DataFrame:
+    """Rows whose itemset (sorted array) has no proper superset among the others: a containment join on the rarest member."""
+    rows = itemsets.withColumn("_id", F.xxhash64(column)).persist()  # read four times
+    covered = _candidate_supersets(rows, column).select("_id").distinct()
     return rows.join(covered, "_id", "left_anti").drop("_id")
 
 
+def closed_only(itemsets: DataFrame, column: str = "itemset", support: str = "sup") -> DataFrame:
+    """Itemsets without a proper superset of equal support (exact data), by the same join."""
+    rows = itemsets.withColumn("_id", F.xxhash64(column)).persist()
+    larger = _candidate_supersets(rows, column, support).where(F.col(f"_x_{support}") == F.col(f"_y_{support}")).select("_id").distinct()
+    return rows.join(larger, "_id", "left_anti").drop("_id")
+
+
 def covers(mpfi: DataFrame, queries: DataFrame, column: str = "itemset") -> DataFrame:
     """(itemset, frequent) of every query: frequent if and only if a maximal itemset holds it; the data are not read."""
     asked = queries.select(column).distinct()
     cover = mpfi.select(F.explode(column).alias("_m"), F.col(column).alias("_y"))
     hit = asked.withColumn("_m", F.element_at(column, 1)).join(cover, "_m").where(F.size(F.array_except(column, "_y")) == 0).select(column).distinct()
     return asked.join(hit.withColumn("frequent", F.lit(True)), column, "left").fillna(False, ["frequent"])
-
-
-def closed_only(itemsets: DataFrame, column: str = "itemset", support: str = "sup") -> DataFrame:
-    """Itemsets without a proper superset of equal support (exact data)."""
-    a, b = itemsets.select(F.col(column).alias("_x"), F.col(support).alias("_s")), itemsets.select(F.col(column).alias("_y"), F.col(support).alias("_s"))
-    bigger = a.join(b, "_s").where((F.size("_y") > F.size("_x")) & (F.size(F.array_except("_x", "_y")) == 0)).select(F.col("_x").alias(column)).distinct()
-    return itemsets.join(bigger, column, "left_anti")

@@ -2,26 +2,60 @@
 
 from __future__ import annotations
 
-import time
-from collections.abc import Callable
+from dataclasses import replace
 
-from pyspark.sql import DataFrame
+import numpy as np
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import bounds
 from ..model import UncertainDB
-
-
-def timed(run: Callable[[], DataFrame]) -> tuple[float, list]:
-    began = time.perf_counter()
-    rows = run().collect()
-    return time.perf_counter() - began, rows
+from ..params import MiningParams
+from . import miners
 
 
 def speedup(baseline_s: float, own_s: float) -> float:
     return baseline_s / max(own_s, 1e-9)
 
 
+#: The measured miners and their settings: the range-pruned one, and the two baselines with their one bound.
+ALGORITHMS = {"range_pruned": ("depth_first", {}), "levelwise": ("levelwise", {"bounds": "upper"}), "top_down": ("top_down", {"bounds": "upper"})}
+COUNTERS = ("nodes", "exact_calls", "model_bytes", "maximal")
+
+
+def run_costs(udb: UncertainDB, params: MiningParams, name: str, measure_memory: bool = False) -> dict[str, float] | None:
+    """Counters of one run of a measured miner; None where the top-down search meets more candidates than it may hold."""
+    algorithm, switches = ALGORITHMS[name]
+    try:
+        got = miners.mine(udb, replace(params, **switches), "local", algorithm, measure_memory=measure_memory).metrics.collect()
+    except Exception as e:
+        if "CandidateExplosion" not in f"{type(e).__name__} {e}":
+            raise
+        return None
+    return {r["counter"]: r["value"] for r in got}
+
+
+def cost_table(spark: SparkSession, udb: UncertainDB, settings: list[tuple[float, float, float]], base: MiningParams, names: tuple[str, ...] = tuple(ALGORITHMS)) -> DataFrame:
+    """A row for each setting (min_sup_rel, tau, share of the transactions) and miner: whether it finished, and counters that do not
+    depend on the machine: nodes, exact computations, peak bytes of the model, maximal itemsets."""
+    rows = []
+    for rel, tau, share in settings:
+        part = udb if share == 1 else udb.first(share)
+        for name in names:
+            got = run_costs(part, replace(base, min_sup=None, min_sup_rel=rel, tau=tau), name)
+            rows.append((rel, tau, share, name, got is not None, *(int(got[c]) if got else None for c in COUNTERS)))
+    return spark.createDataFrame(rows, "min_sup_rel double, tau double, share double, algorithm string, finished boolean, " + ", ".join(f"{c} long" for c in COUNTERS))
+
+
+def fitted_costs(samples: list[tuple[int, float]]) -> tuple[float, float]:
+    """(seconds a unit, R squared) of a least-squares fit of the seconds of exact computations to n log2(n)^2, from (n, seconds)."""
+    x = np.array([n * np.log2(max(2, n)) ** 2 for n, _ in samples])
+    y = np.array([s for _, s in samples])
+    slope = float(x @ y / (x @ x))
+    spread = float(((y - y.mean()) ** 2).sum())
+    return slope, 1 - float(((y - slope * x) ** 2).sum()) / spread if spread else 1.0
+
+
 def profile(udb: UncertainDB) -> DataFrame:
     """One row: transactions, rows, items, lengths, mean and variance of p, density ratio (items by mean length)."""
     lengths = udb.df.groupBy("tid").agg(F.count("*").alias("l")).agg(F.count("*").alias("n"), F.min("l").alias("min_len"), F.max("l").alias("max_len"), F.avg("l").alias("mean_len"))

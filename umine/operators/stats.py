@@ -10,8 +10,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions import pmf
+from ..functions import bounds, pmf
 from ..model import UncertainDB
+from ..params import MiningParams
 
 
 def item_stats(udb: UncertainDB) -> DataFrame:
@@ -46,49 +47,79 @@ def support(udb: UncertainDB, cands: DataFrame) -> DataFrame:
 
 
 def pair_stats(udb: UncertainDB) -> DataFrame:
-    """(a, b, sup, esup) of all pairs a < b that share a transaction: a self-join on tid."""
+    """(a, b, sup, esup, var) of all pairs a < b that share a transaction: a self-join on tid (quadratic in a transaction's length; the engine's
+    skew join splits a very long transaction)."""
     a, b = udb.df.select("tid", F.col("item").alias("a"), F.col("p").alias("pa")), udb.df.select("tid", F.col("item").alias("b"), F.col("p").alias("pb"))
-    return a.join(b, "tid").where("a < b").groupBy("a", "b").agg(F.count("*").alias("sup"), F.sum(F.col("pa") * F.col("pb")).alias("esup"))
+    return a.join(b, "tid").where("a < b").groupBy("a", "b").agg(F.count("*").alias("sup"), F.sum(F.col("pa") * F.col("pb")).alias("esup"), F.sum(F.col("pa") * F.col("pb") * (1 - F.col("pa") * F.col("pb"))).alias("var"))
+
+
+def triple_stats(udb: UncertainDB) -> DataFrame:
+    """(a, b, c, sup, esup) of all triples a < b < c that share a transaction: two self-joins on tid, of one partitioning."""
+    side = lambda x: udb.df.select("tid", F.col("item").alias(x), F.col("p").alias(f"p{x}"))
+    rows = side("a").join(side("b"), "tid").where("a < b").join(side("c"), "tid").where("b < c")
+    return rows.groupBy("a", "b", "c").agg(F.count("*").alias("sup"), F.sum(F.col("pa") * F.col("pb") * F.col("pc")).alias("esup"))
 
 
 # --- exact distributions ----------------------------------------------------------------------------------------------
 
+#: Mass that a windowed distribution may drop at each merge, and what rounding may add to a tail.
+EPS, ROUNDING = 1e-12, 1e-12
+
 
 def distributed_pmf(rows: DataFrame, key: str = "key", p: str = "p", eps: float = 0.0, salts: int = 16) -> DataFrame:
-    """(key, offset, pmf): windows of the distributions, by convolution of partial ones.
+    """(key, offset, pmf, lost): windows of the distributions, by convolution of partial ones, and the mass that was dropped in all.
 
     Each Arrow batch folds its rows into one partial distribution for each key; two rounds, salted then whole, merge them, so no
     task holds a key's rows. With ``eps`` ends of that mass are cut at each step (memory grows as the standard deviation).
     """
 
-    def windows(ps: np.ndarray) -> tuple[int, np.ndarray]:
-        return pmf.windowed(ps, eps)[:2] if eps else (0, pmf.tree(ps))
+    def windows(ps: np.ndarray) -> tuple[int, np.ndarray, float]:
+        return pmf.windowed(ps, eps) if eps else (0, pmf.tree(ps), 0.0)
 
     def partial(batches):
         for batch in batches:
             frame = batch.to_pandas()
             out = [(k, int(salt), *windows(g["p"].to_numpy())) for (k, salt), g in frame.groupby(["key", "salt"], sort=False)]
-            yield pa.RecordBatch.from_pandas(pd.DataFrame(out, columns=["key", "salt", "offset", "pmf"]), schema=pa.schema([("key", batch.schema.field(0).type), ("salt", pa.int32()), ("offset", pa.int64()), ("pmf", pa.list_(pa.float64()))]), preserve_index=False)
+            yield pa.RecordBatch.from_pandas(pd.DataFrame(out, columns=["key", "salt", "offset", "pmf", "lost"]), schema=pa.schema([("key", batch.schema.field(0).type), ("salt", pa.int32()), ("offset", pa.int64()), ("pmf", pa.list_(pa.float64())), ("lost", pa.float64())]), preserve_index=False)
 
     def merged(frame: pd.DataFrame) -> pd.DataFrame:
-        parts = [(int(o), np.asarray(x)) for o, x in zip(frame["offset"], frame["pmf"], strict=True)]
+        parts = [(int(o), np.asarray(x), float(d)) for o, x, d in zip(frame["offset"], frame["pmf"], frame["lost"], strict=True)]
         parts.sort(key=lambda x: (len(x[1]), x[0]))
         while len(parts) > 1:
-            parts = [(parts[i][0] + parts[i + 1][0], pmf.convolve(parts[i][1], parts[i + 1][1])) if i + 1 < len(parts) else parts[i] for i in range(0, len(parts), 2)]
-            if eps:
-                parts = [pmf.trim(o, x, eps)[:2] for o, x in parts]
-        return pd.DataFrame({"key": [frame["key"].iloc[0]], "salt": [0], "offset": [parts[0][0]], "pmf": [parts[0][1]]})
+            parts = [pmf.merge(parts[i], parts[i + 1], eps) if i + 1 < len(parts) else parts[i] for i in range(0, len(parts), 2)]
+        return pd.DataFrame({"key": [frame["key"].iloc[0]], "salt": [0], "offset": [parts[0][0]], "pmf": [parts[0][1]], "lost": [parts[0][2]]})
 
     kind = rows.schema[key].dataType.simpleString()
-    schema = f"key {kind}, salt int, offset long, pmf array<double>"
+    schema = f"key {kind}, salt int, offset long, pmf array<double>, lost double"
     rows = rows.select(F.col(key).alias("key"), F.spark_partition_id().alias("part"), F.col(p).alias("p")).select("key", F.pmod("part", F.lit(salts)).cast("int").alias("salt"), "p")
     first = rows.mapInArrow(partial, schema)
     salted = first.groupBy("key", "salt").applyInPandas(merged, schema)
-    return salted.groupBy("key").applyInPandas(merged, schema).select(F.col("key").alias(key), "offset", "pmf")
+    return salted.groupBy("key").applyInPandas(merged, schema).select(F.col("key").alias(key), "offset", "pmf", "lost")
+
 
+def certified_tails(rows: DataFrame, key: str, lam: int, tau: float, eps: float = EPS) -> DataFrame:
+    """(key, tail, psup, certain) of rows (key, p): from windows where what they dropped can change neither the decision at ``tau`` nor psup.
 
-def charfn_tail(histogram: DataFrame, lam: int, key: str = "key") -> DataFrame:
-    """(key, tail): P(support >= lam) from rows (key, p, c) in SQL functions only, by the characteristic function's inverse transform."""
+    The true tail lies between the window's and that plus the dropped mass. Keys whose decision or psup this leaves open are not ``certain``.
+    """
+
+    def ends(batches):
+        for batch in batches:
+            out = [pmf.ends(np.asarray(x), int(o), lam, tau, float(lost) + ROUNDING) for o, x, lost in zip(*(batch.column(i).to_pylist() for i in (1, 2, 3)), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x[0] for x in out], pa.float64()), pa.array([x[1] for x in out], pa.int64()), pa.array([x[2] for x in out], pa.bool_())], [key, "tail", "psup", "certain"])
+
+    kind = rows.schema[key].dataType.simpleString()
+    return distributed_pmf(rows, key, eps=eps).mapInArrow(ends, f"{key} {kind}, tail double, psup long, certain boolean")
+
+
+def charfn_tail(histogram: DataFrame, lam: int, key: str = "key", most: float = 2e9) -> DataFrame:
+    """(key, tail): P(support >= lam) from rows (key, p, c) in SQL functions only, by the characteristic function's inverse transform.
+
+    It makes a row for each frequency and distinct probability of a key; more than ``most`` in all raise, since ``distributed_pmf`` is then cheaper.
+    """
+    cost = histogram.groupBy(key).agg((F.sum("c").cast("double") * F.count("*")).alias("x")).agg(F.sum("x")).first()[0] or 0
+    if cost > most:
+        raise ValueError(f"{cost:.0f} rows: use distributed_pmf")
     sizes = histogram.groupBy(key).agg(F.sum("c").alias("n"))
     w = (F.lit(2 * np.pi) * F.col("j")) / (F.col("n") + 1)
     grid = sizes.select(key, "n", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n"))).alias("j")).withColumn("w", w)
@@ -103,50 +134,90 @@ def charfn_tail(histogram: DataFrame, lam: int, key: str = "key") -> DataFrame:
 
 
 def prob_support(udb: UncertainDB, cands: DataFrame, tau: float) -> DataFrame:
-    """(itemset, psup): exact, from distributed distributions; the reverse cumulative sum is a window over the states."""
-    dist = distributed_pmf(memberships(udb, cands), "cand_id")
-    states = dist.select("cand_id", "offset", F.posexplode("pmf").alias("k", "q"))
-    back = Window.partitionBy("cand_id").orderBy("k").rowsBetween(Window.currentRow, Window.unboundedFollowing)
-    got = states.withColumn("tail", F.sum("q").over(back)).where(F.col("tail") > tau).groupBy("cand_id").agg(F.max(F.col("k") + F.col("offset")).alias("psup"))
+    """(itemset, psup): exact. Windowed distributions settle nearly all; whole ones those whose window leaves psup open."""
+    rows = memberships(udb, cands)
+    first = certified_tails(rows, "cand_id", 1, tau).persist()
+    open_ids = first.where("not certain").select("cand_id")
+    got = first.where("certain").select("cand_id", "psup")
+    if open_ids.limit(1).count():
+        got = got.unionByName(certified_tails(rows.join(open_ids, "cand_id", "left_semi"), "cand_id", 1, tau, 0.0).select("cand_id", "psup"))
     return cands.join(got, "cand_id", "left").select("itemset", F.coalesce("psup", F.lit(0)).cast("long").alias("psup"))
 
 
+def is_frequent(udb: UncertainDB, itemset: Sequence[str], params: MiningParams) -> bool:
+    """Whether one itemset is frequent with a probability above tau: count, range, and only then its distribution."""
+    lam = params.resolve(udb.n).min_sup
+    rows = itemset_prob(udb, itemset).select(F.lit(0).alias("cand_id"), "p").persist()
+    try:
+        sup, esup = rows.agg(F.count("*"), F.coalesce(F.sum("p"), F.lit(0.0))).first()
+        decision = bounds.decide_value(sup, esup, lam, params.tau, params.bounds)
+        if decision != "UNDECIDED":
+            return decision == "FREQ_LB"
+        got = certified_tails(rows, "cand_id", lam, params.tau).first()
+        if not got.certain:
+            got = certified_tails(rows, "cand_id", lam, params.tau, 0.0).first()
+        return got.tail > params.tau
+    finally:
+        rows.unpersist()
+
+
 # --- evaluators: what a search asks of the data -----------------------------------------------------------------------
 
 
 class LocalEvaluator:
     """Items as sorted arrays of tids and probabilities, in one task. ``tuple_model``: an itemset's probability is its transaction's.
 
-    Distributions that a search retains are kept up to ``keep`` states in all; those beyond are recomputed, with equal results.
+    Entries of larger itemsets are kept up to ``keep_bytes``, distributions that a search retains up to ``keep`` states in all; those beyond
+    are recomputed, with equal results. ``peak`` is the most bytes that entries and distributions have held together.
     """
 
-    def __init__(self, vertical: dict[int, tuple[np.ndarray, np.ndarray]], tuple_model: bool = False, keep: int = 8_000_000) -> None:
-        self.store: dict[tuple[int, ...], tuple[np.ndarray, np.ndarray]] = {(k,): v for k, v in vertical.items()}
-        self.tuple_model, self.longest = tuple_model, 0
+    def __init__(self, vertical: dict[int, tuple[np.ndarray, np.ndarray]], tuple_model: bool = False, keep: int = 8_000_000, keep_bytes: int = 256 << 20, exact: str = "tree") -> None:
+        self.items = vertical
+        self.store: dict[tuple[int, ...], tuple[np.ndarray, np.ndarray]] = {}
+        self.tuple_model, self.longest, self.exact = tuple_model, 0, exact
         self.keep, self.held, self.kept = keep, 0, {}
+        self.keep_bytes, self.stored = keep_bytes, 0
+        self.fixed = self.peak = sum(t.nbytes + p.nbytes for t, p in vertical.values())
+
+    def _hold(self, states: int = 0) -> None:
+        self.peak = max(self.peak, self.fixed + self.stored + 8 * states)
 
     def entries(self, ranks: tuple[int, ...]) -> tuple[np.ndarray, np.ndarray]:
-        got = self.store.get(ranks)
-        if got is None:
-            t, p = self.entries(ranks[:-1])
-            u, q = self.store[(ranks[-1],)]
+        known = len(ranks)
+        while known > 1 and ranks[:known] not in self.store:
+            known -= 1
+        got = self.store[ranks[:known]] if known > 1 else self.items[ranks[0]]
+        for k in range(known, len(ranks)):
+            (t, p), (u, q) = got, self.items[ranks[k]]
             both, i, j = np.intersect1d(t, u, assume_unique=True, return_indices=True)
             got = both, p[i] if self.tuple_model else p[i] * q[j]
-            if len(self.store) > 4096:
-                self.store = {k: v for k, v in self.store.items() if len(k) == 1}
-            self.store[ranks] = got
+            size = got[0].nbytes + got[1].nbytes
+            if self.stored + size > self.keep_bytes:
+                self.store, self.stored = {}, 0
+            self.store[ranks[: k + 1]] = got
+            self.stored += size
+        self._hold()
         return got
 
     def stats(self, sets: list[tuple[int, ...]]) -> list[tuple[int, float]]:
         return [(len(p), float(p.sum())) for _, p in map(self.entries, sets)]
 
-    def tails(self, sets: list[tuple[int, ...]], lam: int, tau: float) -> list[tuple[float, int]]:
-        """(P(support >= lam), probabilistic support) of each."""
+    def tails(self, sets: list[tuple[int, ...]], lam: int, tau: float) -> list[tuple[float, int | None]]:
+        """(P(support >= lam), probabilistic support, which methods of the tail alone leave None) of each."""
         out = []
         for s in sets:
-            d = pmf.tree(self.entries(s)[1])
+            ps = self.entries(s)[1]
+            values, counts = np.unique(ps, return_counts=True)
+            how = choose_exact(len(ps), len(values), lam) if self.exact == "auto" else self.exact
+            if how == "tail_dp" or how == "charfn":
+                self.longest = max(self.longest, lam + 1 if how == "tail_dp" else len(ps) + 1)
+                out.append((pmf.tail_dp(ps, lam) if how == "tail_dp" else pmf.charfn_tail(values, counts, lam), None))
+                continue
+            d = pmf.dp(ps) if how == "dp" else pmf.tree(ps)
             self.longest = max(self.longest, len(d))
+            self._hold(2 * len(d))
             out.append((pmf.tail(d, lam), pmf.psup(d, tau)))
+        self._hold(self.longest)
         return out
 
     def derived_tails(self, sets: list[tuple[int, ...]], parents: list[tuple[int, ...]], lam: int, tau: float) -> list[tuple[float, int, bool]]:
@@ -170,7 +241,8 @@ class LocalEvaluator:
             if self.held + len(d) <= self.keep:
                 self.kept[s] = d
                 self.held += len(d)
-            self.longest = max(self.longest, total + self.held, len(d))
+            self.longest = max(self.longest, len(d))
+            self._hold(total + self.held + len(d))
             out.append((pmf.tail(d, lam), pmf.psup(d, tau), derived))
         return out
 
@@ -183,14 +255,28 @@ class LocalEvaluator:
         return p[new[at]], q[new]
 
 
+def choose_exact(n: int, distinct_p: int, lam: int) -> str:
+    """The exact method of least work for one itemset: characteristic function for few distinct values, truncated steps for extreme
+    thresholds, else divide and conquer."""
+    steps = n * max(1.0, n.bit_length()) ** 2
+    if lam <= 0 or lam > n or n * min(lam, n) <= steps and lam <= 64:
+        return "tail_dp"
+    return "charfn" if distinct_p * n < steps and distinct_p <= 16 else "tree"
+
+
 class ClusterEvaluator:
     """Batches of candidates counted by one distributed scan each.
 
     ``rows`` is the ranked long table, dealt by tid once for the whole search. A task builds the columns that the batch needs
-    for some transactions at a time and multiplies along shared prefixes; only partial sums leave it.
+    for some transactions at a time and multiplies along shared prefixes; only partial sums leave it. A scan takes at most ``most``
+    candidates, so what is broadcast stays bounded however large a level is.
     """
 
-    def __init__(self, ranked: DataFrame, partitions: int | None = None) -> None:
+    longest = 0
+    peak = 0
+
+    def __init__(self, ranked: DataFrame, partitions: int | None = None, most: int = 8_192) -> None:
+        self.most = most
         n = partitions or int(ranked.sparkSession.conf.get("spark.sql.shuffle.partitions"))
         self.rows = ranked.repartition(n, "tid").sortWithinPartitions("tid").persist()
         self.scans = 0
@@ -255,20 +341,21 @@ class ClusterEvaluator:
         return self.rows.select("tid", "rank", "p").mapInArrow(scan, schema)
 
     def stats(self, sets: list[tuple[int, ...]]) -> list[tuple[int, float]]:
-        if not sets:
-            return []
-        got = self._scan(sets, "sums", "cand_id int, sup long, esup double, sq double").groupBy("cand_id").agg(F.sum("sup").alias("sup"), F.sum("esup").alias("esup")).collect()
-        by = {r["cand_id"]: (r["sup"], r["esup"]) for r in got}
-        return [by.get(i, (0, 0.0)) for i in range(len(sets))]
+        out = []
+        for lo in range(0, len(sets), self.most):
+            some = sets[lo : lo + self.most]
+            got = self._scan(some, "sums", "cand_id int, sup long, esup double, sq double").groupBy("cand_id").agg(F.sum("sup").alias("sup"), F.sum("esup").alias("esup")).collect()
+            by = {r["cand_id"]: (r["sup"], r["esup"]) for r in got}
+            out += [by.get(i, (0, 0.0)) for i in range(len(some))]
+        return out
 
     def tails(self, sets: list[tuple[int, ...]], lam: int, tau: float) -> list[tuple[float, int]]:
-        if not sets:
-            return []
-        dist = distributed_pmf(self._scan(sets, "rows", "cand_id int, p double"), "cand_id", eps=1e-12)
-
-        def ends(frame: pd.DataFrame) -> pd.DataFrame:
-            d, o = np.asarray(frame["pmf"].iloc[0]), int(frame["offset"].iloc[0])
-            return pd.DataFrame({"cand_id": [frame["cand_id"].iloc[0]], "tail": [pmf.tail(d, lam, o)], "psup": [pmf.psup(d, tau, o)]})
-
-        by = {r["cand_id"]: (r["tail"], r["psup"]) for r in dist.groupBy("cand_id").applyInPandas(ends, "cand_id int, tail double, psup long").collect()}
+        """By windowed distributions; once more by whole ones for itemsets that their windows leave open."""
+        by: dict[int, tuple[float, int]] = {}
+        for lo in range(0, len(sets), self.most):
+            asked, eps = list(range(lo, min(lo + self.most, len(sets)))), EPS
+            while asked:
+                rows = certified_tails(self._scan([sets[i] for i in asked], "rows", "cand_id int, p double"), "cand_id", lam, tau, eps).collect()
+                by |= {asked[r["cand_id"]]: (r["tail"], r["psup"]) for r in rows}
+                asked, eps = ([asked[r["cand_id"]] for r in rows if not r["certain"]] if eps else []), 0.0
         return [by.get(i, (0.0, 0)) for i in range(len(sets))]

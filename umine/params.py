@@ -7,6 +7,8 @@ from dataclasses import dataclass, replace
 
 BOUNDS = ("both", "upper", "lower", "none")
 SUFFIX_RULES = ("exact_suffix", "head_tail", "off")
+EXACT = ("tree", "dp", "tail_dp", "charfn", "auto")
+KEEP = ("visited", "frequent", "none")
 ORDERS = ("esup", "sup", "psup", "esup_desc", "label")
 
 
@@ -14,7 +16,9 @@ ORDERS = ("esup", "sup", "psup", "esup_desc", "label")
 class MiningParams:
     """``min_sup`` (a count) or ``min_sup_rel`` (a share of all transactions); an itemset is frequent if P(support >= min_sup) > tau.
 
-    The other fields switch single prunings, for ablations; they change costs, never results.
+    ``keep_tree`` says which nodes a search records: all that it looked at, the frequent ones, or none, which bounds the memory of a long
+    search (the full lattice comes from ``brute_force`` or the level-wise miner). ``exact`` is the method for undecided itemsets. The
+    other fields switch single prunings, for ablations; they change costs, never results.
     """
 
     min_sup: int | None = None
@@ -27,6 +31,8 @@ class MiningParams:
     partners: str = "siblings"
     batch: int = 512
     max_candidates: int = 200_000
+    keep_tree: str = "visited"
+    exact: str = "tree"
 
     def __post_init__(self) -> None:
         if not 0 < self.tau < 1:
@@ -35,7 +41,7 @@ class MiningParams:
             raise ValueError("give either min_sup or min_sup_rel")
         if (self.min_sup is not None and self.min_sup < 1) or (self.min_sup_rel is not None and not 0 < self.min_sup_rel <= 1):
             raise ValueError("the minimum support must be positive, a relative one at most 1")
-        for value, allowed in ((self.bounds, BOUNDS), (self.suffix_rule, SUFFIX_RULES), (self.order_by, ORDERS), (self.partners, ("siblings", "all"))):
+        for value, allowed in ((self.bounds, BOUNDS), (self.suffix_rule, SUFFIX_RULES), (self.order_by, ORDERS), (self.partners, ("siblings", "all")), (self.keep_tree, KEEP), (self.exact, EXACT)):
             if value not in allowed:
                 raise ValueError(f"{value!r} is not one of {allowed}")
 

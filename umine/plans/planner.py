@@ -7,8 +7,9 @@ from pyspark.sql import functions as F
 
 from ..functions import bounds
 from ..model import UncertainDB
-from ..operators import stats
+from ..operators import miners, stats
 from ..params import MiningParams
+from ..store import cut
 
 
 def staged_frequent(udb: UncertainDB, cands: DataFrame, params: MiningParams) -> DataFrame:
@@ -17,24 +18,13 @@ def staged_frequent(udb: UncertainDB, cands: DataFrame, params: MiningParams) ->
     got = stats.expected_support(udb, cands).withColumn("decision", bounds.decide("sup", "esup", lam, params.tau, params.bounds)).persist()
     settled = got.where("decision <> 'UNDECIDED'").withColumn("psup", F.lit(None).cast("long"))
     left = got.where("decision = 'UNDECIDED'")
-    numbered = left.select(F.monotonically_increasing_id().alias("cand_id"), "itemset", "sup", "esup").persist()
+    numbered = cut(left.select(F.monotonically_increasing_id().alias("cand_id"), "itemset", "sup", "esup"))  # numbers that a lost executor cannot change
     exact = stats.prob_support(udb, numbered.select("cand_id", "itemset"), params.tau)
     done = numbered.join(exact, "itemset").select("itemset", "sup", "esup", F.when(F.col("psup") >= lam, "FREQ_EXACT").otherwise("INFREQ_EXACT").alias("decision"), "psup")
     return settled.unionByName(done)
 
 
-def choose_engine(udb: UncertainDB, local_bytes: int = 256 << 20, task_bytes: int = 1 << 30) -> str:
-    """``local`` for small tables, ``prefix`` if the largest projection fits in a task, else ``frontier``."""
-    rows, sup = stats.item_stats(udb).agg(F.sum("sup"), F.max("sup")).first()
-    if not rows or rows * 24 < local_bytes:
-        return "local"
-    return "prefix" if sup * (rows / max(1, udb.n)) * 16 < task_bytes / 4 else "frontier"
-
-
-def choose_exact(n: int, distinct_p: int, lam: int) -> str:
-    """Which exact method suits a key: characteristic function for few distinct values, truncated steps for extreme thresholds, one group, or distributed windows."""
-    if distinct_p * n < n * max(1.0, n.bit_length()) ** 2 and distinct_p <= 64:
-        return "charfn"
-    if min(lam, n - lam) <= 64:
-        return "tail_dp"
-    return "tree" if n <= 50_000 else "distributed"
+def choose_engine(udb: UncertainDB, params: MiningParams, local_bytes: int = miners.LOCAL_BYTES, task_bytes: int = miners.TASK_BYTES) -> str:
+    """The engine that ``mine(..., "auto")`` takes: by the counted size of what is left after the first pruning."""
+    rows, most = miners.rank_items(udb, params, params.resolve(udb.n).min_sup).agg(F.coalesce(F.sum("sup"), F.lit(0)), F.coalesce(F.max("sup"), F.lit(0))).first()
+    return miners.choose_engine(rows, most, udb.n, local_bytes, task_bytes)

@@ -32,7 +32,8 @@ UT = {
     "u4": "SELECT l_suppkey AS tid, p_type AS item, 1 - 5 * avg(l_discount) AS p FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY ALL",
     "u5": "SELECT user_id AS tid, event_type AS item, avg(value) / (avg(value) + 20) AS p FROM events GROUP BY ALL",
     "u6": "SELECT user_id * 100000 + date_diff('day', DATE '1970-01-01', CAST(ts AS DATE)) AS tid, event_type AS item, max(value) / (max(value) + 50) AS p FROM events GROUP BY ALL",
-    "u7": "SELECT vec_id AS tid, 'd' || lpad(CAST(d AS VARCHAR), 2, '0') AS item, 1 / (1 + exp(-8 * CAST(embedding[d] AS DOUBLE))) AS p FROM embeddings, range(1, 9) AS r(d)",
+    "u7": "SELECT vec_id AS tid, 'd' || lpad(CAST(d AS VARCHAR), 2, '0') AS item, 1 / (1 + exp(-8 * CAST(embedding[d] AS DOUBLE))) AS p FROM embeddings, range(1, 65) AS r(d) WHERE d <= len(embedding)",
+    "u7k8": "SELECT vec_id AS tid, 'd' || lpad(CAST(d AS VARCHAR), 2, '0') AS item, 1 / (1 + exp(-8 * CAST(embedding[d] AS DOUBLE))) AS p FROM embeddings, range(1, 9) AS r(d)",
     "u8": _TERMS.format(id="doc_id", src="documents"),
     "u9": _TERMS.format(id="conv_id", src="conversations"),
     "u10": "SELECT l_orderkey AS tid, CAST(l_partkey AS VARCHAR) AS item, 1 - product(1 - (0.98 - 4 * l_discount)) AS p FROM lineitem GROUP BY ALL",
@@ -79,6 +80,24 @@ def _charfn_sets(ut: str, lam: str) -> str:
       dist AS (SELECT s, CAST(sup AS BIGINT) AS sup, esup, coalesce(tail, 0) AS tail FROM size LEFT JOIN tails USING (s))"""
 
 
+def _level_sets(ut: str, least: str, depth: int) -> str:
+    """CTE up to ``sets`` (s, tid, p) of all itemsets whose expected support exceeds ``least`` (an expression over n), size by size, which is enough
+    since it never grows with the itemset; ``deep`` has a row if ``depth`` sizes were not enough."""
+    parts = [f"WITH ut AS ({ut}), total AS (SELECT count(DISTINCT tid) AS n FROM ut), s1 AS (SELECT [item] AS s, tid, p FROM ut)"]
+    for k in range(1, depth + 1):
+        parts.append(f"a{k} AS MATERIALIZED (SELECT s{k}.* FROM s{k} SEMI JOIN (SELECT s FROM s{k}, total GROUP BY s, n HAVING sum(p) >= {least}) USING (s))")
+        parts.append(f"s{k + 1} AS (SELECT list_append(x.s, u.item) AS s, x.tid, x.p * u.p AS p FROM a{k} x JOIN (SELECT ut.* FROM ut JOIN (SELECT DISTINCT s[1] AS item FROM a1) USING (item)) u ON x.tid = u.tid AND u.item > x.s[-1])")
+    parts.append("sets AS (" + " UNION ALL ".join(f"SELECT * FROM a{k}" for k in range(1, depth + 1)) + ")")
+    parts.append(f"deep AS (SELECT s FROM s{depth + 1}, total GROUP BY s, n HAVING sum(p) >= {least})")
+    return ", ".join(parts)
+
+
+def _level_mpfi(u: str, rel: float, tau: float, depth: int) -> str:
+    """Maximal itemsets among those that Markov's inequality leaves (a frequent one has an expected support of over tau times the minimum)."""
+    cte = _charfn_sets(UT[u], _lam(rel)).replace(f"WITH RECURSIVE ut AS ({UT[u]}), total AS (SELECT count(DISTINCT tid) AS n FROM ut)", _level_sets(UT[u], f"{tau!r} * {_lam(rel)}", depth)).replace(f", {_SETS.format(combined='x.p * u.p')}", "")
+    return f"{_maximal(cte, f'tail > {tau!r}')} UNION ALL SELECT 'too deep', 0 FROM deep"
+
+
 def _lam(rel: float) -> str:
     return f"CAST(greatest(1, ceil({rel!r} * n - 1e-9)) AS BIGINT)"
 
@@ -121,7 +140,7 @@ def _load(u: str) -> Callable[[SparkSession, str], UncertainDB]:
     return workloads.WORKLOADS[u]
 
 
-def _mpfi(u: str, rel: float, tau: float, engine: str = "local", algorithm: str = "depth_first", **switches) -> Query:
+def _mpfi(u: str, rel: float, tau: float, engine: str = "auto", algorithm: str = "depth_first", **switches) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         return flat(miners.mine(_load(u)(spark, sf_dir), MiningParams(min_sup_rel=rel, tau=tau, **switches), engine, algorithm).mpfi)
 
@@ -173,7 +192,8 @@ _add("u5_item_order_psup", lambda s, d: miners.rank_items(_load("u5")(s, d), Min
 _add("u2_item_prune", lambda s, d: flat(miners.rank_items(u := _load("u2")(s, d), MiningParams(min_sup_rel=0.06), _lam_of(u, 0.06)).select("item", "sup", "esup")), f"WITH ut AS ({UT['u2']}), total AS (SELECT count(DISTINCT tid) AS n FROM ut) SELECT item, sup, round(esup, 6) AS esup FROM ({_ITEM_STATS}), total WHERE {_decision(_lam(0.06), 0.1, 'upper')} = 'UNDECIDED'")
 _PAIRS = "SELECT a.item AS a, b.item AS b, count(*) AS sup, sum(a.p * b.p) AS esup FROM ut a JOIN ut b ON a.tid = b.tid AND a.item < b.item GROUP BY ALL"
 for _u in ("u1", "u3"):
-    _add(f"{_u}_pair_esup", lambda s, d, u=_u: flat(stats.pair_stats(_load(u)(s, d))), f"WITH ut AS ({UT[_u]}) SELECT a, b, sup, round(esup, 6) AS esup FROM ({_PAIRS})")
+    _add(f"{_u}_pair_esup", lambda s, d, u=_u: flat(stats.pair_stats(_load(u)(s, d)).drop("var")), f"WITH ut AS ({UT[_u]}) SELECT a, b, sup, round(esup, 6) AS esup FROM ({_PAIRS})")
+_add("u1_triple_esup", lambda s, d: flat(stats.triple_stats(_load("u1")(s, d))), f"WITH ut AS ({UT['u1']}) SELECT a.item AS a, b.item AS b, c.item AS c, count(*) AS sup, round(sum(a.p * b.p * c.p), 6) AS esup FROM ut a JOIN ut b ON a.tid = b.tid AND a.item < b.item JOIN ut c ON a.tid = c.tid AND b.item < c.item GROUP BY ALL")
 _add("u4_itemset_esup", lambda s, d: flat(stats.expected_support(u := _load("u4")(s, d), _all_sets(u, s))), f"WITH RECURSIVE ut AS ({UT['u4']}), {_SETS.format(combined='x.p * u.p')} SELECT array_to_string(s, '|') AS itemset, count(*) AS sup, round(sum(p), 6) AS esup FROM sets GROUP BY s")
 
 
@@ -185,8 +205,10 @@ def _first_pair_prob(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _add("u5_itemset_prob", _first_pair_prob, f"WITH ut AS ({UT['u5']}), few AS (SELECT DISTINCT item FROM ut ORDER BY item LIMIT 2) SELECT tid, round(product(p), 6) AS p FROM ut SEMI JOIN few USING (item) GROUP BY tid HAVING count(*) = 2")
 
-for _u, _rel in (("u4", 0.3), ("u1", 0.05), ("u9", 0.7)):
-    _add(f"{_u}_expected_frequent", lambda s, d, u=_u, r=_rel: flat(miners.expected_frequent(x := _load(u)(s, d), r * x.n)), f"WITH RECURSIVE ut0 AS ({UT[_u]}), total AS (SELECT count(DISTINCT tid) AS n FROM ut0), ut AS (SELECT * FROM ut0 SEMI JOIN (SELECT item FROM ut0, total GROUP BY item, n HAVING sum(p) >= {_rel!r} * n) USING (item)), {_SETS.format(combined='x.p * u.p')} SELECT array_to_string(s, '|') AS itemset, count(*) AS sup, round(sum(p), 6) AS esup FROM sets, total GROUP BY s, n HAVING sum(p) >= {_rel!r} * n" if _u != "u9" else None)
+for _u, _rel in (("u4", 0.3), ("u1", 0.05)):
+    _add(f"{_u}_expected_frequent", lambda s, d, u=_u, r=_rel: flat(miners.expected_frequent(x := _load(u)(s, d), r * x.n)), f"WITH RECURSIVE ut0 AS ({UT[_u]}), total AS (SELECT count(DISTINCT tid) AS n FROM ut0), ut AS (SELECT * FROM ut0 SEMI JOIN (SELECT item FROM ut0, total GROUP BY item, n HAVING sum(p) >= {_rel!r} * n) USING (item)), {_SETS.format(combined='x.p * u.p')} SELECT array_to_string(s, '|') AS itemset, count(*) AS sup, round(sum(p), 6) AS esup FROM sets, total GROUP BY s, n HAVING sum(p) >= {_rel!r} * n")
+for _u, _rel, _depth in (("u9", 0.7, 8), ("u8", 0.3, 8)):
+    _add(f"{_u}_expected_frequent", lambda s, d, u=_u, r=_rel: flat(miners.expected_frequent(x := _load(u)(s, d), r * x.n)), f"{_level_sets(UT[_u], f'{_rel!r} * n', _depth)} SELECT array_to_string(s, '|') AS itemset, count(*) AS sup, round(sum(p), 6) AS esup FROM sets GROUP BY s UNION ALL SELECT 'too deep', 0, 0 FROM deep")
 _add("u4_maximal_expected", lambda s, d: flat(miners.maximal_expected(x := _load("u4")(s, d), 0.3 * x.n)), f"WITH RECURSIVE ut AS ({UT['u4']}), total AS (SELECT count(DISTINCT tid) AS n FROM ut), {_SETS.format(combined='x.p * u.p')}, f AS (SELECT s, count(*) AS sup, sum(p) AS esup FROM sets, total GROUP BY s, n HAVING sum(p) >= 0.3 * n) SELECT array_to_string(s, '|') AS itemset, sup, round(esup, 6) AS esup FROM f a WHERE NOT EXISTS (SELECT 1 FROM f b WHERE len(b.s) > len(a.s) AND list_has_all(b.s, a.s))")
 
 
@@ -234,10 +256,54 @@ def _tails(u: str, rel: float, how: str) -> Query:
     return query
 
 
+def _few_sets(udb: UncertainDB) -> list[str]:
+    """All pairs over the items of a table of few items."""
+    names = sorted(r["item"] for r in udb.df.select("item").distinct().collect())
+    return [f"{a}|{b}" for i, a in enumerate(names) for b in names[i + 1 :]]
+
+
+def _reverse_cum(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rest = Window.partitionBy("item").orderBy(F.desc("p"), "tid").rowsBetween(Window.currentRow, Window.unboundedFollowing)
+    return _load("u2")(spark, sf_dir).df.withColumn("p", F.round("p", 6)).select("item", "p", F.sum("p").over(rest).alias("rest"), "tid")
+
+
+def _certified(u: str, rel: float, tau: float) -> Query:
+    """Items' decisions from windowed distributions, whole ones where a window leaves them open."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        udb = _load(u)(spark, sf_dir)
+        lam = _lam_of(udb, rel)
+        got = stats.certified_tails(udb.df, "item", lam, tau).persist()
+        again = stats.certified_tails(udb.df.join(got.where("not certain"), "item", "left_semi"), "item", lam, tau, 0.0)
+        return got.where("certain").unionByName(again).select("item", (F.col("tail") > tau).alias("frequent"), "psup")
+
+    return query
+
+
+def _tail_dp(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The truncated recurrence for every item, by a grouped map."""
+    udb = _load("u5")(spark, sf_dir)
+    lam = _lam_of(udb, 0.6)
+    return flat(udb.df.groupBy("item").applyInPandas(sql_functions.tail_dp_of(lam), "item string, tail double"))
+
+
+def _pmf_variants(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Divide and conquer by leaf size and by the length from which on the FFT is taken: the greatest difference from direct steps is 0."""
+    rows = _load("u5")(spark, sf_dir).df.groupBy("item").applyInPandas(sql_functions.pmf_variants, "item string, leaf int, fft_min int, n_states long, difference double")
+    return rows.select("item", "leaf", "fft_min", "n_states", F.round("difference", 9).alias("difference"))
+
+
 _ITEM_TAIL = f"{_charfn_sets(UT['u1'], _lam(0.25)).replace(_SETS.format(combined='x.p * u.p'), 'sets AS (SELECT [item] AS s, tid, p FROM ut)')} SELECT s[1] AS item, round(least(1, greatest(0, tail)), 6) AS tail FROM dist"
 _add("u1_tail_charfn", _tails("u1", 0.25, "charfn"), _ITEM_TAIL)
 _add("u1_tail_windowed", _tails("u1", 0.25, "windowed"), _ITEM_TAIL)
 _add("u5_tail_udf", _tails("u5", 0.6, "udf"), f"{_pmf_sets(UT['u5'])} SELECT s[1] AS item, round({_tail(_lam(0.6))}, 6) AS tail FROM dist, total WHERE len(s) = 1")
+_add("u5_tail_dp", _tail_dp, f"{_pmf_sets(UT['u5'])} SELECT s[1] AS item, round({_tail(_lam(0.6))}, 6) AS tail FROM dist, total WHERE len(s) = 1")
+_add("u5_pmf_variants", _pmf_variants, f"WITH ut AS ({UT['u5']}) SELECT item, leaf::INT AS leaf, fft_min::INT AS fft_min, count(*) + 1 AS n_states, 0.0::DOUBLE AS difference FROM ut, (VALUES (1, 8), (16, 64), (64, 512), (256, 32)) v(leaf, fft_min) GROUP BY ALL")
+_ITEM_PSUP = f"{_pmf_sets(UT['u5'])} SELECT s[1] AS item, {_tail(_lam(0.6))} > {{tau}} AS frequent, {_PSUP} AS psup FROM dist, total WHERE len(s) = 1"
+for _t in (1e-5, 0.1, 0.9):
+    _add(f"u5_tail_certified_{_t:g}".replace(".", "").replace("-", ""), _certified("u5", 0.6, _t), _ITEM_PSUP.format(tau=repr(_t)))
+_add("u2_reverse_cum", lambda s, d: flat(_reverse_cum(s, d)), f"WITH ut AS ({UT['u2']}) SELECT item, p, round(sum(p) OVER (PARTITION BY item ORDER BY p DESC, tid ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING), 6) AS rest, tid FROM (SELECT tid, item, round(p, 6) AS p FROM ut)")
+_add("u5_is_frequent", lambda s, d: s.createDataFrame([(x, stats.is_frequent(u, x.split("|"), MiningParams(min_sup_rel=0.3))) for u in [_load("u5")(s, d)] for x in _few_sets(u)], "itemset string, frequent boolean"), f"{_pmf_sets(UT['u5'])} SELECT array_to_string(s, '|') AS itemset, {_tail(_lam(0.3))} > 0.1 AS frequent FROM dist, total WHERE len(s) = 2")
 for _u in ("u4", "u5"):
     _add(f"{_u}_psup_all", lambda s, d, u=_u: flat(stats.prob_support(x := _load(u)(s, d), _all_sets(x, s), 0.1)), f"{_pmf_sets(UT[_u])} SELECT array_to_string(s, '|') AS itemset, {_PSUP.format(tau=0.1)} AS psup FROM dist")
 _add("u5_psup_agg", lambda s, d: _load("u5")(s, d).df.groupBy("item").agg(sql_functions.psup_agg("p", F.lit(0.1)).alias("psup")), f"{_pmf_sets(UT['u5'])} SELECT s[1] AS item, {_PSUP.format(tau=0.1)} AS psup FROM dist WHERE len(s) = 1")
@@ -250,6 +316,10 @@ for _kind in ("both", "upper", "lower", "none"):
 _add("u3_decide_pairs_markov", lambda s, d: stats.pair_stats(u := _load("u3")(s, d)).select("a", "b", bounds.decide("sup", "esup", _lam_of(u, 0.25), 0.9, "none", "markov").alias("decision")), f"WITH ut AS ({UT['u3']}), total AS (SELECT count(DISTINCT tid) AS n FROM ut) SELECT a, b, CASE WHEN sup < {_lam(0.25)} THEN 'INFREQ_COUNT' WHEN esup <= {_lam(0.25)} * 0.9 THEN 'INFREQ_MARKOV' ELSE 'UNDECIDED' END AS decision FROM ({_PAIRS}), total")
 
 
+_BERN = "({side} {sign} (-ln({level!r}) / 3 + sqrt(ln({level!r}) * ln({level!r}) / 9 - 2 * var * ln({level!r}))))"
+_add("u3_decide_pairs_bernstein", lambda s, d: stats.pair_stats(u := _load("u3")(s, d)).select("a", "b", bounds.decide("sup", "esup", _lam_of(u, 0.25), 0.9, "none", "bernstein", "var").alias("decision")), f"WITH ut AS ({UT['u3']}), total AS (SELECT count(DISTINCT tid) AS n FROM ut), x AS (SELECT a.item AS a, b.item AS b, count(*) AS sup, sum(a.p * b.p) AS esup, sum(a.p * b.p * (1 - a.p * b.p)) AS var FROM ut a JOIN ut b ON a.tid = b.tid AND a.item < b.item GROUP BY ALL) SELECT a, b, CASE WHEN sup < {_lam(0.25)} THEN 'INFREQ_COUNT' WHEN {_BERN.format(side='esup', sign='+', level=0.9)} <= {_lam(0.25)} THEN 'INFREQ_BERNSTEIN' WHEN {_BERN.format(side='esup', sign='-', level=1 - 0.9)} >= {_lam(0.25)} THEN 'FREQ_BERNSTEIN' ELSE 'UNDECIDED' END AS decision FROM x, total")
+
+
 def _threshold_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = [(lam, tau, *bounds.thresholds(lam, tau)) for lam in (1, 10, 100, 1000, 100_000) for tau in (1e-5, 1e-3, 0.1, 0.5, 0.9)]
     return flat(spark.createDataFrame(rows, "lam long, tau double, lo double, hi double"))
@@ -269,26 +339,25 @@ _add("u5_bound_quality", _quality, f"{_pmf_sets(UT['u5'])}, x AS (SELECT s, esup
 _add("u4_staged_plan", lambda s, d: planner.staged_frequent(u := _load("u4")(s, d), _all_sets(u, s), MiningParams(min_sup_rel=0.3)).select(F.array_join("itemset", "|").alias("itemset"), F.col("decision").isin("FREQ_LB", "FREQ_EXACT").alias("frequent")), f"{_pmf_sets(UT['u4'])} SELECT array_to_string(s, '|') AS itemset, {_tail(_lam(0.3))} > 0.1 AS frequent FROM dist, total")
 
 # Frequent itemsets.
-for _u, _rel, _tau in (("u4", 0.3, 0.1), ("u5", 0.3, 0.1), ("u7", 0.13, 0.1)):
+for _u, _rel, _tau in (("u4", 0.3, 0.1), ("u5", 0.3, 0.1), ("u7k8", 0.13, 0.1)):
     _add(f"{_u}_pfi", lambda s, d, u=_u, r=_rel, t=_tau: flat(miners.frequent(_load(u)(s, d), MiningParams(min_sup_rel=r, tau=t)).select("itemset", "sup", "esup", "lb", "ub")), f"{_pmf_sets(UT[_u])} SELECT array_to_string(s, '|') AS itemset, sup, round(esup, 6) AS esup, round({_lb(_tau)}, 6) AS lb, round({_ub(_tau)}, 6) AS ub FROM dist, total WHERE {_tail(_lam(_rel))} > {_tau!r}")
 _add("u1_pfi", lambda s, d: flat(miners.frequent(_load("u1")(s, d), MiningParams(min_sup_rel=0.08), "frontier").select("itemset", "sup", "esup")), f"{_charfn_sets(UT['u1'], _lam(0.08))} SELECT array_to_string(s, '|') AS itemset, sup, round(esup, 6) AS esup FROM dist WHERE tail > 0.1")
 
 # Maximal ones: engines, switches, baselines.
 for _name, _args, _kw in (
-    ("u5_mpfi_local", ("u5", 0.35, 0.1), {}), ("u6_mpfi_local", ("u6", 0.03, 0.1), {}), ("u4_mpfi_local", ("u4", 0.3, 0.1), {}), ("u7_mpfi_local", ("u7", 0.13, 0.9), {}),
-    ("u4_mpfi_prefix", ("u4", 0.3, 0.1), {"engine": "prefix"}), ("u5_mpfi_prefix", ("u5", 0.3, 0.9), {"engine": "prefix"}), ("u7_mpfi_prefix", ("u7", 0.13, 0.1), {"engine": "prefix"}),
-    ("u1_mpfi_frontier", ("u1", 0.08, 0.1), {"engine": "frontier"}), ("u7_mpfi_frontier", ("u7", 0.13, 0.1), {"engine": "frontier"}), ("u5_mpfi_frontier_single", ("u5", 0.3, 0.1), {"engine": "frontier", "batch": 1}),
+    ("u5_mpfi_local", ("u5", 0.35, 0.1), {"engine": "local"}), ("u6_mpfi_local", ("u6", 0.03, 0.1), {"engine": "local"}), ("u4_mpfi_local", ("u4", 0.3, 0.1), {"engine": "local"}), ("u7k8_mpfi_local", ("u7k8", 0.13, 0.9), {"engine": "local"}),
+    ("u4_mpfi_prefix", ("u4", 0.3, 0.1), {"engine": "prefix"}), ("u5_mpfi_prefix", ("u5", 0.3, 0.9), {"engine": "prefix"}), ("u7k8_mpfi_prefix", ("u7k8", 0.13, 0.1), {"engine": "prefix"}),
+    ("u1_mpfi_frontier", ("u1", 0.08, 0.1), {"engine": "frontier"}), ("u7k8_mpfi_frontier", ("u7k8", 0.13, 0.1), {"engine": "frontier"}), ("u5_mpfi_frontier_single", ("u5", 0.3, 0.1), {"engine": "frontier", "batch": 1}),
     ("u5_mpfi_no_cover", ("u5", 0.3, 0.1), {"use_cover": False}), ("u5_mpfi_no_bounds", ("u5", 0.3, 0.1), {"bounds": "none"}), ("u5_mpfi_upper_only", ("u5", 0.3, 0.1), {"bounds": "upper"}), ("u5_mpfi_lower_only", ("u5", 0.3, 0.1), {"bounds": "lower"}),
     ("u5_mpfi_suffix_off", ("u5", 0.3, 0.1), {"suffix_rule": "off"}), ("u5_mpfi_head_tail", ("u5", 0.3, 0.1), {"suffix_rule": "head_tail"}), ("u5_mpfi_all_partners", ("u5", 0.3, 0.1), {"partners": "all"}),
     ("u5_mpfi_order_sup", ("u5", 0.3, 0.1), {"order_by": "sup"}), ("u5_mpfi_order_psup", ("u5", 0.3, 0.1), {"order_by": "psup"}), ("u5_mpfi_order_desc", ("u5", 0.3, 0.1), {"order_by": "esup_desc"}),
     ("u5_mpfi_levelwise", ("u5", 0.3, 0.1), {"algorithm": "levelwise", "bounds": "upper"}), ("u1_mpfi_levelwise", ("u1", 0.08, 0.1), {"algorithm": "levelwise", "bounds": "upper", "engine": "frontier"}), ("u5_mpfi_intuitive", ("u5", 0.3, 0.1), {"algorithm": "levelwise", "bounds": "none"}),
-    ("u5_mpfi_topdown", ("u5", 0.3, 0.1), {"algorithm": "top_down", "bounds": "upper"}), ("u4_mpfi_topdown", ("u4", 0.3, 0.1), {"algorithm": "top_down", "bounds": "upper"}), ("u7_mpfi_topdown", ("u7", 0.13, 0.1), {"algorithm": "top_down", "bounds": "upper"}),
+    ("u5_mpfi_topdown", ("u5", 0.3, 0.1), {"algorithm": "top_down", "bounds": "upper"}), ("u4_mpfi_topdown", ("u4", 0.3, 0.1), {"algorithm": "top_down", "bounds": "upper"}), ("u7k8_mpfi_topdown", ("u7k8", 0.13, 0.1), {"algorithm": "top_down", "bounds": "upper"}),
     ("u5_mpfi_bruteforce", ("u5", 0.3, 0.1), {"algorithm": "brute_force"}),
 ):
     _add(_name, _mpfi(*_args, **_kw), mpfi_sql(*_args))
-_add("u3_mpfi_local", _mpfi("u3", 0.3, 0.9))
-_add("u8_top_mpfi", lambda s, d: flat(miners.mine(_load("u8")(s, d), MiningParams(min_sup_rel=0.3, tau=0.9)).mpfi))
-_add("u10_mpfi_local", _mpfi("u10", 0.002, 0.1))
+for _name, _args, _depth, _engine in (("u3_mpfi_local", ("u3", 0.3, 0.9), 3, "local"), ("u8_mpfi", ("u8", 0.3, 0.9), 8, "auto"), ("u9_mpfi", ("u9", 0.7, 0.9), 8, "auto"), ("u10_mpfi", ("u10", 0.002, 0.1), 2, "auto"), ("u7_mpfi", ("u7", 0.27, 0.9), 3, "auto"), ("u7_mpfi_frontier", ("u7", 0.3, 0.9), 3, "frontier")):
+    _add(_name, _mpfi(*_args, _engine), _level_mpfi(*_args, _depth))
 _add("u5_mpfi_tuple_model", lambda s, d: flat(miners.mine(tuple_events(s, d), MiningParams(min_sup_rel=0.2, tau=0.1), "local", "top_down", True).mpfi), mpfi_sql("u5", 0.2, 0.1, "tuple"))
 _EXACT = f"WITH RECURSIVE ut AS (SELECT tid, item, 1.0 AS p FROM ({UT['u1']})), total AS (SELECT count(DISTINCT tid) AS n FROM ut), {_SETS.format(combined='1.0')}, dist AS (SELECT s, count(*) AS sup FROM sets GROUP BY s)"
 _exact = lambda s, d: UncertainDB(_load("u1")(s, d).df.withColumn("p", F.lit(1.0)))
@@ -302,7 +371,9 @@ def _answers(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _add("u5_subset_answer", _answers, f"{_pmf_sets(UT['u5'])} SELECT array_to_string(s, '|') AS itemset, {_tail(_lam(0.3))} > 0.1 AS frequent FROM dist, total")
-_add("u5_tree", lambda s, d: flat(miners.mine(_load("u5")(s, d), MiningParams(min_sup_rel=0.3), "local", "brute_force").tree.select("itemset", F.col("depth").cast("long").alias("depth"), "sup", "esup", "tail")), f"{_pmf_sets(UT['u5'])} SELECT array_to_string(s, '|') AS itemset, len(s) AS depth, sup, round(esup, 6) AS esup, round({_tail(_lam(0.3))}, 6) AS tail FROM dist, total")
+_add("u5_tree", lambda s, d: flat(miners.mine(_load("u5")(s, d), MiningParams(min_sup_rel=0.3), "local", "brute_force").tree.select("itemset", F.col("depth").cast("long").alias("depth"), "sup", "esup", "lb", "ub", "tail")), f"{_pmf_sets(UT['u5'])} SELECT array_to_string(s, '|') AS itemset, len(s) AS depth, sup, round(esup, 6) AS esup, round({_lb(0.1)}, 6) AS lb, round({_ub(0.1)}, 6) AS ub, round({_tail(_lam(0.3))}, 6) AS tail FROM dist, total")
+_RANKS = "ranks AS (SELECT s[1] AS item, row_number() OVER (ORDER BY round(esup, 9), s[1]) AS r FROM dist WHERE len(s) = 1)"
+_add("u5_tree_frequent", lambda s, d: flat(miners.mine(_load("u5")(s, d), MiningParams(min_sup_rel=0.3, keep_tree="frequent"), algorithm="levelwise").tree.select("itemset", F.col("depth").cast("long").alias("depth"), "parent", "last_item", "sup", "esup", "lb", "ub")), f"{_pmf_sets(UT['u5'])}, {_RANKS}, x AS (SELECT s, sup, esup, (SELECT max_by(item, r) FROM ranks WHERE list_contains(s, item)) AS last_item FROM dist, total WHERE {_tail(_lam(0.3))} > 0.1) SELECT array_to_string(s, '|') AS itemset, len(s) AS depth, array_to_string(list_filter(s, lambda i: i <> last_item), '|') AS parent, last_item, sup, round(esup, 6) AS esup, round({_lb(0.1)}, 6) AS lb, round({_ub(0.1)}, 6) AS ub FROM x")
 _add("u5_tree_visited", lambda s, d: flat(miners.mine(_load("u5")(s, d), MiningParams(min_sup_rel=0.3)).tree.select("itemset", "depth", "parent", "last_item", "decision")))
 
 
@@ -355,16 +426,80 @@ for _name, _u, _settings in (
     _add(_name, _sweep(_u, _settings), _sweep_sql(_u, _settings))
 
 
+def _cost_sweep(u: str, settings: list[tuple[float, float, float]], names: tuple[str, ...] = tuple(metrics.ALGORITHMS)) -> Query:
+    return lambda spark, sf_dir: metrics.cost_table(spark, _load(u)(spark, sf_dir), settings, MiningParams(min_sup=1, max_candidates=20_000), names)
+
+
+for _name, _u, _settings in (
+    ("u5_minsup_costs", "u5", [(r, 0.9, 1.0) for r in (0.6, 0.5, 0.35, 0.3)]),
+    ("u5_tau_costs", "u5", [(0.3, t, 1.0) for t in (1e-5, 1e-3, 1e-1, 0.9)]),
+    ("u6_size_costs", "u6", [(0.1, 0.9, s) for s in (0.0625, 0.25, 1.0)]),
+    ("u7k8_minsup_costs", "u7k8", [(r, 0.9, 1.0) for r in (0.4, 0.26, 0.13, 0.07)]),
+):
+    _add(_name, _cost_sweep(_u, _settings))
+
+
+def _levelwise_costs_sql(u: str, settings: list[tuple[float, float, float]]) -> str:
+    """Candidates of the level-wise baseline are single items and itemsets all of whose subsets of one item less are frequent; it computes the
+    distribution of those that pass the count and the upper end of the range."""
+    parts = []
+    for rel, tau, share in settings:
+        lam = _lam(rel)
+        parts.append(f"""SELECT {rel!r}::DOUBLE AS min_sup_rel, {tau!r}::DOUBLE AS tau, {share!r}::DOUBLE AS share, 'levelwise' AS algorithm, true AS finished, * FROM ({_pmf_sets(UT[u])},
+          f AS (SELECT s FROM dist, total WHERE {_tail(lam)} > {tau!r}),
+          c AS (SELECT s, sup, esup FROM dist a WHERE len(s) = 1 OR (SELECT count(*) FROM f b WHERE len(b.s) = len(a.s) - 1 AND list_has_all(a.s, b.s)) = len(a.s))
+          SELECT count(*) AS nodes, count(*) FILTER ({_decision(lam, tau, 'upper')} = 'UNDECIDED') AS exact_calls, (SELECT count(*) FROM f a WHERE NOT EXISTS (SELECT 1 FROM f b WHERE len(b.s) > len(a.s) AND list_has_all(b.s, a.s))) AS maximal FROM c, total)""")
+    return " UNION ALL ".join(parts)
+
+
+_SOME = [(r, 0.9, 1.0) for r in (0.6, 0.35, 0.3)]
+_add("u5_levelwise_costs", lambda s, d: _cost_sweep("u5", _SOME, ("levelwise",))(s, d).drop("model_bytes"), _levelwise_costs_sql("u5", _SOME))
+
+
+def _order_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nodes and exact computations of the depth-first miner by item order."""
+    out = []
+    for u, rel in (("u5", 0.3), ("u4", 0.3), ("u8", 0.3)):
+        udb = _load(u)(spark, sf_dir)
+        for by in ("esup", "sup", "psup", "esup_desc", "label"):
+            got = metrics.run_costs(udb, MiningParams(min_sup_rel=rel, tau=0.1, order_by=by), "range_pruned")
+            out.append((u, by, *(int(got[c]) for c in metrics.COUNTERS)))
+    return spark.createDataFrame(out, "workload string, order_by string, " + ", ".join(f"{c} long" for c in metrics.COUNTERS))
+
+
+_add("order_costs", _order_costs)
+
+
 def _costs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Counters of the miner and the baselines on one setting."""
-    udb, out = _load("u7")(spark, sf_dir), None
+    udb, out = _load("u7k8")(spark, sf_dir), None
     for name, algorithm, kw in (("range_pruned", "depth_first", {}), ("one_bound_levelwise", "levelwise", {"bounds": "upper"}), ("intuitive", "levelwise", {"bounds": "none"}), ("top_down", "top_down", {"bounds": "upper"})):
-        m = miners.mine(udb, MiningParams(min_sup_rel=0.13, tau=0.1, **kw), "local", algorithm).metrics.where("counter not in ('wall_s', 'peak_rss_mb')").withColumn("algorithm", F.lit(name))
+        m = miners.mine(udb, MiningParams(min_sup_rel=0.13, tau=0.1, **kw), "local", algorithm).metrics.where("counter <> 'wall_s'").withColumn("algorithm", F.lit(name))
         out = m if out is None else out.unionByName(m)
     return out.groupBy("counter").pivot("algorithm", ["range_pruned", "one_bound_levelwise", "intuitive", "top_down"]).agg(F.first("value"))
 
 
-_add("u7_costs", _costs)
+_add("u7k8_costs", _costs)
+
+# The monitoring example: two transactions, three items.
+MONITOR = [(1, "P", 0.6), (1, "T", 0.4), (1, "Y", 1.0), (2, "P", 0.5), (2, "T", 0.8)]
+_MONITOR_UT = "SELECT * FROM (VALUES " + ", ".join(f"({t}::BIGINT, '{i}', {p}::DOUBLE)" for t, i, p in MONITOR) + ") v(tid, item, p)"
+
+
+def _monitor(spark: SparkSession) -> UncertainDB:
+    return UncertainDB(spark.createDataFrame(MONITOR, "tid long, item string, p double"))
+
+
+def _f1_pmf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    udb = _monitor(spark)
+    sets = _all_sets(udb, spark)
+    dist = stats.distributed_pmf(stats.memberships(udb, sets), "cand_id").join(sets, "cand_id")
+    return flat(dist.select("itemset", F.posexplode("pmf").alias("k", "q")).select("itemset", F.col("k").cast("long").alias("k"), "q"))
+
+
+_add("f1_pmf", _f1_pmf, f"{_pmf_sets(_MONITOR_UT)} SELECT array_to_string(s, '|') AS itemset, i AS k, round(pmf[i + 1], 6) AS q FROM dist, LATERAL (SELECT unnest(range(0, len(pmf))) AS i)")
+for _l, _t in ((1, 0.1), (1, 0.5), (2, 0.1)):
+    _add(f"f1_mpfi_{_l}_{_t:g}".replace(".", ""), lambda s, d, l=_l, t=_t: flat(miners.mine(_monitor(s), MiningParams(min_sup=l, tau=t)).mpfi), _maximal(_pmf_sets(_MONITOR_UT), f"{_tail(str(_l))} > {_t!r}"))
 
 # The worked example.
 EXAMPLE = [(1, "A", 0.5), (1, "D", 1.0), (2, "B", 0.1), (2, "D", 0.2), (3, "C", 0.9), (3, "D", 0.8), (3, "E", 0.6), (4, "A", 0.8), (4, "B", 0.8), (4, "C", 0.7), (4, "D", 0.8), (4, "E", 1.0), (5, "A", 0.6), (5, "B", 0.7), (5, "C", 0.8), (5, "D", 0.6), (5, "E", 1.0), (6, "B", 1.0), (6, "C", 0.4), (6, "E", 0.8)]
@@ -395,6 +530,10 @@ _add("u6_sliding_esup", lambda s, d: _shown(windows.window_esup(_events(s, d), "
 _add("u6_session_esup", lambda s, d: _shown(windows.window_esup(_events(s, d), session="6 hours")), _window_sql("start", "(SELECT event_type, value, min(ts) OVER (PARTITION BY event_type, g) AS start FROM (SELECT *, sum(new) OVER (PARTITION BY event_type ORDER BY ts, event_id) AS g FROM (SELECT *, CASE WHEN ts >= lag(ts) OVER (PARTITION BY event_type ORDER BY ts, event_id) + INTERVAL 6 HOUR THEN 1 ELSE 0 END AS new FROM events)))"))
 
 
+_add("u6_closed_windows", lambda s, d: _shown(windows.closed_windows(_events(s, d), "1 day")), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, user_id AS tid, event_type AS item, round(max(value) / (max(value) + 50), 6) AS p FROM events GROUP BY date_trunc('day', ts), user_id, event_type HAVING max(value) > 0")
+_add("u6_joined_items", lambda s, d: flat(windows.with_items(_events(s, d), s.createDataFrame([("click", 0.5), ("view", 0.25), ("purchase", 1.0)], "event_type string, weight double")).groupBy("event_type").agg(F.count("*").alias("n"), F.sum("weight").alias("weight"))), "SELECT event_type, count(*) AS n, round(sum(weight), 6) AS weight FROM events JOIN (VALUES ('click', 0.5::DOUBLE), ('view', 0.25), ('purchase', 1.0)) v(event_type, weight) USING (event_type) GROUP BY event_type")
+
+
 def _by_region(spark: SparkSession, sf_dir: str) -> DataFrame:
     t = lambda n: workloads.table(spark, sf_dir, n)
     place = t("customer").join(t("nation"), F.col("c_nationkey") == F.col("n_nationkey")).join(t("region"), F.col("n_regionkey") == F.col("r_regionkey")).select(F.col("c_custkey").alias("tid"), "r_name", "c_mktsegment")
@@ -413,7 +552,7 @@ def _grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _add("u3_grouping_sets", _grouping_sets, f"SELECT r_name, item, count(*) AS sup, round(sum(p), 6) AS esup FROM {_REGION} GROUP BY GROUPING SETS ((r_name), (item))")
-_add("u3_topk_pairs", lambda s, d: flat(stats.pair_stats(_load("u3")(s, d))).orderBy(F.desc("esup"), "a", "b").limit(20), f"WITH ut AS ({UT['u3']}) SELECT a, b, sup, round(esup, 6) AS esup FROM ({_PAIRS}) ORDER BY round(esup, 6) DESC, a, b LIMIT 20")
+_add("u3_topk_pairs", lambda s, d: flat(stats.pair_stats(_load("u3")(s, d)).drop("var")).orderBy(F.desc("esup"), "a", "b").limit(20), f"WITH ut AS ({UT['u3']}) SELECT a, b, sup, round(esup, 6) AS esup FROM ({_PAIRS}) ORDER BY round(esup, 6) DESC, a, b LIMIT 20")
 _by_a = lambda: Window.partitionBy("a").orderBy(F.desc("esup"), "b")
 _add("u3_rank_pairs", lambda s, d: flat(stats.pair_stats(_load("u3")(s, d))).select("a", "b", "esup", F.row_number().over(_by_a()).alias("rn"), F.round(F.col("esup") - F.lag("esup").over(_by_a()), 6).alias("step"), F.ntile(4).over(_by_a()).alias("quarter")), f"WITH ut AS ({UT['u3']}), x AS (SELECT a, b, round(esup, 6) AS esup FROM ({_PAIRS})) SELECT a, b, esup, row_number() OVER w AS rn, round(esup - lag(esup) OVER w, 6) AS step, ntile(4) OVER w AS quarter FROM x WINDOW w AS (PARTITION BY a ORDER BY esup DESC, b)")
 _add("u13_anti", lambda s, d: workloads.table(s, d, "documents").join(workloads.table(s, d, "labels"), "doc_id", "left_anti").groupBy("lang").count().withColumnRenamed("count", "n"), "SELECT lang, count(*) AS n FROM documents ANTI JOIN labels USING (doc_id) GROUP BY lang")
@@ -437,14 +576,23 @@ def _sql_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _add("u1_bounds_sql", _sql_bounds, ORACLES["u1_bounds_items"])
-_TABLE2 = (("t25i15", 3200, 994, 26, 0.87, 0.27), ("t40i10", 1000, 1000, 39, 0.79, 0.61), ("kosarak", 9900, 41_270, 8, 0.5, 0.28), ("accidents", 3400, 468, 33, 0.5, 0.58), ("connect4", 675, 129, 43, 0.78, 0.65))
+#: Fixed values of the published table of data sets: name, transactions, items, least, mean and greatest length, mean and variance of the probabilities.
+_TABLE2 = (("t25i15", 320_002, 994, 1, 26, 67, 0.87, 0.27), ("t40i10", 100_000, 1_000, 4, 39, 77, 0.79, 0.61), ("kosarak", 990_002, 41_270, 1, 8, 2_498, 0.5, 0.28), ("accidents", 340_183, 468, 18, 33, 51, 0.5, 0.58), ("connect4", 67_557, 129, 43, 43, 43, 0.78, 0.65))
+
+
+def synthetic(spark: SparkSession, sf_dir: str, name: str, force: str = "clip") -> UncertainDB:
+    """A stand-in of a published data set at the scale of the given tables (orders hold 1.5 million rows at scale 1), with as many transactions at
+    least as let nearly every item occur."""
+    scale = min(1.0, workloads.table(spark, sf_dir, "orders").count() / 1_500_000)
+    _, n, items, low, length, high, mean, var = next(t for t in _TABLE2 if t[0] == name)
+    return io.synth(spark, min(n, max(int(n * scale), 5 * items // length)), items, length, mean, var, force=force, min_len=low, max_len=high)
 
 
 def _synth(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
-    for name, n, items, length, mean, var in _TABLE2:
+    for name, *_ in _TABLE2:
         for force in ("clip", "redraw"):
-            row = metrics.profile(io.synth(spark, n, items, length, mean, var, force=force)).select(F.lit(name).alias("dataset"), F.lit(force).alias("force"), "*")
+            row = metrics.profile(synthetic(spark, sf_dir, name, force)).select(F.lit(name).alias("dataset"), F.lit(force).alias("force"), "*")
             out = row if out is None else out.unionByName(row)
     return flat(out)
 

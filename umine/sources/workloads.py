@@ -49,9 +49,10 @@ def userday_event(spark: SparkSession, sf_dir: str) -> UncertainDB:
     return UncertainDB(table(spark, sf_dir, "events").groupBy((F.col("user_id") * 100_000 + day).alias("tid"), F.col("event_type").alias("item")).agg((F.max("value") / (F.max("value") + 50)).alias("p")))
 
 
-def embed_dims(spark: SparkSession, sf_dir: str, k: int = 8) -> UncertainDB:
-    """u7: vectors by dimension."""
-    rows = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("tid"), F.posexplode(F.slice("embedding", 1, k)).alias("d", "x"))
+def embed_dims(spark: SparkSession, sf_dir: str, k: int | None = None) -> UncertainDB:
+    """u7: vectors by dimension; with ``k`` an ablation on the first k dimensions (u7k8: eight)."""
+    vector = F.col("embedding") if k is None else F.slice("embedding", 1, k)
+    rows = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("tid"), F.posexplode(vector).alias("d", "x"))
     return UncertainDB(rows.select("tid", F.concat(F.lit("d"), F.lpad((F.col("d") + 1).cast("string"), 2, "0")).alias("item"), (1 / (1 + F.exp(-8 * F.col("x").cast("double")))).alias("p")))
 
 
@@ -88,10 +89,9 @@ def clean_terms(spark: SparkSession, sf_dir: str) -> UncertainDB:
     return _terms(table(spark, sf_dir, "documents").join(good, "doc_id", "left_semi").select(F.col("doc_id").alias("tid"), "text"))
 
 
-def top_items(udb: UncertainDB, k: int) -> UncertainDB:
-    """With the k items of highest expected support (ties by label)."""
-    items = udb.df.groupBy("item").agg(F.round(F.sum("p"), 6).alias("e")).orderBy(F.desc("e"), "item").limit(k)
-    return udb.only(items)
+def eight_dims(spark: SparkSession, sf_dir: str) -> UncertainDB:
+    """u7k8: the first eight dimensions, for ablations against exhaustive SQL."""
+    return embed_dims(spark, sf_dir, 8)
 
 
-WORKLOADS = {"u1": basket_type, "u2": basket_brand, "u3": cust_brand, "u4": supp_type, "u5": user_event, "u6": userday_event, "u7": embed_dims, "u8": doc_terms, "u9": conv_terms, "u10": basket_part, "u12": page_tags, "u13": clean_terms}
+WORKLOADS = {"u1": basket_type, "u2": basket_brand, "u3": cust_brand, "u4": supp_type, "u5": user_event, "u6": userday_event, "u7": embed_dims, "u7k8": eight_dims, "u8": doc_terms, "u9": conv_terms, "u10": basket_part, "u12": page_tags, "u13": clean_terms}

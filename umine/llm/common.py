@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -10,19 +9,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..store import cut, shared_folder  # noqa: F401  also for the operators
+
 U = np.uint64
 MISSING_ID = np.iinfo(np.int64).min  # a null id sorts before every other one
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Materialise ``df`` in the shared checkpoint folder; own folder only where the session names none."""
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None:
-        shared = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(shared or tempfile.mkdtemp(prefix="umine-checkpoint-"))
-    return df.checkpoint()
-
-
 def only_in(df: DataFrame, ids: DataFrame, key: str, limit: int = 1_000_000) -> DataFrame:
     """Rows of ``df`` whose ``key`` occurs in ``ids``: broadcast if the counted ids are at most ``limit``, else a shuffled semi-join."""
     small = ids.limit(limit + 1).count() <= limit

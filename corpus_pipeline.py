@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from umine.llm import decontaminate, near_dup, secrets, tokens, toxicity
-from umine.llm.common import cut, small_batches
+from umine.llm.common import cut, shared_folder, small_batches
 
 #: The learnt and thresholded stages have no SQL form; tests hold the stages against brute force.
 ORACLE_SQL = None
@@ -75,7 +75,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _stored(spark: SparkSession, df: DataFrame) -> DataFrame:
-    cut(spark.range(0))  # sets a checkpoint folder where the session names none
-    path = f"{spark.sparkContext.getCheckpointDir()}/stage-{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark)}/stage-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.parquet(path)

@@ -1,8 +1,10 @@
+import collections
 import hashlib
 import random
 import re
 
 import numpy as np
+from pyspark.sql import functions as F
 from umine.llm import bwt, repeats
 
 WORD = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -32,10 +34,11 @@ def brute_bytes(rows, least):
     return out
 
 
-def brute_words(rows, window):
-    rows = sorted(enumerate(rows), key=lambda x: (_low(x[1][0]), x[0]))
+def brute_words(rows, window, text_hash):
+    """Rows of one id follow each other by the hash of their texts; equal rows are one."""
+    counts = collections.Counter(rows)
     seen, out = set(), []
-    for _, (i, t) in rows:
+    for i, t in sorted(counts, key=lambda x: (_low(x[0]), text_hash[x[1]])):
         w = WORD.findall((t or "").encode())
         gone = [False] * len(w)
         for k in range(len(w) - window + 1):
@@ -44,7 +47,7 @@ def brute_words(rows, window):
                 gone[k : k + window] = [True] * window
             seen.add(key)
         kept = b" ".join(x for x, g in zip(w, gone) if not g)
-        out.append((i, len(w), sum(gone), hashlib.sha256(kept).hexdigest()))
+        out += [(i, len(w), sum(gone), hashlib.sha256(kept).hexdigest())] * counts[i, t]
     return out
 
 
@@ -95,4 +98,27 @@ def test_words_against_brute_force(spark, edge_docs, data):
     for rows in ([(r.doc_id, r.text) for r in edge_docs.collect()], _variants(spark), given, []):
         df = spark.createDataFrame([(i, t, 1) for i, t in rows], "doc_id long, text string, bucket int")
         got = [(r.doc_id, r.n_units, r.n_removed, r.kept_sha256) for r in repeats.remove_repeated_words(df).collect()]
-        assert sorted(got, key=key) == sorted(brute_words(rows, 20), key=key)
+        text_hash = {r.text: r.h for r in df.select("text", F.xxhash64("text").alias("h")).collect()}
+        assert sorted(got, key=key) == sorted(brute_words(rows, 20, text_hash), key=key)
+
+
+def test_bytes_around_an_anchor_with_many_neighbourhoods(spark):
+    """One line in every document: its strings are dealt to blocks, and windows are settled across them."""
+    rng = random.Random(4)
+    rows = []
+    for i in range(300):
+        left, right = ("".join(rng.choice("abcdefgh") for _ in range(rng.randint(0, 40))) for _ in range(2))
+        if i % 7 == 0 and rows:
+            left = rows[rng.randrange(len(rows))][1][:30]
+        rows.append((rng.randrange(10**6), f"{left}The same line stands in each of these documents{right}"))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    want = sorted(brute_bytes(rows, 50), key=key)
+    for n in (1_024, 16, 2):
+        assert sorted(map(tuple, repeats.remove_repeated_bytes(df, block_strings=n).collect()), key=key) == want
+
+
+def test_two_hashes_tell_equal_first_hashes_apart():
+    first, second = np.array([5, 7, 5, 5, 7], np.uint64), np.array([2, 1, 1, 2, 1], np.uint64)
+    order = repeats._order(first, second)
+    assert order.tolist() == [2, 0, 3, 1, 4] and repeats._heads(first[order], second[order]).tolist() == [0, 1, 3]
+    assert repeats._among_pairs(first, second, np.array([5], np.uint64), np.array([2], np.uint64)).tolist() == [True, False, False, True, False]

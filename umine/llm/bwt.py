@@ -3,7 +3,8 @@
 Intervals of suffixes that share a prefix are expanded breadth first by one character to the left, so prefixes are met by
 increasing length, and the boundary where an interval first ends gets its common-prefix value at that length. The search
 stops at the minimum length: boundaries without a value by then separate suffixes that agree on at least that many bytes.
-All intervals of one length are expanded at once with array operations.
+All intervals of one length are expanded at once with array operations. The transform is bounded in depth: suffixes are sorted by
+their first bytes only, at least as many as the minimum length, since no longer prefix is ever looked at.
 """
 
 from __future__ import annotations
@@ -11,8 +12,8 @@ from __future__ import annotations
 import numpy as np
 
 
-def suffix_array(data: np.ndarray) -> np.ndarray:
-    """Order of all suffixes: prefix doubling from keys of seven bytes."""
+def suffix_array(data: np.ndarray, depth: int | None = None) -> np.ndarray:
+    """Order of all suffixes by their first ``depth`` bytes or more (by default whole): prefix doubling from keys of seven bytes."""
     n = len(data)
     padded = np.zeros(n + 7, np.uint64)
     padded[:n] = data.astype(np.uint64) + np.uint64(1)
@@ -20,12 +21,12 @@ def suffix_array(data: np.ndarray) -> np.ndarray:
     for i in range(7):
         key = key << np.uint64(9) | padded[i : i + n]
     span = 7
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)
     while True:
         sorted_key = key[order]
         rank_sorted = np.zeros(n, np.int64)
         np.cumsum(sorted_key[1:] != sorted_key[:-1], out=rank_sorted[1:])
-        if n == 0 or rank_sorted[-1] == n - 1:
+        if n == 0 or rank_sorted[-1] == n - 1 or depth is not None and span >= depth:
             return order
         rank = np.empty(n, np.int64)
         rank[order] = rank_sorted
@@ -52,7 +53,7 @@ def classes(data: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
     n = len(data)
     if n == 0:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    order = np.concatenate(([n], suffix_array(data)))
+    order = np.concatenate(([n], suffix_array(data, least)))
     n += 1
     symbols = np.concatenate((data.astype(np.int64) + 1, [0]))
     bwt = symbols[order - 1]

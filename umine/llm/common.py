@@ -66,35 +66,38 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
+#: Two independent hash families, each with a value for every byte and an odd base, which has an inverse modulo 2**64.
 BYTE_VALUES = mix(np.arange(1, 257, dtype=U) * U(0x9E3779B97F4A7C15))
-BASE = 0x5851F42D4C957F2D  # odd, so that it has an inverse modulo 2**64
+MORE_VALUES = mix(np.arange(1, 257, dtype=U) * U(0xD1342543DE82EF95))
+BASES = (0x5851F42D4C957F2D, 0xAF251AF3B0F025B5)
 
 
 class _Powers:
-    """Powers of BASE and of its inverse, extended as longer texts come."""
+    """Powers of a base and of its inverse, extended as longer texts come."""
 
-    def __init__(self) -> None:
+    def __init__(self, base: int) -> None:
+        self.base = base
         self.up = self.down = np.ones(1, U)
 
     def get(self, n: int) -> tuple[np.ndarray, np.ndarray]:
         if len(self.up) <= n:
             size = 1 << max(12, int(n).bit_length())
-            for name, base in (("up", BASE), ("down", pow(BASE, -1, 1 << 64))):
+            for name, base in (("up", self.base), ("down", pow(self.base, -1, 1 << 64))):
                 a = np.full(size, U(base), U)
                 a[0] = U(1)
                 setattr(self, name, np.multiply.accumulate(a))
         return self.up, self.down
 
 
-POWERS = _Powers()
+POWERS = tuple(map(_Powers, BASES))
 
 
 class Sequences:
-    """Units (bytes or words) of several texts in a row, with hashes of any range in constant time."""
+    """Units (bytes or words) of several texts in a row, with hashes of any range in constant time; ``family`` 0 or 1."""
 
-    def __init__(self, values: np.ndarray, offsets: np.ndarray) -> None:
+    def __init__(self, values: np.ndarray, offsets: np.ndarray, family: int = 0) -> None:
         self.values, self.offsets, self.n = values, offsets, len(values)
-        up, self.down = POWERS.get(self.n + 1)
+        up, self.down = POWERS[family].get(self.n + 1)
         self.sums = np.zeros(self.n + 1, U)
         np.cumsum(values * up[: self.n], out=self.sums[1:])
         self.doc = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
@@ -153,12 +156,12 @@ def word_spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
     return starts, ends, np.searchsorted(starts, offsets)
 
 
-def word_values(data: np.ndarray, starts: np.ndarray) -> np.ndarray:
-    """A 64-bit value for each word."""
+def word_values(data: np.ndarray, starts: np.ndarray, family: int = 0) -> np.ndarray:
+    """A 64-bit value for each word, of one of two independent families."""
     if not len(starts):
         return np.zeros(0, U)
-    up, down = POWERS.get(len(data))
-    v = BYTE_VALUES[data]
+    up, down = POWERS[family].get(len(data))
+    v = (MORE_VALUES if family else BYTE_VALUES)[data]
     v *= up[: len(data)]
     v[~IS_WORD[data]] = U(0)
     return mix(np.add.reduceat(v, starts) * down[starts])

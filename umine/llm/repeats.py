@@ -3,12 +3,15 @@
 Both follow one plan. Documents are dealt by a hash of their id into chunks of bounded size; each chunk sends compact
 fingerprints of its anchors, reduced within the chunk, to buckets by their hash; buckets answer which anchors occur
 elsewhere; only around these are longer strings compared. A string that every document holds is one entry for each chunk,
-so it is no hot key, and texts are shuffled once. Strings stand for themselves by 96 bits or more of hashes (bucket, key,
-string).
+so it is no hot key, and texts are shuffled once.
+
+Anchors are candidates only. Word windows are equal if two independent 64-bit hashes are, made from two independent 64-bit values of
+each word. Byte strings are compared by their bytes, within one anchor; copies of a whole string (the windows around one place of an anchor) are
+told by 64 bits of hash besides the anchor's own, and windows of anchors with very many strings, across their blocks, by 128 bits.
 
 Edge cases: null and empty texts have no units and lose nothing; texts shorter than the least length lose nothing; a null id
-sorts before all others; rows with equal ids are rows of one document for "smaller doc_id" (and in row order for words);
-an empty table gives no rows; extra columns are ignored, whatever their names.
+sorts before all others; rows with equal ids are rows of one document for "smaller doc_id" (for words, one after the other by the
+xxhash64 of their texts); equal rows have equal results; an empty table gives no rows; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -22,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bwt
-from .common import U, BYTE_VALUES, IS_WORD, Sequences, arrow_of, blocks, ids_of, partitions, utf8, word_spans, word_values
+from .common import U, BYTE_VALUES, IS_WORD, MORE_VALUES, Sequences, arrow_of, blocks, ids_of, partitions, utf8, word_spans, word_values
 
 LOW = U(0xFFFFFFFF)
 PART = "chunk long, bucket int, payload binary"
@@ -70,18 +73,26 @@ def _heads(*keys: np.ndarray) -> np.ndarray:
     return np.flatnonzero(new)
 
 
+def _after(heads: np.ndarray, *place: np.ndarray) -> np.ndarray:
+    """Which rows, of runs in the order of their places, are at a later place than the first of their run."""
+    out = np.zeros(len(place[0]), bool)
+    for x in place:
+        out |= x != _spread(heads, x[heads], len(x))
+    return out
+
+
 def _spread(heads: np.ndarray, values: np.ndarray, n: int) -> np.ndarray:
     return np.repeat(values, np.diff(np.append(heads, n)))
 
 
 class _Chunk:
-    """The documents of one chunk, sorted by id."""
+    """The documents of one chunk, sorted by id, then by the hash of their text (``th``)."""
 
     def __init__(self, table: pa.Table) -> None:
         self.chunk = int(arrow_of(table, "chunk")[0].as_py())
-        ids = ids_of(arrow_of(table, "doc_id"))
-        order = np.argsort(ids, kind="stable")
-        self.ids, self.id_column = ids[order], arrow_of(table, "doc_id").take(pa.array(order))
+        ids, th = ids_of(arrow_of(table, "doc_id")), ids_of(arrow_of(table, "th"))
+        order = np.lexsort((th, ids))
+        self.ids, self.th, self.id_column = ids[order], th[order], arrow_of(table, "doc_id").take(pa.array(order))
         self.data, self.offsets = utf8(arrow_of(table, "text").take(pa.array(order)))
 
 
@@ -138,18 +149,18 @@ class Words:
     def __init__(self, window: int, k: int = 0) -> None:
         self.window, self.k = window, k or window // 2
 
-    def units(self, c: _Chunk) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Starts, ends, values of the words and the rows' word offsets."""
+    def units(self, c: _Chunk, families: int = 2) -> tuple[np.ndarray, np.ndarray, list[np.ndarray], np.ndarray]:
+        """Starts, ends, values of the words (by family) and the rows' word offsets."""
         parts, at = [], [np.zeros(1, np.int64)]
         for lo, hi in blocks(c.offsets, 1 << 20):
             base = int(c.offsets[lo])
             offs = c.offsets[lo : hi + 1] - base
             data = c.data[base : base + int(offs[-1])]
             starts, ends, rows = word_spans(data, offs)
-            parts.append((starts + base, ends + base, word_values(data, starts)))
+            parts.append((starts + base, ends + base, *(word_values(data, starts, f) for f in range(families))))
             at.append(rows[1:] + at[-1][-1])
-        starts, ends, values = (np.concatenate([p[i] for p in parts]) if parts else np.zeros(0, (np.int64, np.int64, U)[i]) for i in range(3))
-        return starts, ends, values, np.concatenate(at)
+        columns = [np.concatenate([p[i] for p in parts]) if parts else np.zeros(0, np.int64 if i < 2 else U) for i in range(2 + families)]
+        return columns[0], columns[1], columns[2:], np.concatenate(at)
 
     def probes(self, seq: Sequences) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Positions and keys of all rolling blocks, and whether each is an indexed one."""
@@ -168,43 +179,52 @@ def _bucket(key: np.ndarray, buckets: int) -> np.ndarray:
     return ((key >> U(32)) % U(buckets)).astype(np.int64)
 
 
-def _announce(chunk: int, key: np.ndarray, flags: np.ndarray, buckets: int) -> pa.Table:
-    """Distinct keys of a chunk with their flags (or-ed), by bucket."""
+def _announce(chunk: int, key: np.ndarray, flags: np.ndarray, strings: np.ndarray, buckets: int) -> pa.Table:
+    """Distinct keys of a chunk with their flags (or-ed) and numbers of strings (summed, up to 65535), by bucket."""
     b = _bucket(key, buckets)
     packed = b.astype(U) << U(32) | key & LOW
     order = np.argsort(packed, kind="stable")
     packed = packed[order]
     heads = _heads(packed)
-    flags = np.bitwise_or.reduceat(flags[order], heads) if len(heads) else flags[:0]
+    if len(heads):
+        flags, strings = np.bitwise_or.reduceat(flags[order], heads), np.add.reduceat(strings[order], heads)
     packed = packed[heads]
-    return _parts(chunk, (packed >> U(32)).astype(np.int64), (packed & LOW).astype(np.uint32), flags.astype(np.uint8))
+    return _parts(chunk, (packed >> U(32)).astype(np.int64), (packed & LOW).astype(np.uint32), flags[: len(heads)].astype(np.uint8), np.minimum(strings[: len(heads)], 65_535).astype(np.uint16))
 
 
 #: Flags of announced keys: more than one source within the chunk; indexed.
 SEVERAL, INDEXED = 1, 2
+#: Strings of one anchor that are compared in one task; those of an anchor with more are dealt to several blocks.
+BLOCK_STRINGS = 1_024
+
 
+def _sharing(block_strings: int = BLOCK_STRINGS) -> Callable[[pa.Table], pa.Table]:
+    def shared(table: pa.Table) -> pa.Table:
+        """Of the keys of one bucket, by chunk, those of several sources of which one is indexed, with the number of blocks for their strings."""
+        bucket = int(arrow_of(table, "bucket")[0].as_py())
+        chunk, (low, flags, strings) = _gather(table, "uint32", "uint8", "uint16")
+        order = np.argsort(low, kind="stable")
+        low, chunk, flags, strings = low[order], chunk[order], flags[order], strings[order].astype(np.int64)
+        heads = _heads(low)
+        n = np.diff(np.append(heads, len(low)))
+        any_flag = np.bitwise_or.reduceat(flags, heads)
+        hit = _spread(heads, ((n > 1) | (any_flag & SEVERAL > 0)) & (any_flag & INDEXED > 0), len(low))
+        split = _spread(heads, -(-np.add.reduceat(strings, heads) // block_strings), len(low))
+        low, chunk, split = low[hit], chunk[hit], split[hit]
+        order = np.argsort(chunk, kind="stable")
+        return _parts(chunk[order], bucket, low[order], split[order].astype(np.uint32))
 
-def _shared(table: pa.Table) -> pa.Table:
-    """Of the keys of one bucket, by chunk, those of several sources of which one is indexed."""
-    bucket = int(arrow_of(table, "bucket")[0].as_py())
-    chunk, (low, flags) = _gather(table, "uint32", "uint8")
-    order = np.argsort(low, kind="stable")
-    low, chunk, flags = low[order], chunk[order], flags[order]
-    heads = _heads(low)
-    n = np.diff(np.append(heads, len(low)))
-    any_flag = np.bitwise_or.reduceat(flags, heads)
-    hit = _spread(heads, ((n > 1) | (any_flag & SEVERAL > 0)) & (any_flag & INDEXED > 0), len(low))
-    low, chunk = low[hit], chunk[hit]
-    order = np.argsort(chunk, kind="stable")
-    return _parts(chunk[order], bucket, low[order])
+    return shared
 
 
-def _known(table: pa.Table | None, kind: str = "uint32") -> np.ndarray:
-    """Sorted (bucket, low half) of the answered keys."""
+def _known(table: pa.Table | None) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted (bucket, low half) of the answered keys, and their numbers of blocks."""
     if table is None or not table.num_rows:
-        return np.zeros(0, U)
-    out = [_unpack(p, kind)[0].astype(U) | U(b) << U(32) for b, p in zip(arrow_of(table, "bucket").to_pylist(), arrow_of(table, "payload").to_pylist(), strict=True)]
-    return np.sort(np.concatenate(out))
+        return np.zeros(0, U), np.zeros(0, np.uint32)
+    got = [_unpack(p, "uint32", "uint32") for p in arrow_of(table, "payload").to_pylist()]
+    key = np.concatenate([g[0].astype(U) | U(b) << U(32) for b, g in zip(arrow_of(table, "bucket").to_pylist(), got, strict=True)])
+    order = np.argsort(key, kind="stable")
+    return key[order], np.concatenate([g[1] for g in got])[order]
 
 
 def _among(x: np.ndarray, known: np.ndarray) -> np.ndarray:
@@ -213,6 +233,26 @@ def _among(x: np.ndarray, known: np.ndarray) -> np.ndarray:
     return known[np.minimum(np.searchsorted(known, x), len(known) - 1)] == x
 
 
+def _order(first: np.ndarray, second: np.ndarray) -> np.ndarray:
+    """Stable order by two hashes. The first alone gives it unless different seconds meet in it, which is rare."""
+    order = np.argsort(first, kind="stable")
+    a, b = first[order], second[order]
+    return np.lexsort((second, first)) if ((a[1:] == a[:-1]) & (b[1:] != b[:-1])).any() else order
+
+
+def _among_pairs(first: np.ndarray, second: np.ndarray, known: np.ndarray, known_second: np.ndarray) -> np.ndarray:
+    """Which pairs of hashes are among the known ones."""
+    out = np.zeros(len(first), bool)
+    maybe = np.flatnonzero(_among(first, np.sort(known)))
+    if len(maybe):
+        both = np.concatenate((np.stack((known, known_second), axis=1), np.stack((first[maybe], second[maybe]), axis=1)))
+        _, same = np.unique(both, axis=0, return_inverse=True)
+        listed = np.zeros(same.max() + 1, bool)
+        listed[same[: len(known)]] = True
+        out[maybe] = listed[same[len(known) :]]
+    return out
+
+
 def _low(key: np.ndarray, buckets: int) -> np.ndarray:
     return _bucket(key, buckets).astype(U) << U(32) | key & LOW
 
@@ -223,7 +263,8 @@ def _dealt(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, int]
     total = docs.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
     least = partitions(docs.sparkSession)
     chunks = max(least, total // min(16 << 20, max(4 << 20, total // 4000)))
-    return docs.withColumn("chunk", F.pmod(F.xxhash64(F.coalesce("doc_id", F.lit(-1))), F.lit(chunks))), max(least, total // (6 << 20))
+    docs = docs.withColumn("th", F.xxhash64("text"))
+    return docs.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "th"), F.lit(chunks))), max(least, total // (6 << 20))
 
 
 def _by(df: DataFrame, key: str, f: Callable, schema: str = PART) -> DataFrame:
@@ -276,7 +317,7 @@ def remove_repeated_words(docs: DataFrame, window: int = 20, id_col: str = "doc_
 
     def announce(table: pa.Table) -> pa.Table:
         c = _Chunk(table)
-        _, _, values, offsets = spec.units(c)
+        _, _, (values,), offsets = spec.units(c, 1)
         _, key, indexed = spec.probes(Sequences(values, offsets))
         order = np.argsort(key, kind="stable")
         key, indexed = key[order], indexed[order]
@@ -284,60 +325,64 @@ def remove_repeated_words(docs: DataFrame, window: int = 20, id_col: str = "doc_
         flags = (np.diff(np.append(heads, len(key))) > 1) * SEVERAL
         if len(heads):
             flags = flags + np.bitwise_or.reduceat(indexed, heads) * INDEXED
-        return _announce(c.chunk, key[heads], flags, buckets)
+        return _announce(c.chunk, key[heads], flags, np.ones(len(heads), np.int64), buckets)
 
     def extend(c: _Chunk | None, hits: pa.Table) -> pa.Table:
         """Windows around hits: of each the chunk's first place."""
         if c is None:
             return _parts(0, 0, np.zeros(0, U))
         _, _, values, offsets = spec.units(c)
-        seq = Sequences(values, offsets)
+        seq, more = (Sequences(v, offsets, f) for f, v in enumerate(values))
         p, key, _ = spec.probes(seq)
         hit = np.zeros(seq.n + 1, np.int64)
-        hit[p[_among(_low(key, buckets), _known(hits))] + 1] = 1
+        hit[p[_among(_low(key, buckets), _known(hits)[0])] + 1] = 1
         hit = np.cumsum(hit)
         near = np.zeros(seq.n, bool)
         reach = window - spec.k + 1
         near[: max(0, seq.n - reach + 1)] = hit[reach:] > hit[: len(hit) - reach] if seq.n >= reach else False
         p, whole = spec.windows(seq, near)
-        order = np.argsort(whole, kind="stable")
-        first = order[_heads(whole[order])]
-        p, whole = p[first], whole[first]
+        second = more.hash(p, p + window)
+        order = _order(whole, second)
+        first = order[_heads(whole[order], second[order])]
+        p, whole, second = p[first], whole[first], second[first]
         b = _bucket(whole, buckets)
         order = np.argsort(b, kind="stable")
-        p, whole, row = p[order], whole[order], seq.doc[p[order]]
-        return _parts(c.chunk, b[order], (whole & LOW).astype(np.uint32), (whole >> U(32)).astype(np.uint32), c.ids[row], (p - offsets[row]).astype(np.uint32))
+        p, whole, second = p[order], whole[order], second[order]
+        row = seq.doc[p]
+        return _parts(c.chunk, b[order], whole, second, c.ids[row], c.th[row], (p - offsets[row]).astype(np.uint32))
 
     def later(table: pa.Table) -> pa.Table:
         """By chunk, windows whose first place is in another chunk."""
         bucket = int(arrow_of(table, "bucket")[0].as_py())
-        chunk, (low, high, doc, at) = _gather(table, "uint32", "uint32", "int64", "uint32")
-        order = np.lexsort((at, doc, low, high))
-        chunk, low, high = chunk[order], low[order], high[order]
-        hit = np.ones(len(low), bool)
-        hit[_heads(low, high)] = False
-        chunk, whole = chunk[hit], high[hit].astype(U) << U(32) | low[hit]
+        chunk, (whole, second, *place) = _gather(table, "uint64", "uint64", "int64", "int64", "uint32")
+        order = np.lexsort((*place[::-1], second, whole))
+        chunk, whole, second = chunk[order], whole[order], second[order]
+        hit = _after(_heads(whole, second), *(x[order] for x in place))
+        chunk, whole, second = chunk[hit], whole[hit], second[hit]
         order = np.argsort(chunk, kind="stable")
-        return _parts(chunk[order], bucket, whole[order])
+        return _parts(chunk[order], bucket, whole[order], second[order])
 
     def remove(c: _Chunk | None, table: pa.Table) -> pa.Table:
         schema = [n.split()[0] for n in (RESULT + (", kept_text string" if texts else "")).split(", ")]
         if c is None:
             return pa.table([pa.array([], pa.int64())] * 4 + [pa.array([], pa.string())] * (len(schema) - 4), names=schema)
         starts, ends, values, offsets = spec.units(c)
-        seq = Sequences(values, offsets)
+        seq, more = (Sequences(v, offsets, f) for f, v in enumerate(values))
         p, whole = spec.windows(seq)
-        found = np.sort(np.concatenate([_unpack(x, "uint64")[0] for x in arrow_of(table, "payload").to_pylist()])) if table.num_rows else np.zeros(0, U)
-        again = np.ones(len(p), bool)
-        order = np.argsort(whole, kind="stable")
-        again[order[_heads(whole[order])]] = False
-        again |= _among(whole, found)
+        second = more.hash(p, p + window)
+        order = _order(whole, second)
+        row = seq.doc[p[order]]
+        again = np.empty(len(p), bool)
+        again[order] = _after(_heads(whole[order], second[order]), c.ids[row], c.th[row], p[order] - offsets[row])
+        if table.num_rows:
+            got = [_unpack(x, "uint64", "uint64") for x in arrow_of(table, "payload").to_pylist()]
+            again |= _among_pairs(whole, second, np.concatenate([g[0] for g in got]), np.concatenate([g[1] for g in got]))
         gone = _covered(seq.n, p[again], p[again] + window)
         kept = _joined(c, starts, ends, offsets, ~gone)
         out = _result(c, offsets, gone, kept)
         return out.append_column("kept_text", pa.array([k.decode("utf-8", "replace") for k in kept], pa.string())) if texts else out
 
-    shared = _by(_by(dealt, "chunk", announce), "bucket", _shared)
+    shared = _by(_by(dealt, "chunk", announce), "bucket", _sharing())
     repeated = _by(_with(dealt, shared, extend), "bucket", later)
     return _with(dealt, repeated, remove, RESULT + (", kept_text string" if texts else ""))
 
@@ -361,16 +406,21 @@ def _joined(c: _Chunk, starts: np.ndarray, ends: np.ndarray, offsets: np.ndarray
 
 # --- bytes ------------------------------------------------------------------------------------------------------------
 
-PIECE = "bucket int, chunk long, key long, whole long, doc long, anchor int, body binary"
+PIECE = "bucket int, part int, chunk long, key long, whole long, doc long, anchor int, parts int, body binary"
+#: Kinds of rows (in place of a bucket): for a chunk, strings that a smaller id holds as well, strings whose body it sends, and masks of windows
+#: of a string that smaller ids hold; for a bucket of digests (in place of a chunk), windows of blocks.
+FULL, OWN, MASK, WINDOW = -1, -2, -3, -4
 
 
-def remove_repeated_bytes(docs: DataFrame, least: int = 50, id_col: str = "doc_id", text_col: str = "text", texts: bool = False) -> DataFrame:
+def remove_repeated_bytes(docs: DataFrame, least: int = 50, id_col: str = "doc_id", text_col: str = "text", texts: bool = False, block_strings: int = BLOCK_STRINGS) -> DataFrame:
     """Without each byte covered by a ``least``-byte string that also starts in a document with a smaller id.
 
-    Strings around anchors that several documents share are first matched whole (equal strings are one entry for each
-    chunk); those that differ around an equal anchor are compared as suffixes, by interval expansion on the
-    Burrows-Wheeler transform of their bucket. Columns: as for words, in bytes; kept_text is decoded with replacement where a
-    cut falls inside a character.
+    Around each anchor that several documents share, every distinct string (one entry for each chunk, its body sent once, from the document of
+    least id) is indexed by the Burrows-Wheeler transform of its bucket, whose intervals at ``least`` bytes say which ids hold each
+    window; a window goes where a smaller one does. Strings of one anchor are compared in one task up to ``block_strings``. An anchor with more has its strings
+    dealt to blocks by hash; each block sends the windows of its least ids, by 128-bit digests, to buckets that settle them across
+    blocks, so the work stays linear however many documents surround an anchor differently. Columns: as for words, in bytes; kept_text is
+    decoded with replacement where a cut falls inside a character.
     """
     if least < 21 or least > 80:
         raise ValueError("least must be 21 to 80: anchors have 20 bytes, and window masks 62 bits")
@@ -382,69 +432,82 @@ def remove_repeated_bytes(docs: DataFrame, least: int = 50, id_col: str = "doc_i
         c = _Chunk(table)
         a = spec.anchors(c)
         order = np.argsort(a["key"], kind="stable")
-        key, doc = a["key"][order], c.ids[a["row"][order]]
+        key, doc, whole = a["key"][order], c.ids[a["row"][order]], a["whole"][order]
         heads = _heads(key)
         last = np.append(heads, len(key))[1:] - 1
-        return _announce(c.chunk, key[heads], (doc[heads] != doc[last]) * SEVERAL + INDEXED, buckets)
-
-    def firsts(c: _Chunk, a: dict[str, np.ndarray], take: np.ndarray) -> np.ndarray:
-        """Of the anchors ``take``, the chunk's first for each string."""
-        order = np.argsort(a["whole"][take], kind="stable")
-        return take[order[_heads(a["whole"][take][order])]]
+        n = np.diff(np.append(heads, len(key)))
+        strings = n.copy()
+        for i in np.flatnonzero(n > 8).tolist():  # often the same string again
+            strings[i] = len(np.unique(whole[heads[i] : last[i] + 1]))
+        return _announce(c.chunk, key[heads], (doc[heads] != doc[last]) * SEVERAL + INDEXED, strings, buckets)
 
     def strings(c: _Chunk | None, hits: pa.Table) -> pa.Table:
+        """The chunk's first of each string at a shared anchor, and the number of blocks for its anchor."""
         if c is None:
             return _parts(0, 0, np.zeros(0, U))
         a = spec.anchors(c)
-        take = firsts(c, a, np.flatnonzero(_among(_low(a["key"], buckets), _known(hits))))
-        b = _bucket(a["key"][take], buckets)
+        known, parts = _known(hits)
+        low = _low(a["key"], buckets)
+        take = np.flatnonzero(_among(low, known))
+        order = np.argsort(a["whole"][take], kind="stable")
+        take = take[order[_heads(a["whole"][take][order])]]
+        b = _bucket(a["whole"][take], buckets)
         order = np.argsort(b, kind="stable")
         take = take[order]
-        return _parts(c.chunk, b[order], (a["key"][take] & LOW).astype(np.uint32), a["whole"][take], c.ids[a["row"][take]])
+        parts = parts[np.searchsorted(known, low[take])] if len(take) else np.zeros(0, np.uint32)
+        return _parts(c.chunk, b[order], a["whole"][take], c.ids[a["row"][take]], parts)
 
     def matched(table: pa.Table) -> pa.Table:
-        """By chunk: strings that a smaller id holds as well (bucket -1), and strings that share an anchor with others of other documents (bucket -2)."""
-        chunk, (low, whole, doc) = _gather(table, "uint32", "uint64", "int64")
-        order = np.lexsort((doc, whole, low))
-        chunk, low, whole, doc = chunk[order], low[order], whole[order], doc[order]
-        heads = _heads(low, whole)
+        """By chunk: strings that a smaller id in another chunk holds as well, and the others, whose bodies it shall send."""
+        chunk, (whole, doc, parts) = _gather(table, "uint64", "int64", "uint32")
+        order = np.lexsort((doc, whole))
+        chunk, whole, doc, parts = chunk[order], whole[order], doc[order], parts[order]
+        heads = _heads(whole)
         full = doc > _spread(heads, doc[heads], len(doc))
-        one_low, one_doc = low[heads], doc[heads]
-        groups = _heads(one_low)
-        varied = _spread(groups, np.minimum.reduceat(one_doc, groups) != np.maximum.reduceat(one_doc, groups), len(heads)) if len(heads) else np.zeros(0, bool)
         out = []
-        for mark, take in ((-1, np.flatnonzero(full)), (-2, heads[varied])):
+        for kind, columns in ((FULL, (whole,)), (OWN, (whole, parts))):
+            take = np.flatnonzero(full == (kind == FULL))
             take = take[np.argsort(chunk[take], kind="stable")]
-            out.append(_parts(chunk[take], mark, whole[take]))
+            out.append(_parts(chunk[take], kind, *(x[take] for x in columns)))
         return pa.concat_tables(out)
 
-    def of_mark(table: pa.Table, mark: int) -> np.ndarray:
-        got = [_unpack(p, "uint64")[0] for b, p in zip(arrow_of(table, "bucket").to_pylist(), arrow_of(table, "payload").to_pylist(), strict=True) if b == mark]
-        return np.sort(np.concatenate(got)) if got else np.zeros(0, U)
+    def of_kind(table: pa.Table, kind: int, *types: str) -> list[np.ndarray]:
+        got = [_unpack(p, *types) for b, p in zip(arrow_of(table, "bucket").to_pylist(), arrow_of(table, "payload").to_pylist(), strict=True) if b == kind]
+        return [np.concatenate([g[i] for g in got]) if got else np.zeros(0, t) for i, t in enumerate(types)]
 
     def pieces(c: _Chunk | None, table: pa.Table) -> pa.Table:
+        """Bodies of the strings at shared anchors that no smaller id in another chunk holds."""
         names = [x.split()[0] for x in PIECE.split(", ")]
-        types = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
+        types = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()]
         if c is None:
             return pa.table([pa.array([], t) for t in types], names=names)
         a = spec.anchors(c)
-        take = firsts(c, a, np.flatnonzero(_among(a["whole"], of_mark(table, -2))))
+        sent, parts = of_kind(table, OWN, "uint64", "uint32")
+        by = np.argsort(sent)
+        sent, parts = sent[by], parts[by]
+        take = np.flatnonzero(_among(a["whole"], sent))
+        order = np.argsort(a["whole"][take], kind="stable")
+        take = take[order[_heads(a["whole"][take][order])]]
+        parts = parts[np.searchsorted(sent, a["whole"][take])] if len(take) else np.zeros(0, np.uint32)
         flat = c.data.tobytes()
         body = [flat[s:e] for s, e in zip(a["start"][take].tolist(), a["end"][take].tolist(), strict=True)]
-        cols = [_bucket(a["key"][take], buckets).astype(np.int32), np.full(len(take), c.chunk), a["key"][take].view(np.int64), a["whole"][take].view(np.int64), c.ids[a["row"][take]], (a["at"] - a["start"])[take].astype(np.int32)]
+        part = (a["whole"][take] >> U(20)) % np.maximum(parts, 1).astype(U)
+        cols = [_bucket(a["key"][take], buckets).astype(np.int32), part.astype(np.int32), np.full(len(take), c.chunk), a["key"][take].view(np.int64), a["whole"][take].view(np.int64), c.ids[a["row"][take]], (a["at"] - a["start"])[take].astype(np.int32), parts.astype(np.int32)]
         return pa.table([*map(pa.array, cols), pa.array(body, pa.binary())], names=names)
 
     def compare(table: pa.Table) -> pa.Table:
-        """Masks of the windows of each piece that a smaller id holds; some anchors' pieces at a time."""
+        """Masks of the windows of each piece that a smaller id holds; some anchors' pieces at a time. Of anchors with several blocks also
+        the windows that no smaller id in this block holds, for the buckets of their digests."""
         key = ids_of(arrow_of(table, "key"))
         order = np.argsort(key, kind="stable")
         body = arrow_of(table, "body").to_pylist()
         size = np.array([len(body[i]) + 1 for i in order], np.int64)
         ends = np.cumsum(size)
-        doc, anchor = ids_of(arrow_of(table, "doc"))[order], ids_of(arrow_of(table, "anchor"))[order]
+        doc, anchor, parts = (ids_of(arrow_of(table, n))[order] for n in ("doc", "anchor", "parts"))
         chunk, whole = ids_of(arrow_of(table, "chunk"))[order], ids_of(arrow_of(table, "whole"))[order]
         heads = np.append(_heads(key[order]), len(order))
         masks = np.zeros(len(order), U)
+        sent = [[np.zeros(0, t) for t in (np.int64, U, U, np.int64, np.int64, np.uint8)]]
         lo = 0
         while lo < len(heads) - 1:
             hi = max(lo + 1, int(np.searchsorted(ends[heads[1:] - 1], ends[heads[lo]] - size[heads[lo]] + (2 << 20), "right")))
@@ -459,12 +522,36 @@ def remove_repeated_bytes(docs: DataFrame, least: int = 50, id_col: str = "doc_i
             if len(at):
                 d = doc[owner[at]]
                 g = _heads(group)
-                seen = at[d > _spread(g, np.minimum.reduceat(d, g), len(d))]
+                smaller = d > _spread(g, np.minimum.reduceat(d, g), len(d))
+                seen = at[smaller]
                 np.bitwise_or.at(masks, owner[seen], U(1) << (inner[seen] - anchor[owner[seen]] + reach).astype(U))
+                rest = at[~smaller & (parts[owner[at]] > 1)]
+                if len(rest):
+                    digests = [Sequences(v[data], np.array([0, len(data)]), f).hash(rest, rest + least) for f, v in enumerate((BYTE_VALUES, MORE_VALUES))]
+                    o = owner[rest]
+                    sent.append([_bucket(digests[0], buckets), *digests, doc[o], np.stack((chunk[o], whole[o]), axis=1), (inner[rest] - anchor[o] + reach).astype(np.uint8)])
             lo = hi
         take = np.flatnonzero(masks)
         take = take[np.argsort(chunk[take], kind="stable")]
-        return _parts(chunk[take], -3, whole[take].view(U), masks[take])
+        out = [_parts(chunk[take], MASK, whole[take].view(U), masks[take])]
+        if len(sent) > 1:
+            b, first, second, d, owners, bit = (np.concatenate([x[k] for x in sent[1:]]) for k in range(6))
+            by = np.argsort(b, kind="stable")
+            out.append(_parts(b[by], WINDOW, first[by], second[by], d[by], owners[by, 0], owners[by, 1], bit[by]))
+        return pa.concat_tables(out)
+
+    def settled(table: pa.Table) -> pa.Table:
+        """Of the windows that blocks sent to one bucket: by chunk, masks of those that a smaller id in another block holds. Masks pass."""
+        if arrow_of(table, "bucket")[0].as_py() != WINDOW:
+            return table
+        _, (first, second, doc, chunk, whole, bit) = _gather(table, "uint64", "uint64", "int64", "int64", "int64", "uint8")
+        order = np.lexsort((doc, second, first))
+        heads = _heads(first[order], second[order])
+        take = order[doc[order] > _spread(heads, doc[order][heads], len(doc))]
+        take = take[np.lexsort((whole[take], chunk[take]))]
+        runs = _heads(chunk[take], whole[take])
+        masks = np.bitwise_or.reduceat(U(1) << bit[take].astype(U), runs) if len(runs) else np.zeros(0, U)
+        return _parts(chunk[take][runs], MASK, whole[take][runs].view(U), masks)
 
     def remove(c: _Chunk | None, table: pa.Table) -> pa.Table:
         schema = [n.split()[0] for n in (RESULT + (", kept_text string" if texts else "")).split(", ")]
@@ -476,13 +563,13 @@ def remove_repeated_bytes(docs: DataFrame, least: int = 50, id_col: str = "doc_i
         heads = _heads(a["whole"][order])
         first_doc = np.empty(len(doc), np.int64)
         first_doc[order] = _spread(heads, doc[order][heads], len(doc))
-        full = (doc > first_doc) | _among(a["whole"], of_mark(table, -1))
+        full = (doc > first_doc) | _among(a["whole"], np.sort(of_kind(table, FULL, "uint64")[0]))
         starts, ends = [a["start"][full]], [a["end"][full]]
-        got = [_unpack(p, "uint64", "uint64") for b, p in zip(arrow_of(table, "bucket").to_pylist(), arrow_of(table, "payload").to_pylist(), strict=True) if b == -3]
-        if got:
-            whole, masks = np.concatenate([g[0] for g in got]), np.concatenate([g[1] for g in got])
+        whole, masks = of_kind(table, MASK, "uint64", "uint64")
+        if len(whole):
             by = np.argsort(whole)
-            whole, masks = whole[by], masks[by]
+            runs = _heads(whole[by])
+            masks, whole = np.bitwise_or.reduceat(masks[by], runs), whole[by][runs]
             part = np.flatnonzero(~full & _among(a["whole"], whole))
             mask = masks[np.searchsorted(whole, a["whole"][part])]
             for bit in range(reach + 1):
@@ -496,7 +583,8 @@ def remove_repeated_bytes(docs: DataFrame, least: int = 50, id_col: str = "doc_i
         out = _result(c, c.offsets, gone, kept)
         return out.append_column("kept_text", pa.array([k.decode("utf-8", "replace") for k in kept], pa.string())) if texts else out
 
-    shared = _by(_by(dealt, "chunk", announce), "bucket", _shared)
+    shared = _by(_by(dealt, "chunk", announce), "bucket", _sharing(block_strings))
     found = _by(_with(dealt, shared, strings), "bucket", matched)
-    masks = _by(_with(dealt, found, pieces, PIECE), "bucket", compare)
-    return _with(dealt, found.where("bucket = -1").unionByName(masks), remove, RESULT + (", kept_text string" if texts else ""))
+    masks = _with(dealt, found, pieces, PIECE).groupBy("bucket", "part").applyInArrow(compare, PART)
+    masks = masks.groupBy("chunk", "bucket").applyInArrow(settled, PART)
+    return _with(dealt, found.where(F.col("bucket") == FULL).unionByName(masks), remove, RESULT + (", kept_text string" if texts else ""))

@@ -16,33 +16,37 @@ def suffix_array(data: np.ndarray, depth: int | None = None) -> np.ndarray:
     """Order of all suffixes by their first ``depth`` bytes or more (by default whole): prefix doubling from keys of seven bytes."""
     n = len(data)
     padded = np.zeros(n + 7, np.uint64)
-    padded[:n] = data.astype(np.uint64) + np.uint64(1)
+    padded[:n] = data
+    padded[:n] += np.uint64(1)
     key = np.zeros(n, np.uint64)
     for i in range(7):
-        key = key << np.uint64(9) | padded[i : i + n]
+        key <<= np.uint64(9)
+        key |= padded[i : i + n]
     span = 7
     order = np.argsort(key)
-    while True:
-        sorted_key = key[order]
-        rank_sorted = np.zeros(n, np.int64)
-        np.cumsum(sorted_key[1:] != sorted_key[:-1], out=rank_sorted[1:])
-        if n == 0 or rank_sorted[-1] == n - 1 or depth is not None and span >= depth:
-            return order
-        rank = np.empty(n, np.int64)
-        rank[order] = rank_sorted
+    ranks = np.zeros(n, np.int64)  # by place in the order: the number of smaller keys' runs
+    same = key[order]
+    np.cumsum(same[1:] != same[:-1], out=ranks[1:])
+    rank = np.empty(n + 1, np.uint64)
+    while n and ranks[-1] < n - 1 and (depth is None or span < depth):
+        rank[order] = ranks
+        rank[:n] += np.uint64(1)
+        rank[n] = 0  # what follows the end
         tied = np.ones(n, bool)  # only suffixes that still share a rank are sorted again
-        tied[1:] = rank_sorted[1:] == rank_sorted[:-1]
+        tied[1:] = ranks[1:] == ranks[:-1]
         tied[:-1] |= tied[1:]
-        if n > 1:
-            tied[0] = rank_sorted[0] == rank_sorted[1]
+        tied[0] = n > 1 and ranks[0] == ranks[1]
         at = np.flatnonzero(tied)
         own = order[at]
-        after = np.where(own + span < n, rank[np.minimum(own + span, n - 1)] + 1, 0)
-        sub = np.lexsort((after, rank[own]))
+        both = rank[own] << np.uint64(32) | rank[np.minimum(own + span, n)]
+        sub = np.argsort(both)
         order[at] = own[sub]
-        key = rank.astype(np.uint64) * np.uint64(n + 2)
-        key += np.where(np.arange(n) + span < n, rank[np.minimum(np.arange(n) + span, n - 1)] + 1, 0).astype(np.uint64)
+        both = both[sub]
+        new = np.ones(n, bool)
+        new[at[1:]] = both[1:] != both[:-1]
+        ranks = np.cumsum(new) - 1
         span *= 2
+    return order
 
 
 def classes(data: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
@@ -55,16 +59,16 @@ def classes(data: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
     order = np.concatenate(([n], suffix_array(data, least)))
     n += 1
-    symbols = np.concatenate((data.astype(np.int64) + 1, [0]))
+    symbols = np.concatenate((data.astype(np.int16) + 1, [0])).astype(np.int16)
     bwt = symbols[order - 1]
-    to = np.empty(n, np.int64)  # rank of the suffix that starts one to the left
-    psi = np.argsort(bwt, kind="stable")
-    to[psi] = np.arange(n)
+    to = np.empty(n, np.int32)  # rank of the suffix that starts one to the left
+    psi = np.argsort(bwt, kind="stable").astype(np.int32)
+    to[psi] = np.arange(n, dtype=np.int32)
     first = symbols[order]
     known = np.zeros(n + 1, bool)  # boundaries whose common prefix is under the minimum length
     known[0] = known[n] = True
     lo, hi = np.array([0]), np.array([n])
-    owner = np.zeros(n, np.int64)
+    owner = np.zeros(n, np.int32)
     for _ in range(least):
         if not len(lo):
             break
@@ -72,7 +76,7 @@ def classes(data: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
         total = int(size.sum())
         base = np.repeat(lo - np.concatenate(([0], np.cumsum(size)[:-1])), size)
         rows = base + np.arange(total)
-        owner[rows] = np.repeat(np.arange(len(lo)), size)
+        owner[rows] = np.repeat(np.arange(len(lo), dtype=np.int32), size)
         left = np.sort(to[rows])
         who = owner[psi[left]]
         new = np.ones(total, bool)

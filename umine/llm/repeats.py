@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bwt
-from .common import U, BYTE_VALUES, IS_WORD, MORE_VALUES, Sequences, arrow_of, blocks, ids_of, partitions, utf8, word_spans, word_values
+from .common import U, BYTE_VALUES, IS_WORD, MORE_VALUES, Sequences, arrow_of, blocks, ids_of, mix, partitions, utf8, word_spans, word_values
 
 LOW = U(0xFFFFFFFF)
 PART = "chunk long, bucket int, payload binary"
@@ -109,38 +109,67 @@ def _slide(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(m[:-rest], m[rest:]) if rest else m
 
 
+_ODD = mix(np.arange(2001, 2033, dtype=U) * U(0x9E3779B97F4A7C15)) | U(1)
+
+
+def _stir(x: np.ndarray, y: np.ndarray | int, k: int) -> np.ndarray:
+    """``x`` with ``y`` folded in, in place."""
+    x ^= x >> U(32)
+    x *= _ODD[2 * k]
+    x += y * _ODD[2 * k + 1]
+    return x
+
+
 class Bytes:
-    """Anchors of byte windows: of each window of ``window`` bytes its substring of ``k`` bytes with the least hash.
+    """Anchors of byte windows: of each window of ``window`` bytes its substring of 20 bytes with the least hash.
 
     A run of windows with one anchor is one string, from the first window's start to the last one's end.
     """
 
-    def __init__(self, window: int, k: int = 20) -> None:
-        self.window, self.k = window, min(k, window)
+    k = 20
+
+    def __init__(self, window: int) -> None:
+        self.window = window
 
     def anchors(self, c: _Chunk) -> dict[str, np.ndarray]:
-        out: dict[str, list[np.ndarray]] = {n: [] for n in ("at", "start", "end", "row", "key", "whole")}
+        """By string: places of its anchor, start and end among the chunk's bytes, row, the anchor's hash and the string's."""
+        names = ("at", "start", "end", "row", "key", "whole")
+        out: list[list[np.ndarray]] = [[np.zeros(0, U if n in ("key", "whole") else np.int64)] for n in names]
         k, w = self.k, self.window
-        for lo, hi in blocks(c.offsets, 1 << 20):
+        for lo, hi in blocks(c.offsets, 1 << 18):
             base = int(c.offsets[lo])
             offs = c.offsets[lo : hi + 1] - base
             data = c.data[base : base + int(offs[-1])]
-            if len(data) < w:
+            n = len(data) - w + 1
+            if n < 1:
                 continue
-            s = Sequences(BYTE_VALUES[data], offs)
-            p = np.arange(len(data) - k + 1)
-            h = s.hash(p, p + k)
-            least = _slide((h & ~LOW) | p.astype(U), w - k + 1) & LOW
-            fits = np.flatnonzero(np.arange(len(least)) + w <= offs[1:][s.doc[: len(least)]])
-            if not len(fits):
+            two = data[:-1] | data[1:].astype(np.uint16) << np.uint16(8)
+            four = two[:-2] | two[2:].astype(np.uint32) << np.uint32(16)
+            eight = four[:-4] | four[4:].astype(U) << U(32)
+            p = len(data) - k + 1
+            h = _stir(_stir(eight[:p] * _ODD[0], eight[8 : 8 + p], 1), four[16 : 16 + p], 2)
+            h ^= h >> U(29)
+            h *= _ODD[6]
+            packed = h & ~LOW
+            packed |= np.arange(p, dtype=U)
+            fits = np.ones(n, bool)
+            for e in offs[1:-1].tolist():  # no window crosses the end of a document
+                fits[max(0, e - w + 1) : e] = False
+            places = np.flatnonzero(fits)
+            if not len(places):
                 continue
-            at, row = least[fits].astype(np.int64), s.doc[fits]
-            first = _heads(at, row)
+            at = (_slide(packed, w - k + 1)[places] & LOW).astype(np.int64)
+            first = _heads(at)
             last = np.append(first[1:], len(at)) - 1
-            at, start, end = at[first], fits[first], fits[last] + w
-            for name, x in (("at", at + base), ("start", start + base), ("end", end + base), ("row", row[first] + lo), ("key", h[at]), ("whole", s.hash(start, end, at - start))):
-                out[name].append(x)
-        return {n: np.concatenate(x) if x else np.zeros(0, U if n in ("key", "whole") else np.int64) for n, x in out.items()}
+            at, start, end = at[first], places[first], places[last] + w
+            size = end - start
+            whole = _stir((size | (at - start) << 32).astype(U) * _ODD[8], eight[end - 8], 5)
+            for j in range(0, int(size.max()) - 7, 8):
+                inside = np.minimum(start + j, end - 8)  # the last eight bytes again where the string is over
+                whole = _stir(whole, eight[inside], 6 + j // 8 % 8)
+            for x, y in zip(out, (at + base, start + base, end + base, np.searchsorted(offs, at, "right") - 1 + lo, h[at], mix(whole)), strict=True):
+                x.append(y)
+        return {n: np.concatenate(x) for n, x in zip(names, out, strict=True)}
 
 
 class Words:

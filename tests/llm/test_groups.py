@@ -1,6 +1,7 @@
 """Near-duplicates, embeddings, URLs, decontamination, toxicity and the pipeline."""
 
 import datetime as dt
+import pickle
 import random
 import re
 import zlib
@@ -330,21 +331,49 @@ def test_leaks_with_slots_of_other_lengths_and_inserted_words(spark):
 
 
 def test_kernel_against_enumeration():
-    words = ["idiot", "idXiot", "moron", "zzz", "iiddiioott", "abcabcabc"]
+    words = ["idiot", "idXiot", "moron", "zzz", "iiddiioott", "abcabcabc", "дурак", "дур-ак", "a", "😀b"]
 
     def feats(w):
-        out, w = {}, "^" + w + "$"
+        out, length, w = {}, 0, [toxicity.START, *map(ord, w), toxicity.STOP]
         for i in range(len(w)):
             for j in range(i + 1, len(w)):
                 for k in range(j + 1, min(len(w), i + toxicity.SPAN)):
-                    key = tuple({"^": toxicity.START, "$": toxicity.STOP}.get(c) or (27 + ord(c) % 35 if not "a" <= c <= "z" else ord(c) - 96) for c in (w[i], w[j], w[k]))
-                    out[key] = out.get(key, 0) + toxicity.DECAY ** (k - i + 1)
-        return out
+                    value = toxicity.DECAY ** (k - i + 1)
+                    out[w[i], w[j], w[k]] = out.get((w[i], w[j], w[k]), 0) + value
+                    length += value**2
+        return {key: v / length**0.5 for key, v in out.items()}
 
     f = [feats(w) for w in words]
-    dot = lambda a, b: sum(v * b.get(k, 0) for k, v in a.items())
-    want = [[dot(a, b) / np.sqrt(dot(a, a) * dot(b, b)) for b in f] for a in f]
-    assert np.allclose(toxicity.Kernel(words)(words), want, atol=1e-4)
+    keys = np.array(sorted(set().union(*f)))
+    bins = toxicity.subsequence(*keys.T).tolist()
+    assert len(set(bins)) == len(bins)
+    want = [[sum(v * b.get(k, 0) for k, v in a.items()) for b in f] for a in f]
+    kernel = toxicity.Kernel(words)
+    assert np.allclose(kernel(words), want, atol=1e-5)
+    weights = np.random.default_rng(2).normal(size=len(words))
+    machine = toxicity.Machine(kernel, weights, 0.25)
+    assert np.allclose(machine.margins(words), np.array(want) @ weights + 0.25, atol=1e-4)
+    assert np.allclose(pickle.loads(pickle.dumps(machine)).margins(words), machine.margins(words))
+    long = "x" * 40 + "idiot" + "y" * 40
+    assert machine.margins([long])[0] == max(machine.margins([long[i : i + toxicity.PIECE] for i in range(0, len(long) - toxicity.PIECE + toxicity.STEP, toxicity.STEP)]))
+
+
+def test_machine_learns_from_labels_of_texts_alone():
+    """Gapped and inserted characters, a clean text that quotes an insult, a toxic one without any; labels of words are never given."""
+    rng = random.Random(3)
+    plain = ["".join(rng.choice("abcdefghijklmnop") for _ in range(rng.randint(3, 9))) for _ in range(500)]
+    texts, labels = [], []
+    for i in range(800):
+        w, toxic = rng.sample(plain, 20), int(i % 5 == 0)
+        if toxic and i % 45 or i % 397 == 1:
+            w.append(rng.choice(["scoundrel", "numskull"]))
+        texts.append(w)
+        labels.append(toxic)
+    model = toxicity.fit(texts, labels)
+    score = lambda *w: float(model.score([" ".join((*plain[:10], *w))])[0])
+    assert all(score(w) >= 0.5 for w in ("scoundrel", "scoundxrel", "sco-und-rel", "s c o u n d r e l", "numskulls", "nuumskull"))
+    assert all(score(w) < 0.5 for w in ("", "scent", "number", "skilled"))
+    assert toxicity.fit([["a"]], [1]).machine is None
 
 
 def test_toxicity_on_held_out_rows(spark, edge_docs):
@@ -369,6 +398,11 @@ def test_toxicity_on_held_out_rows(spark, edge_docs):
     test = [(i, y) for i, _, y in rows if zlib.crc32(str(i).encode()) % 5 == 0]
     assert sum((got[i] >= 0.5) == bool(y) for i, y in test) / len(test) > 0.97
     assert all(r.s < 0.5 for r in edge_docs.select(toxicity.toxicity(model, "text", spark).alias("s")).collect())
+    odd = docs.unionByName(docs.select("doc_id", F.lit(None).cast("string").alias("text"), "lang", "source", "toxic").limit(40)).unionByName(docs.select("doc_id", F.lit("").alias("text"), "lang", "source", "toxic").limit(40))
+    again = toxicity.train_on(odd, labels)
+    assert sum(r.s >= 0.5 for r in docs.select(toxicity.toxicity(again, "text", spark).alias("s")).collect()) > 50
+    empty = toxicity.train_on(docs.withColumn("text", F.lit("")), labels)
+    assert {r.s for r in docs.select(toxicity.toxicity(empty, "text", spark).alias("s")).collect()} == {0.0}
     none = toxicity.train_on(docs, labels.where("toxic = 0"))
     assert {r.s for r in docs.select(toxicity.toxicity(none, "text", spark).alias("s")).collect()} == {0.0}
 

@@ -1,12 +1,15 @@
-"""Toxicity by a support vector machine on subsequence string kernels with Nyström landmarks.
+"""Toxicity by a support vector machine on subsequence string kernels with Nyström landmarks, trained on labelled sentences.
 
 The kernel compares two words by their common subsequences of three characters, spread over at most ``SPAN`` characters, each
-weighted by a decay for its spread, so words with gaps, inserted characters or other endings stay similar. A word is mapped
-to its kernel values with landmark words (whitened by the landmarks' own kernel matrix), where a linear machine separates
-insults from other words. A text is scored by its words' margins, through a logistic function fitted on labelled texts.
+weighted by a decay for its spread and all by the words' lengths, so words with gaps, inserted characters or other endings stay similar. A
+word is mapped to its kernel values with landmark words, whitened by the landmarks' own kernel matrix. A text's margin is the greatest one of
+its words: the machine is trained on texts and their labels by squared hinge losses, where each text is represented by the word
+that has its greatest margin under the machine so far (for the first machine, by the word most associated with toxic labels; toxic texts by up
+to three associated words, which share its cost). Words are never labelled; a toxic text without any suspicious word costs its loss and no more. A logistic function of the text's margin,
+fitted on the same texts, gives the score.
 
-What is learnt comes from at most ``SAMPLE`` labelled rows (by hash of the id). Words that only toxic texts hold, more often
-than chance explains and that are needed to cover these texts, are the positive examples; words of clean texts, the most similar ones among them, the negative ones.
+What is learnt comes from at most ``SAMPLE`` labelled rows (by hash of the id), whose words meet in one task. Since the machine is linear in
+subsequences, scoring needs one table from subsequences to weights, however many landmarks there are.
 
 Edge cases: null, empty and wordless texts score as a text without any insult; very long texts are scored whole; with no labelled
 rows of either class every text scores 0; repeated rows get equal scores; columns other than the two named are ignored.
@@ -23,15 +26,17 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import only_cache
+from .common import U, mix, only_cache
 
 SAMPLE = 8_000
-LANDMARKS, SPAN, DECAY = 64, 6, 0.7
+LANDMARKS, SPAN, DECAY = 384, 6, 0.7
 PIECE, STEP = 24, 12  # longer words are scored by overlapping pieces
+#: Rounds of choosing words and fitting, the cost of a loss, and how much more a toxic text's costs (chosen on folds of the training rows).
+ROUNDS, COST, POSITIVE = 12, 4.0, 6.0
 _OTHER = regex.compile(r"[^\p{L}\p{N}]+")
 _GAPS = [(i, j) for i in range(1, SPAN - 1) for j in range(1, SPAN - i)]
-GRAM = 5
-START, STOP = 63, 62
+START, STOP = 0x110000, 0x110001  # marks of a word's ends, beyond all characters
+BINS = 20  # subsequences are told apart by this many bits of a hash
 
 
 def words_of(text: str | None) -> set[str]:
@@ -56,138 +61,224 @@ def words_of(text: str | None) -> set[str]:
     return out
 
 
-def _codes(words: list[str]) -> np.ndarray:
-    """Characters as numbers of six bits between marks of the word's start and end, padded by 0."""
-    width = max(SPAN, max(map(len, words), default=0) + 2)
+def _points(words: list[str]) -> np.ndarray:
+    """Code points between marks of the word's start and end, padded by 0."""
+    size = np.array([len(w) for w in words], np.int64)
+    width = max(SPAN, int(size.max(initial=0)) + 2)
     out = np.zeros((len(words), width), np.int64)
-    for i, w in enumerate(words):
-        out[i, 0], out[i, len(w) + 1] = START, STOP
-        for j, c in enumerate(w, 1):
-            o = ord(c)
-            out[i, j] = o - 96 if 97 <= o <= 122 else 27 + o % 35
+    flat = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), np.uint32)
+    row = np.repeat(np.arange(len(words)), size)
+    out[row, np.arange(len(flat)) - np.repeat(np.cumsum(size) - size, size) + 1] = flat
+    out[:, 0] = START
+    out[np.arange(len(words)), size + 1] = STOP
     return out
 
 
-def _features(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(feature, weight) of the subsequences of each word, as arrays of one row a word; absent ones are feature 0."""
-    n, width = codes.shape
-    ids, weights = [], []
-    padded = np.concatenate((codes, np.zeros((n, SPAN), np.int64)), axis=1)
-    for i, j in _GAPS:
-        a, b, c = padded[:, :width], padded[:, i : i + width], padded[:, i + j : i + j + width]
-        ids.append(np.where((a > 0) & (b > 0) & (c > 0), a << 12 | b << 6 | c, 0))
-        weights.append(np.full((n, width), DECAY ** (i + j + 1), np.float32))
-    return np.concatenate(ids, axis=1), np.concatenate(weights, axis=1)
+def subsequence(a, b, c):
+    """The bin of a subsequence of three characters."""
+    return mix(np.asarray(a).astype(U) * U(0x9E3779B97F4A7C15) + np.asarray(b).astype(U) * U(0xC2B2AE3D27D4EB4F) + np.asarray(c).astype(U) * U(0x165667B19E3779F9)) >> U(64 - BINS)
+
+
+def _features(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """(bin, weight) of the subsequences of each word, as arrays of one row a word; absent ones weigh 0. A row's weights have length 1."""
+    points = _points(words)
+    n, width = points.shape
+    padded = np.concatenate((points, np.zeros((n, SPAN), np.int64)), axis=1)
+    bins, weights = np.empty((n, len(_GAPS), width), np.int32), np.empty((n, len(_GAPS), width), np.float32)
+    for k, (i, j) in enumerate(_GAPS):
+        c = padded[:, i + j : i + j + width]
+        bins[:, k] = subsequence(points, padded[:, i : i + width], c)
+        weights[:, k] = (c > 0) * np.float32(DECAY ** (i + j + 1))
+    bins, weights = bins.reshape(n, -1), weights.reshape(n, -1)
+    weights /= np.maximum(np.sqrt((weights**2).sum(axis=1)), 1e-12)[:, None]
+    return bins, weights
+
+
+def _batches(words: list[str], size: int = 2_000):
+    """Places of words of similar length, so that little padding is computed."""
+    by_length = sorted(range(len(words)), key=lambda i: len(words[i]))
+    for i in range(0, len(words), size):
+        some = by_length[i : i + size]
+        yield some, [words[k] for k in some]
 
 
 class Kernel:
-    """Normalised kernel values of words with landmarks."""
+    """Kernel values of words with landmarks."""
 
     def __init__(self, landmarks: list[str]) -> None:
         self.landmarks = landmarks
-        ids, weights = _features(_codes(landmarks))
-        used = np.unique(ids[ids > 0])
-        self.column = np.zeros(1 << 18, np.int32)
-        self.column[used] = np.arange(1, len(used) + 1)
-        table = np.zeros((len(used) + 1, len(landmarks)), np.float64)
-        for k in range(len(landmarks)):
-            np.add.at(table[:, k], self.column[ids[k]], np.where(ids[k] > 0, weights[k], 0))
-        table[0] = 0
-        self.table = (table / np.maximum(np.sqrt((table**2).sum(axis=0)), 1e-12)).astype(np.float32)
+        bins, weights = _features(landmarks)
+        self.used, places = np.unique(bins[weights > 0], return_inverse=True)
+        self.table = np.zeros((len(self.used) + 1, len(landmarks)), np.float32)
+        np.add.at(self.table, (places, np.nonzero(weights > 0)[0]), weights[weights > 0])
 
     def __call__(self, words: list[str]) -> np.ndarray:
-        if not words:
-            return np.zeros((0, len(self.landmarks)), np.float32)
-        ids, weights = _features(_codes(words))
-        order = np.argsort(ids, axis=1)
-        s, w = np.take_along_axis(ids, order, axis=1), np.take_along_axis(weights, order, axis=1)
-        w[s == 0] = 0
-        flat, new = s.ravel(), np.ones(s.shape, bool)
-        new[:, 1:] = s[:, 1:] != s[:, :-1]
-        heads = np.flatnonzero(new.ravel())
-        total = np.add.reduceat(w.ravel(), heads)
-        row, column = heads // s.shape[1], self.column[flat[heads]]
-        norm = np.sqrt(np.bincount(row, total**2, len(words)))
-        hit = column > 0
         out = np.zeros((len(words), len(self.landmarks)), np.float32)
-        row, column, total = row[hit], column[hit], total[hit]
-        if len(row):
-            first = np.flatnonzero(np.concatenate(([True], row[1:] != row[:-1])))
-            out[row[first]] = np.add.reduceat(self.table[column] * total[:, None].astype(np.float32), first, axis=0)
-        return out / np.maximum(norm, 1e-12)[:, None].astype(np.float32)
+        for some, own in _batches(words, 256):
+            bins, weights = _features(own)
+            place = np.minimum(np.searchsorted(self.used, bins), len(self.used) - 1)
+            row, at = np.nonzero((self.used[place] == bins) & (weights > 0))
+            if len(row):
+                first = np.flatnonzero(np.concatenate(([True], row[1:] != row[:-1])))
+                got = np.add.reduceat(self.table[place[row, at]] * weights[row, at][:, None], first, axis=0)
+                out[np.array(some)[row[first]]] = got
+        return out
+
+    def whitening(self) -> np.ndarray:
+        own = self(self.landmarks).astype(np.float64)
+        s, v = np.linalg.eigh((own + own.T) / 2)
+        return v @ np.diag(1 / np.sqrt(np.maximum(s, 1e-2))) @ v.T
 
 
 class Machine:
-    """Margins of words: linear weights on whitened kernel values."""
+    """Margins of words: a weight for each subsequence of the landmarks, summed up."""
 
     def __init__(self, kernel: Kernel, weights: np.ndarray, bias: float) -> None:
-        self.kernel, self.weights, self.bias = kernel, weights.astype(np.float32), float(bias)
+        self.bias = float(bias)
+        self.table = np.zeros(1 << BINS, np.float32)
+        self.table[kernel.used] = kernel.table[:-1] @ weights.astype(np.float32)
+
+    def __getstate__(self):
+        used = np.flatnonzero(self.table).astype(np.int32)
+        return self.bias, used, self.table[used]
+
+    def __setstate__(self, state):
+        self.bias, used, values = state
+        self.table = np.zeros(1 << BINS, np.float32)
+        self.table[used] = values
 
     def margins(self, words: list[str]) -> np.ndarray:
         """Of a long word, the greatest margin of its pieces."""
         pieces = [[w] if len(w) <= PIECE else [w[i : i + PIECE] for i in range(0, len(w) - PIECE + STEP, STEP)] for w in words]
         flat = [p for ps in pieces for p in ps]
-        m, by_length = np.zeros(len(flat)), sorted(range(len(flat)), key=lambda i: len(flat[i]))  # little padding in a batch
-        for i in range(0, len(flat), 2000):
-            some = by_length[i : i + 2000]
-            m[some] = self.kernel([flat[k] for k in some]) @ self.weights
-        m = m + self.bias
+        m = np.zeros(len(flat))
+        for some, own in _batches(flat):
+            bins, weights = _features(own)
+            m[some] = np.einsum("ij,ij->i", self.table[bins], weights)
+        m += self.bias
         return np.maximum.reduceat(m, np.cumsum([0, *map(len, pieces)])[:-1]) if flat else m
 
 
-def fit_machine(positive: list[str], negative: list[str], pool: list[str], seed: int = 3) -> Machine:
-    """Landmarks by farthest-first choice among the positive words, then negatives close to them; hinge loss by dual coordinate descent."""
-    rng = np.random.default_rng(seed)
-    chosen = [positive[0]]
-    values = Kernel(positive)(positive)
-    near = values[:, 0].copy()
-    while len(chosen) < min(LANDMARKS * 4 // 5, len(positive)):
-        i = int(np.argmin(near))
-        if near[i] > 0.97:
+def _squared_hinge(x: np.ndarray, y: np.ndarray, cost: np.ndarray, w: np.ndarray, rounds: int = 40) -> np.ndarray:
+    """Weights (the last one of a constant, hardly penalised) by Newton steps with halving."""
+    ridge = np.append(np.ones(x.shape[1] - 1), 1e-3)
+    loss = lambda u: (ridge * u * u).sum() / 2 + (cost * np.maximum(0, 1 - y * (x @ u)) ** 2).sum()
+    for _ in range(rounds):
+        short = 1 - y * (x @ w)
+        on = short > 0
+        gradient = ridge * w - 2 * x[on].T @ (cost[on] * y[on] * short[on])
+        step = np.linalg.solve(np.diag(ridge) + 2 * (x[on] * cost[on][:, None]).T @ x[on], gradient)
+        size, now = 1.0, loss(w)
+        while loss(w - size * step) > now - 1e-4 * size * (gradient @ step) and size > 1e-6:
+            size /= 2
+        w = w - size * step
+        if np.abs(size * step).max() < 1e-7:
             break
-        chosen.append(positive[i])
-        near = np.maximum(near, values[:, i])
-    close = Kernel(chosen)(pool).max(axis=1) if pool else np.zeros(0)
-    hard = [pool[i] for i in np.argsort(-close, kind="stable")[:600]]
-    negative = list(dict.fromkeys(hard + negative))
-    chosen += [negative[i] for i in np.linspace(0, len(negative) - 1, min(len(negative), LANDMARKS - len(chosen))).astype(int)] if negative else []
-    kernel = Kernel(list(dict.fromkeys(chosen)))
-    own = kernel(kernel.landmarks).astype(np.float64)
-    s, v = np.linalg.eigh((own + own.T) / 2)
-    white = v @ np.diag(1 / np.sqrt(np.maximum(s, 1e-3))) @ v.T
-    x = np.concatenate((kernel(positive), kernel(negative))) @ white
-    x = np.concatenate((x, np.ones((len(x), 1))), axis=1)
-    y = np.concatenate((np.ones(len(positive)), -np.ones(len(negative))))
-    cost = np.where(y > 0, 2.0, 1.0) * 20
-    w, alpha, q = np.zeros(x.shape[1]), np.zeros(len(x)), (x**2).sum(axis=1)
-    for _ in range(60):
-        for i in rng.permutation(len(x)):
-            step = np.clip(alpha[i] - (y[i] * (x[i] @ w) - 1) / q[i], 0, cost[i]) - alpha[i]
-            if step:
-                alpha[i] += step
-                w += step * y[i] * x[i]
-    return Machine(kernel, white @ w[:-1], w[-1])
-
-
-def cover(candidates: list[str], texts: list[list[int]], times: int = 3, most: int = 400) -> list[str]:
-    """Candidates that together meet each text ``times`` times, greedily by the texts that still need one: a word that only copies of one
-    text hold gains nothing once its insults are chosen. Whole words come before substrings (of GRAM letters)."""
-    held = np.zeros((len(candidates), len(texts)), bool)
-    for d, own in enumerate(texts):
-        held[own, d] = True
-    need, out = np.full(len(texts), times), []
-    for gram in (False, True):
-        rows = [i for i, c in enumerate(candidates) if c.startswith("~") == gram]
-        own = held[rows].astype(np.float32)
-        while len(out) < most and len(rows):
-            gain = own @ (need > 0).astype(np.float32)
-            i = int(np.argmax(gain))
-            if gain[i] < 2:
-                break
-            out.append(candidates[rows[i]].lstrip("~"))
-            need -= held[rows[i]]
-            own[i] = 0
-    return list(dict.fromkeys(out))
+    return w
+
+
+def _association(flat: np.ndarray, row: np.ndarray, y: np.ndarray, n_words: int) -> np.ndarray:
+    """How many standard deviations more often than by chance each word is in toxic texts; a few clean texts do not rule a word out."""
+    n, t, share = np.bincount(flat, minlength=n_words), np.bincount(flat, y[row], n_words), y.mean()
+    return (t - n * share) / np.sqrt(n * share * (1 - share) + 1)
+
+
+def _landmarks(words: list[str], score: np.ndarray, close_to: int = 24) -> list[str]:
+    """Words associated with toxic texts, each the best of those unlike the ones before, and clean words that resemble them."""
+    order = np.argsort(-score, kind="stable")
+    names = [words[i] for i in order[: 4 * LANDMARKS] if score[i] >= 2] or [words[order[0]]]
+    value = score[order[: len(names)]] / score[order[0]]
+    alike = Kernel(names)(names)
+    chosen, near = [0], alike[:, 0].copy()
+    while len(chosen) < min(LANDMARKS * 3 // 4, len(names)):
+        i = int(np.argmax(value * (1 - near)))
+        if near[i] > 0.95:
+            break
+        chosen.append(i)
+        near = np.maximum(near, alike[:, i])
+    own = [names[i] for i in chosen]
+    plain = [words[i] for i in np.flatnonzero(score <= 0)]
+    kernel = Kernel(own[:close_to])
+    resembles = Machine(kernel, np.ones(len(kernel.landmarks)), 0).margins(plain)
+    near_plain = [plain[i] for i in np.argsort(-resembles, kind="stable")[: 20 * (LANDMARKS - len(own))]]
+    return own + near_plain[:: max(1, len(near_plain) // max(1, LANDMARKS - len(own)))][: LANDMARKS - len(own)]
+
+
+def fit(texts: list[list[str]], labels: list[int]) -> Model:
+    """A model from the words of texts and their labels."""
+    y = np.array(labels)
+    known: dict[str, int] = {}
+    sets = [np.array([known.setdefault(w, len(known)) for w in sorted(set(t))], np.int64) for t in texts]
+    words = list(known)
+    size = np.array(list(map(len, sets)))
+    if not words or y.min() == y.max():
+        return Model(None)
+    flat, row = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
+    full = np.flatnonzero(size)
+    heads = (np.cumsum(size) - size)[full]
+    sign = np.where(y[full] == 1, 1.0, -1.0)
+
+    def top(value: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The word of the greatest value in each text, and that value."""
+        v = value[flat]
+        best = np.maximum.reduceat(v, heads)
+        hit = np.flatnonzero(v == np.repeat(best, size[full]))
+        return flat[hit[np.searchsorted(row[hit], full)]], best
+
+    score = _association(flat, row, y, len(words))
+    kernel = Kernel(list(dict.fromkeys(_landmarks(words, score))))
+    white = kernel.whitening()
+    held: dict[int, np.ndarray] = {}
+
+    def features(ids: np.ndarray) -> np.ndarray:
+        fresh = [i for i in dict.fromkeys(ids.tolist()) if i not in held]
+        held.update(zip(fresh, kernel([words[i][:PIECE] for i in fresh]) @ white, strict=True))
+        return np.concatenate((np.stack([held[i] for i in ids.tolist()]), np.ones((len(ids), 1))), axis=1)
+
+    toxic = np.isin(row, full[sign > 0])
+    flat_t, row_t = flat[toxic], row[toxic]
+
+    def witnesses(value: np.ndarray, most: int = 3) -> tuple[np.ndarray, np.ndarray]:
+        """Of each toxic text the word of the greatest value and the next ones that are associated with toxic labels; their shares of the text's cost."""
+        order = np.lexsort((flat_t, -value[flat_t], row_t))
+        ids, text = flat_t[order], row_t[order]
+        first = np.flatnonzero(np.concatenate(([True], text[1:] != text[:-1])))
+        place = np.arange(len(ids)) - np.repeat(first, np.diff(np.append(first, len(ids))))
+        take = (place == 0) | (place < most) & (score[ids] >= 2)
+        ids, text = ids[take], text[take]
+        return ids, 1 / np.bincount(text)[text]
+
+    shown, _ = top(score)
+    seen, part = witnesses(score)
+    hard: dict[int, int] = {}
+    weights, best = np.zeros(len(kernel.landmarks) + 1), np.inf
+    machine, margins = None, score
+    for turn in range(ROUNDS):
+        clean = shown[sign < 0]
+        for i, n in zip(*np.unique(clean, return_counts=True), strict=True):
+            hard[int(i)] = max(hard.get(int(i), 0), int(n))
+        ids = np.concatenate((seen, np.array(list(hard), np.int64)))
+        side = np.concatenate((np.ones(len(seen)), -np.ones(len(hard))))
+        cost = COST * np.concatenate((POSITIVE * part, np.array(list(hard.values()), float)))
+        weights = _squared_hinge(features(ids), side, cost, weights)
+        trial = Machine(kernel, white @ weights[:-1], weights[-1])
+        values = trial.margins(words)
+        shown, value = top(values)
+        seen, part = witnesses(values)
+        loss = (np.maximum(0, 1 - sign * value) ** 2).sum()
+        if machine is None or loss < best:
+            machine, margins = trial, values
+        if loss > best * 0.999 and turn > 3:
+            break
+        best = min(best, loss)
+    model = Model(machine)
+    model.head = _logistic(np.stack([_figures(margins[s].tolist()) for s in sets]), y)
+    return model
+
+
+def _figures(margins: list[float]) -> tuple[float]:
+    """Of a text: the greatest margin, between -1 and 1, where no loss is left."""
+    return (max(-1.0, min(1.0, max(margins, default=-1.0))),)
 
 
 class Model:
@@ -196,24 +287,24 @@ class Model:
     def __init__(self, machine: Machine | None, head: np.ndarray | None = None, most: int = 250_000) -> None:
         self.machine, self.head, self.most, self.cache = machine, head, most, {}
 
+    def __getstate__(self):
+        return self.machine, self.head, self.most
+
+    def __setstate__(self, state):
+        self.machine, self.head, self.most = state
+        self.cache = {}
+
     def describe(self, texts: list[str | None]) -> np.ndarray:
-        """Greatest and second margin, logarithms of the number of words well inside the margin and of the sum of positive margins."""
-        out = np.zeros((len(texts), 4))
         sets = [words_of(t) for t in texts]
-        if self.machine is not None:
-            cache = self.cache
-            if len(cache) > self.most:
-                cache.clear()
-            fresh = sorted({w for s in sets for w in s if w not in cache})
-            cache.update(zip(fresh, np.round(self.machine.margins(fresh), 4).tolist(), strict=True))
-            for i, s in enumerate(sets):
-                m = sorted((cache[w] for w in s), reverse=True)
-                m = [max(-2.0, min(2.0, v)) for v in m]
-                out[i] = (*(m + [-2.0, -2.0])[:2], np.log1p(sum(v > 0.5 for v in m)), np.log1p(sum(v for v in m if v > 0)))
-        return out
+        cache = self.cache
+        if len(cache) > self.most:
+            cache.clear()
+        fresh = sorted({w for s in sets for w in s if w not in cache})
+        cache.update(zip(fresh, np.round(self.machine.margins(fresh), 5).tolist(), strict=True))
+        return np.array([_figures([cache[w] for w in s]) for s in sets])
 
     def score(self, texts: list[str | None]) -> np.ndarray:
-        if self.machine is None or self.head is None:
+        if self.machine is None or self.head is None or not texts:
             return np.zeros(len(texts))
         z = np.concatenate((self.describe(texts), np.ones((len(texts), 1))), axis=1) @ self.head
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
@@ -234,74 +325,32 @@ def _loaded(model: bytes) -> Model:
     return pickle.loads(model)
 
 
-def terms_of(words: set[str]) -> set[str]:
-    """Words and, behind a tilde, their substrings of GRAM letters."""
-    return words | {"~" + w[i : i + GRAM] for w in words for i in range(len(w) - GRAM + 1)}
-
-
-def _counted(batches):
-    """Words and their substrings of GRAM letters, once a text."""
+def _worded(batches):
+    """The distinct words of each text, some texts at a time."""
     for whole in batches:
         for lo in range(0, whole.num_rows, 64):
             batch = whole.slice(lo, 64)
-            terms, toxic = [], []
-            for text, label in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                words = words_of(text)
-                own = terms_of(words)
-                terms += own
-                toxic += [label] * len(own)
-            yield pa.RecordBatch.from_arrays([pa.array(terms, pa.string()), pa.array(toxic, pa.int32())], ["term", "toxic"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([sorted(words_of(t)) for t in batch.column(1).to_pylist()], pa.list_(pa.string())), batch.column(2)], ["h", "words", "y"])
+
+
+def _fitted(batches):
+    """One row: the model of all rows that come, which are at most SAMPLE."""
+    rows = []
+    for batch in batches:
+        rows += zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)
+    rows.sort(key=lambda r: (r[0], r[2], r[1]))  # whatever order they came in
+    yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(fit([r[1] for r in rows], [r[2] for r in rows]) if rows else Model(None))], pa.binary())], ["model"])
 
 
 def train(labelled: DataFrame, sample: int = SAMPLE) -> Model:
-    """A model from (doc_id, text, toxic) rows, of which a sample of at most ``sample`` by hash of the id is read."""
-    rows = labelled.select(F.col("doc_id").alias("i"), "text", F.col("toxic").cast("int").alias("y")).where("y in (0, 1)")
-    ids = rows.select("i", "y").orderBy(F.xxhash64("i"), "i").limit(sample)
-    picked = rows.select("i", "text", "y").join(F.broadcast(ids.select("i").distinct()), "i", "left_semi").limit(sample).persist()
-    try:
-        n = {r["y"]: r["count"] for r in picked.groupBy("y").count().collect()}
-        if not n.get(0) or not n.get(1):
-            return Model(None)
-        share = n[1] / (n[0] + n[1])
-        terms = picked.select("text", "y").mapInArrow(_counted, "term string, toxic int").groupBy("term").agg(F.sum("toxic").alias("t"), F.count("*").alias("n")).where("n > 1").persist()
-        spectrum = {r["m"]: (r["k"], r["pure"]) for r in terms.groupBy(F.least("n", F.lit(60)).alias("m")).agg(F.count("*").alias("k"), F.sum((F.col("t") == F.col("n")).cast("int")).alias("pure")).collect()}
-        least = next((c for c in range(2, 61) if sum(k * share**m for m, (k, _) in spectrum.items() if m >= c) <= 0.05 * sum(p for m, (_, p) in spectrum.items() if m >= c)), 60)
-        pure = (F.col("n") - F.col("t") <= F.col("t") * 0.01) & (F.col("t") >= least)
-        positive = [r["term"] for r in terms.where(pure).orderBy(F.desc("t"), "term").limit(4_000).collect()]
-        clean = terms.where(F.col("t") <= F.col("n") * (share + (1 - share) * 0.25)).where(~F.startswith("term", F.lit("~")))
-        pool = [r["term"] for r in clean.orderBy(F.xxhash64("term"), "term").limit(20_000).collect()]
-        terms.unpersist()
-        if not positive or not pool:
-            return Model(None)
-        index = {t: i for i, t in enumerate(positive)}
-
-        def held(batches):
-            for batch in (b.slice(i, 64) for b in batches for i in range(0, b.num_rows, 64)):
-                rows = []
-                for text in batch.column(0).to_pylist():
-                    rows.append(sorted({index[x] for x in terms_of(words_of(text)) if x in index}))
-                yield pa.RecordBatch.from_arrays([pa.array(rows, pa.list_(pa.int32()))], ["terms"])
-
-        texts = [list(r["terms"]) for r in picked.where("y = 1").select("text").mapInArrow(held, "terms array<int>").collect()]
-        positive = cover(positive, sorted(t for t in texts if t))
-        if not positive:
-            return Model(None)
-        model = Model(fit_machine(positive, pool[:800], pool[800:]))
-        blob = labelled.sparkSession.sparkContext.broadcast(pickle.dumps(model))
-
-        def describe(batches):
-            m = _loaded(blob.value)
-            for batch in (b.slice(i, 64) for b in batches for i in range(0, b.num_rows, 64)):
-                x = m.describe(batch.column(0).to_pylist())
-                yield pa.RecordBatch.from_arrays([pa.array(x[:, 0]), pa.array(x[:, 1]), pa.array(x[:, 2]), pa.array(x[:, 3]), batch.column(1)], ["a", "b", "c", "d", "y"])
-
-        seen = np.array([tuple(r) for r in picked.select("text", "y").mapInArrow(describe, "a double, b double, c double, d double, y int").collect()])
-        seen = seen[np.lexsort(seen.T)]
-        model.head = _logistic(seen[:, :4], seen[:, 4])
-        model.cache = {}
-        return model
-    finally:
-        picked.unpersist()
+    """A model from (doc_id, text, toxic) rows, of which a sample of at most ``sample`` by hash of the id is read. Words are taken from texts in
+    parallel; the machine is fitted to them in one task."""
+    rows = labelled.select(F.xxhash64("doc_id").alias("h"), "text", F.col("toxic").cast("int").alias("y")).where("y in (0, 1)")
+    ids = rows.select("h").orderBy("h").limit(sample)
+    picked = rows.join(F.broadcast(ids.distinct()), "h", "left_semi")
+    worded = picked.select("h", "text", "y").mapInArrow(_worded, "h long, words array<string>, y int").orderBy("h").limit(sample)
+    got = worded.coalesce(1).mapInArrow(_fitted, "model binary").first()
+    return pickle.loads(bytes(got["model"])) if got else Model(None)
 
 
 def toxicity(model: Model, text: Column | str, spark) -> Column:

@@ -370,9 +370,10 @@ def test_machine_learns_from_labels_of_texts_alone():
         texts.append(w)
         labels.append(toxic)
     model = toxicity.fit(texts, labels)
-    score = lambda *w: float(model.score([" ".join((*plain[:10], *w))])[0])
-    assert all(score(w) >= 0.5 for w in ("scoundrel", "scoundxrel", "sco-und-rel", "s c o u n d r e l", "numskulls", "nuumskull"))
-    assert all(score(w) < 0.5 for w in ("", "scent", "number", "skilled"))
+    found = lambda w: float(model.describe([" ".join((*plain[:10], w))])[0, 0])
+    assert all(found(w) > 0.2 for w in ("scoundrel", "scoundxrel", "sco-und-rel", "s c o u n d r e l", "numskulls", "numsk*ll", "nuumskull"))
+    assert all(found(w) < -0.5 for w in ("", "scent", "number", "skilled"))
+    assert model.score([" ".join((*plain[:10], "scoundrel"))])[0] > 0.9 > 0.1 > model.score([" ".join(plain[:10])])[0]
     assert toxicity.fit([["a"]], [1]).machine is None
 
 

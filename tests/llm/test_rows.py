@@ -134,3 +134,39 @@ def test_tokens_equal_the_library(spark, data, edge_docs):
         assert rows[i].ids == ids, t
         assert rows[i].back == back
         assert tuple(rows[i].d) == (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(back.encode()).hexdigest())
+
+
+def merged(word, merges):
+    """The plain procedure: the earliest merge of all, leftmost first, until none applies."""
+    parts = [*word[:-1], word[-1] + tokens.END]
+    turn = {m: i for i, m in enumerate(merges)}
+    while True:
+        found = min(((turn[p], i) for i, p in enumerate(zip(parts, parts[1:])) if p in turn), default=None)
+        if found is None:
+            return parts
+        a, b = parts[found[1]], parts[found[1] + 1]
+        i, out = 0, []
+        while i < len(parts):
+            both = parts[i : i + 2] == [a, b]
+            out.append(a + b if both else parts[i])
+            i += 2 if both else 1
+        parts = out
+
+
+def test_automaton_of_random_merges():
+    rng = random.Random(12)
+    for _ in range(25):
+        base = [s + e for s in tokens._byte_symbols().values() for e in ("", tokens.END)]
+        vocab, merges, known = {t: i for i, t in enumerate(base)}, [], ["a", "b", "c", "a" + tokens.END, "b" + tokens.END, "c" + tokens.END]
+        for _ in range(rng.randint(1, 30)):
+            a, b = rng.choice([k for k in known if not k.endswith(tokens.END)]), rng.choice(known)
+            if (a, b) not in merges and a + b not in vocab:
+                merges.append((a, b))
+                vocab[a + b] = len(vocab)
+                known.append(a + b)
+        model = {"model": {"vocab": vocab, "merges": [list(m) for m in merges]}, "added_tokens": [{"content": "[X]", "id": len(vocab)}]}
+        automaton = tokens.Automaton(model)
+        for _ in range(60):
+            word = "".join(rng.choice("abc") for _ in range(rng.randint(1, 14)))
+            assert [automaton.labels[t] for t in automaton.walk(word)] == merged(word, merges)
+        assert automaton.encode("ab[X]a")[-2:] == [len(vocab), vocab["a" + tokens.END]]

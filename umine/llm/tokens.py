@@ -2,10 +2,14 @@
 
 The merges of a public tokenizer file are compiled into a deterministic automaton over tokens. It starts as one state with
 an arc for every base symbol. Each merge (a, b) -> c in turn adds one gadget: after an a that stands in the way of the
-merge, the b arc is cut, and an arc labelled c goes where b led. A state is therefore named by the last arc taken, its cuts
-by the right spine of that arc with the turn at which each part of the spine was used up, and likewise for left spines.
-The automaton accepts exactly the correct tokenization of each text, so encoding a pre-split word is a walk along arcs that
-spell the word, with the transition table filled as states are met; decoding emits the labels of the arcs.
+merge, the b arc is cut, and an arc labelled c goes where b led. There is one state for each arc label; its table holds the arcs
+cut at it and the turns at which they were, and for all others points to the state of its right part, of which it holds the cuts up to the turn
+at which that part was used up (default transitions; written out, the table would have two thousand million entries).
+
+The automaton accepts exactly the correct tokenization of each text, and what it accepts is closed under prefixes, so each prefix
+of a word ends in one state. Encoding reads a pre-split word once, one transition of a matcher of all arcs' spellings a symbol
+(trie and failure links, compiled as well), which yields the arcs that can end there; the one whose source is the state that the
+word had where it starts is taken. Nothing is tried again. Decoding emits the labels of the arcs.
 
 Edge cases: null and empty texts have no tokens and decode to the empty text; special tokens written in a text are encoded
 as such, as the library does; very long texts are encoded whole. Column functions: no clash with other columns.
@@ -53,7 +57,7 @@ class Automaton:
         self.symbols = _byte_symbols()
         self.cuts: dict[tuple[int, int], int] = {}
         self.parts: dict[int, tuple[int, int, int]] = {}  # token -> left part, right part, turn of its gadget
-        self.arcs: dict[str, int] = {}  # what an arc spells, a word's end as \0, -> token
+        self.arcs: dict[str, int] = {}  # what an arc spells, a word's end as \0, -> its label
         made = set()
         for s in self.symbols.values():
             for t, spelled in ((s, s), (s + END, s + "\0")):
@@ -66,13 +70,40 @@ class Automaton:
                 continue
             i, j, c = vocab[a], vocab[b], vocab[a + b]
             self._gadget(i, j, c, turn, made, (a + b).removesuffix(END) + "\0" * (a + b).endswith(END))
-        self.reach: dict[str, int] = {}  # longest arc by the first five characters it spells; other arcs have four at most
-        for spelled in self.arcs:
-            if len(spelled) > 4:
-                self.reach[spelled[:5]] = max(len(spelled), self.reach.get(spelled[:5], 0))
-        self.table: dict[int, bool] = {}
+        self.special_in = regex.compile("|".join(map(regex.escape, sorted(self.special, key=len, reverse=True)))) if self.special else None
+        self._match()
+        self.met: dict[int, bool] = {}  # transitions resolved through default ones
         self.pieces: dict[str, tuple[int, ...]] = {}
 
+    def _match(self) -> None:
+        """Compiles the matcher: next nodes by (node, symbol), failure links, and the arcs that end at each node with their lengths, longest first."""
+        self.next: dict[int, int] = {}
+        own, parent = [0], [(0, 0)]
+        for spelled, token in self.arcs.items():
+            node = 0
+            for ch in spelled:
+                key = node << 10 | ord(ch)
+                node = self.next.get(key, -1)
+                if node < 0:
+                    node = self.next[key] = len(own)
+                    own.append(-1)
+                    parent.append((key >> 10, ord(ch)))
+            own[node] = token
+        depth = [0] * len(own)
+        for node in range(1, len(own)):  # parents come first
+            depth[node] = depth[parent[node][0]] + 1
+        self.fail = [0] * len(own)
+        self.ends: list[tuple[tuple[int, int], ...]] = [()] * len(own)
+        for node in sorted(range(1, len(own)), key=depth.__getitem__):
+            up, symbol = parent[node]
+            if up:
+                at = self.fail[up]
+                while at and at << 10 | symbol not in self.next:
+                    at = self.fail[at]
+                self.fail[node] = self.next.get(at << 10 | symbol, 0)
+            shorter = self.ends[self.fail[node]]
+            self.ends[node] = ((own[node], depth[node]), *shorter) if own[node] >= 0 else shorter
+
     def _gadget(self, a: int, b: int, c: int, turn: int, made: set[int], spelled: str) -> None:
         """Cuts b after a from this turn on, and adds the arc c; an arc that no state can reach any more is not added."""
         reachable = a in made and b in made and self.allowed(a, b, turn)
@@ -83,7 +114,8 @@ class Automaton:
             self.arcs[spelled] = c
 
     def allowed(self, left: int, right: int, before: int = NEVER) -> bool:
-        """Whether the arc ``right`` leaves the state after ``left``, with the gadgets of the turns under ``before``."""
+        """Whether the arc ``right`` leaves the state after ``left``, with the gadgets of the turns under ``before``: along the state's default
+        transitions, and the parts of the arc that could have been merged before it was whole."""
         l, until = left, before
         while True:
             r, limit = right, before
@@ -101,44 +133,43 @@ class Automaton:
             l, until = p[1], min(until, p[2])
 
     def walk(self, word: str) -> tuple[int, ...]:
-        """Tokens of one pre-split word (bytes as symbols): the automaton's only path that spells it."""
-        s = word + "\0"
-        n, arcs, table, reach = len(s), self.arcs, self.table, self.reach
-        path: list[int] = []
-        ends: list[int] = []
-        dead: set[tuple[int, int]] = set()
-        at, state, k = 0, -1, min(reach.get(s[:5], 4), n)
-        while at < n:
-            found = -1
-            while k > 0:
-                t = arcs.get(s[at : at + k])
-                if t is not None and (at + k, t) not in dead:
-                    if state < 0:
-                        found = t
+        """Tokens of one pre-split word (bytes as symbols): the labels of the automaton's only path that spells it."""
+        symbols, ends, fail, met = self.next, self.ends, self.fail, self.met
+        node, state = 0, [-1]  # the state after each prefix
+        back = [0]
+        at = 0
+        for code in (*map(ord, word), 0):
+            at += 1
+            to = symbols.get(node << 10 | code)
+            while to is None and node:
+                node = fail[node]
+                to = symbols.get(node << 10 | code)
+            node = to or 0
+            for arc, size in ends[node]:
+                source = state[at - size]
+                if source < 0:
+                    if size == at:  # from the first state, which has all arcs
                         break
-                    key = state << 32 | t
-                    ok = table.get(key)
-                    if ok is None:
-                        if len(table) > 400_000:
-                            table.clear()
-                        ok = table[key] = self.allowed(state, t)
-                    if ok:
-                        found = t
-                        break
-                k -= 1
-            if found >= 0:
-                path.append(found)
-                ends.append(at)
-                at += k
-                state = found
-                k = min(reach.get(s[at : at + 5], 4), n - at)
+                    continue
+                key = source << 32 | arc
+                ok = met.get(key)
+                if ok is None:
+                    if len(met) > 400_000:
+                        met.clear()
+                    ok = met[key] = self.allowed(source, arc)
+                if ok:
+                    break
             else:
-                if not path:
-                    raise ValueError(f"no path spells {word!r}")
-                dead.add((at, path.pop()))
-                k = at - ends[-1] - 1
-                at = ends.pop()
-                state = path[-1] if path else -1
+                arc, size = -1, 0
+            state.append(arc)
+            back.append(size)
+        if state[at] < 0:
+            raise ValueError(f"no path spells {word!r}")
+        path = []
+        while at:
+            path.append(state[at])
+            at -= back[at]
+        path.reverse()
         return tuple(path)
 
     def piece(self, piece: str) -> tuple[int, ...]:
@@ -161,9 +192,9 @@ class Automaton:
 
     def parted(self, text: str) -> list[tuple[bool, str]]:
         """(whether special, part) of a text."""
-        if not self.special or "<|" not in text:
+        if self.special_in is None or not self.special_in.search(text):
             return [(False, text)]
-        found = regex.split("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")", text)
+        found = regex.split(f"({self.special_in.pattern})", text)
         return [(p in self.special, p) for p in found if p]
 
     def encode(self, text: str | None) -> list[int]:
@@ -221,7 +252,7 @@ def summary(model: bytes, text: str | None) -> tuple[int, str, str]:
     automaton, chunks = automaton_of(model), _chunks_of(model)
     if not text:
         return 0, "", ""
-    if ODD_SPACES.search(text) or "<|" in text:
+    if ODD_SPACES.search(text) or automaton.special_in is not None and automaton.special_in.search(text):
         ids = automaton.encode(text)
         return len(ids), " ".join(map(str, ids)), automaton.decode(ids)
     if not text.isascii():

@@ -310,6 +310,17 @@ def _with(docs: DataFrame, other: DataFrame, f: Callable, schema: str = PART) ->
 RESULT = "doc_id long, n_units long, n_removed long, n_spans long, kept_sha256 string"
 
 
+def _slices(data: np.ndarray, start: np.ndarray, size: np.ndarray, gap: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """Parts of ``data`` one after the other, each followed by ``gap`` zeros, and their offsets."""
+    offsets = np.concatenate(([0], np.cumsum(size + gap)))
+    out = np.zeros(offsets[-1], np.uint8)
+    to = np.arange(offsets[-1] - gap * len(size))
+    if gap:
+        to += gap * np.repeat(np.arange(len(size)), size)
+    out[to] = data[to + np.repeat(start - offsets[:-1], size)]
+    return out, offsets
+
+
 def _covered(n: int, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     d = np.zeros(n + 1, np.int32)
     np.add.at(d, starts, 1)
@@ -518,19 +529,23 @@ def remove_repeated_bytes(docs: DataFrame, least: int = 50, id_col: str = "doc_i
         order = np.argsort(a["whole"][take], kind="stable")
         take = take[order[_heads(a["whole"][take][order])]]
         parts = parts[np.searchsorted(sent, a["whole"][take])] if len(take) else np.zeros(0, np.uint32)
-        flat = c.data.tobytes()
-        body = [flat[s:e] for s, e in zip(a["start"][take].tolist(), a["end"][take].tolist(), strict=True)]
+        body, offsets = _slices(c.data, a["start"][take], a["end"][take] - a["start"][take])
         part = (a["whole"][take] >> U(20)) % np.maximum(parts, 1).astype(U)
         cols = [_bucket(a["key"][take], buckets).astype(np.int32), part.astype(np.int32), np.full(len(take), c.chunk), a["key"][take].view(np.int64), a["whole"][take].view(np.int64), c.ids[a["row"][take]], (a["at"] - a["start"])[take].astype(np.int32), parts.astype(np.int32)]
-        return pa.table([*map(pa.array, cols), pa.array(body, pa.binary())], names=names)
+        bodies = pa.Array.from_buffers(pa.binary(), len(take), [None, pa.py_buffer(offsets.astype(np.int32)), pa.py_buffer(body)])
+        return pa.table([*map(pa.array, cols), bodies], names=names)
 
     def compare(table: pa.Table) -> pa.Table:
         """Masks of the windows of each piece that a smaller id holds; some anchors' pieces at a time. Of anchors with several blocks also
         the windows that no smaller id in this block holds, for the buckets of their digests."""
         key = ids_of(arrow_of(table, "key"))
         order = np.argsort(key, kind="stable")
-        body = arrow_of(table, "body").to_pylist()
-        size = np.array([len(body[i]) + 1 for i in order], np.int64)
+        heads = _heads(key[order])
+        n = np.diff(np.append(heads, len(order)))
+        parts = ids_of(arrow_of(table, "parts"))
+        order = order[_spread(heads, n > 1, len(order)) | (parts[order] > 1)]  # a string alone at its anchor shares no window
+        raw, at = utf8(arrow_of(table, "body").cast(pa.binary()))
+        size = (np.diff(at) + 1)[order]
         ends = np.cumsum(size)
         doc, anchor, parts = (ids_of(arrow_of(table, n))[order] for n in ("doc", "anchor", "parts"))
         chunk, whole = ids_of(arrow_of(table, "chunk"))[order], ids_of(arrow_of(table, "whole"))[order]
@@ -541,20 +556,20 @@ def remove_repeated_bytes(docs: DataFrame, least: int = 50, id_col: str = "doc_i
         while lo < len(heads) - 1:
             hi = max(lo + 1, int(np.searchsorted(ends[heads[1:] - 1], ends[heads[lo]] - size[heads[lo]] + (2 << 20), "right")))
             i, j = heads[lo], heads[hi]
-            data = np.frombuffer(b"\0".join(body[x] for x in order[i:j]) + b"\0", np.uint8)
+            data, _ = _slices(raw, at[order[i:j]], size[i:j] - 1, 1)
             ranks, group = bwt.classes(data, least)
             owner = np.repeat(np.arange(i, j), size[i:j])
             begin = ends[i:j] - size[i:j] - (ends[i] - size[i])
             inner = np.arange(len(data)) - np.repeat(begin, size[i:j])
             ok = np.append(inner + least <= np.repeat(size[i:j], size[i:j]) - 1, False)[ranks]
-            at, group = ranks[ok], group[ok]
-            if len(at):
-                d = doc[owner[at]]
+            begins, group = ranks[ok], group[ok]
+            if len(begins):
+                d = doc[owner[begins]]
                 g = _heads(group)
                 smaller = d > _spread(g, np.minimum.reduceat(d, g), len(d))
-                seen = at[smaller]
+                seen = begins[smaller]
                 np.bitwise_or.at(masks, owner[seen], U(1) << (inner[seen] - anchor[owner[seen]] + reach).astype(U))
-                rest = at[~smaller & (parts[owner[at]] > 1)]
+                rest = begins[~smaller & (parts[owner[begins]] > 1)]
                 if len(rest):
                     digests = [Sequences(v[data], np.array([0, len(data)]), f).hash(rest, rest + least) for f, v in enumerate((BYTE_VALUES, MORE_VALUES))]
                     o = owner[rest]

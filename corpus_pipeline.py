@@ -34,7 +34,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Word 5-shingles, similarity 0.8. Rows are told apart by a number of their own, so rows with one id (or none) are judged by their texts."""
-    rows = cut(docs.select(F.monotonically_increasing_id().alias("row"), *COLUMNS))
+    rows = _stored(spark, docs.select(F.monotonically_increasing_id().alias("row"), *COLUMNS))
     gone = near_dup.near_duplicates(rows, SIMILAR, id_col="row").where("not kept").select(F.col("doc_id").alias("row"))
     return _without(rows, gone, ["row"]).select(*COLUMNS)
 

@@ -22,6 +22,7 @@ HEADLINE = ("u1_item_esup", "u3_pair_esup", "u1_profile", "u8_profile", "u1_tail
 #: Experiments: workload and settings (minimum support as a share, tau, share of the transactions).
 SWEEPS = {
     "minsup": [("u7k8", r, 0.9, 1.0) for r in (0.4, 0.26, 0.13, 0.07)] + [("u3", r, 0.9, 1.0) for r in (0.4, 0.3, 0.25)] + [("u5", r, 0.9, 1.0) for r in (0.6, 0.35, 0.2)],
+    "dense": [("connect4", r, 0.9, 1.0) for r in (0.6, 0.55, 0.5, 0.4)],
     "size": [("u6", 0.1, 0.9, s) for s in (0.0625, 0.25, 1.0)],
     "tau": [("u5", 0.3, t, 1.0) for t in (1e-5, 1e-3, 1e-1)],
 }
@@ -34,7 +35,7 @@ def miner_costs(spark, sf_dir: str) -> dict:
     for name, settings in SWEEPS.items():
         for u, rel, tau, share in settings:
             if (u, share) not in tables:
-                whole = workloads.WORKLOADS[u](spark, sf_dir)
+                whole = workloads.WORKLOADS[u](spark, sf_dir) if u in workloads.WORKLOADS else queries.synthetic(spark, sf_dir, u, skew=8.0)
                 tables[u, share] = whole if share == 1 else whole.first(share)
                 tables[u, share].df.persist().count()
             got = {}
@@ -45,7 +46,7 @@ def miner_costs(spark, sf_dir: str) -> dict:
                     got[algorithm] = "not finished"
                     continue
                 got[algorithm] = {k: round(m[k], 4) for k in ("wall_s", "nodes", "exact_calls", "maximal", "model_bytes")}
-                if u != "u3":
+                if u not in ("u3", "connect4"):
                     got[algorithm]["peak_alloc_mb"] = round(metrics.run_costs(tables[u, share], p, algorithm, True)["peak_alloc_mb"], 3)
             own = got["range_pruned"]["wall_s"]
             got["speedup"] = {k: round(metrics.speedup(v["wall_s"], own), 1) for k, v in got.items() if k != "range_pruned" and isinstance(v, dict)}

@@ -580,12 +580,12 @@ _add("u1_bounds_sql", _sql_bounds, ORACLES["u1_bounds_items"])
 _TABLE2 = (("t25i15", 320_002, 994, 1, 26, 67, 0.87, 0.27), ("t40i10", 100_000, 1_000, 4, 39, 77, 0.79, 0.61), ("kosarak", 990_002, 41_270, 1, 8, 2_498, 0.5, 0.28), ("accidents", 340_183, 468, 18, 33, 51, 0.5, 0.58), ("connect4", 67_557, 129, 43, 43, 43, 0.78, 0.65))
 
 
-def synthetic(spark: SparkSession, sf_dir: str, name: str, force: str = "clip") -> UncertainDB:
+def synthetic(spark: SparkSession, sf_dir: str, name: str, force: str = "clip", skew: float = 1.0) -> UncertainDB:
     """A stand-in of a published data set at the scale of the given tables (orders hold 1.5 million rows at scale 1), with as many transactions at
-    least as let nearly every item occur."""
+    least as let nearly every item occur. The published figures say nothing of how unevenly items occur: ``skew``."""
     scale = min(1.0, workloads.table(spark, sf_dir, "orders").count() / 1_500_000)
     _, n, items, low, length, high, mean, var = next(t for t in _TABLE2 if t[0] == name)
-    return io.synth(spark, min(n, max(int(n * scale), 5 * items // length)), items, length, mean, var, force=force, min_len=low, max_len=high)
+    return io.synth(spark, min(n, max(int(n * scale), 5 * items // length)), items, length, mean, var, force=force, min_len=low, max_len=high, skew=skew)
 
 
 def _synth(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -128,9 +128,53 @@ def op10_block_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.col("n_units").alias("n_words"), "n_removed", "kept_sha256", "n_spans")
 
 
+#: Words of a text, as the contracts define them.
+_WORDS = r"regexp_extract_all({}, '[^\x20\x09-\x0D]+')"
+
+OP1_SQL = f"""
+WITH RECURSIVE w AS (SELECT doc_id, {_WORDS.format("translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')")} AS w FROM documents),
+shingles AS (SELECT DISTINCT doc_id, array_to_string(w[i : i + 4], ' ') AS s FROM w, LATERAL (SELECT unnest(range(1, greatest(1, CAST(len(w) AS BIGINT) - 4) + 1)) AS i) WHERE len(w) > 0),
+sizes AS (SELECT doc_id, count(*) AS n FROM shingles GROUP BY doc_id),
+common AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS n FROM shingles a JOIN shingles b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY ALL),
+one AS (SELECT a, b FROM common JOIN sizes x ON a = x.doc_id JOIN sizes y ON b = y.doc_id WHERE 100 * common.n >= 85 * (x.n + y.n - common.n)),
+links AS (SELECT a, b FROM one UNION ALL SELECT b, a FROM one),
+reach AS (SELECT a, b FROM links UNION SELECT r.a, l.b FROM reach r JOIN links l ON r.b = l.a),
+low AS (SELECT a, min(b) AS m FROM reach GROUP BY a)
+SELECT d.doc_id, coalesce(n, 0) AS n_shingles, least(d.doc_id, coalesce(m, d.doc_id)) AS component_id, d.doc_id = least(d.doc_id, coalesce(m, d.doc_id)) AS kept
+FROM documents d LEFT JOIN sizes USING (doc_id) LEFT JOIN low ON low.a = d.doc_id
+"""
+
+OP2_SQL = """
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, CAST(strlen(coalesce(text, '')) AS BIGINT) AS n FROM documents),
+win AS (SELECT doc_id, i, substr(h, 2 * i + 1, 100) AS s FROM d, LATERAL (SELECT unnest(range(0, n - 49)) AS i) WHERE n >= 50),
+least_id AS (SELECT s, min(doc_id) AS m FROM win GROUP BY s HAVING min(doc_id) < max(doc_id)),
+hit AS (SELECT doc_id, i FROM win JOIN least_id USING (s) WHERE doc_id > m),
+fresh AS (SELECT *, CASE WHEN i <= lag(i) OVER (PARTITION BY doc_id ORDER BY i) + 50 THEN 0 ELSE 1 END AS new FROM hit),
+runs AS (SELECT doc_id, min(i) AS lo, max(i) + 50 AS hi FROM (SELECT *, sum(new) OVER (PARTITION BY doc_id ORDER BY i) AS g FROM fresh) GROUP BY doc_id, g),
+gaps AS (SELECT doc_id, coalesce(lag(hi) OVER (PARTITION BY doc_id ORDER BY lo), 0) AS lo, lo AS hi FROM runs
+         UNION ALL SELECT doc_id, coalesce(max(runs.hi), 0), max(n) FROM d LEFT JOIN runs USING (doc_id) GROUP BY doc_id),
+kept AS (SELECT doc_id, string_agg(substr(h, 2 * lo + 1, 2 * (hi - lo)), '' ORDER BY lo, hi) AS k FROM gaps JOIN d USING (doc_id) GROUP BY doc_id),
+gone AS (SELECT doc_id, CAST(sum(hi - lo) AS BIGINT) AS n_removed, count(*) AS n_spans FROM runs GROUP BY doc_id)
+SELECT d.doc_id, n AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans, sha256(unhex(k)) AS kept_sha256
+FROM d LEFT JOIN kept USING (doc_id) LEFT JOIN gone USING (doc_id)
+"""
+
+OP10_SQL = f"""
+WITH d AS (SELECT doc_id, {_WORDS.format("coalesce(text, '')")} AS w FROM documents),
+win AS (SELECT doc_id, i, array_to_string(w[i : i + 19], ' ') AS s FROM d, LATERAL (SELECT unnest(range(1, CAST(len(w) AS BIGINT) - 18)) AS i) WHERE len(w) >= 20),
+again AS (SELECT doc_id, i FROM (SELECT *, row_number() OVER (PARTITION BY s ORDER BY doc_id, i) AS k FROM win) WHERE k > 1),
+gone AS (SELECT DISTINCT doc_id, i + k AS p FROM again, range(0, 20) r(k)),
+words AS (SELECT doc_id, unnest(range(1, CAST(len(w) AS BIGINT) + 1)) AS p, unnest(w) AS word FROM d),
+marked AS (SELECT words.*, gone.p IS NOT NULL AS g, coalesce(lag(gone.p IS NOT NULL) OVER (PARTITION BY words.doc_id ORDER BY words.p), false) AS before FROM words LEFT JOIN gone USING (doc_id, p)),
+kept AS (SELECT doc_id, count(*) FILTER (g) AS n_removed, count(*) FILTER (g AND NOT before) AS n_spans, string_agg(word, ' ' ORDER BY p) FILTER (NOT g) AS k FROM marked GROUP BY doc_id)
+SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_removed, 0) AS n_removed, sha256(coalesce(k, '')) AS kept_sha256, coalesce(n_spans, 0) AS n_spans
+FROM d LEFT JOIN kept USING (doc_id)
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (op1_minhash_forest, op2_suffix_dedup, op3_pq_embeddings, op4_secret_scan, op5_lpt_sharding, op6_bpe_automaton, op7_temporal_urls, op8_toxicity_svm, op9_template_leaks, op10_block_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_pq_embeddings": OP3_SQL, "op7_temporal_urls": OP7_SQL}
+    return {"op1_minhash_forest": OP1_SQL, "op2_suffix_dedup": OP2_SQL, "op3_pq_embeddings": OP3_SQL, "op7_temporal_urls": OP7_SQL, "op10_block_dedup": OP10_SQL}

@@ -6,7 +6,7 @@ elsewhere; only around these are longer strings compared. A string that every do
 so it is no hot key, and texts are shuffled once.
 
 Anchors are candidates only. Word windows are equal if two independent 64-bit hashes are, made from two independent 64-bit values of
-each word. Byte strings are compared by their bytes, within one anchor; copies of a whole string (the windows around one place of an anchor) are
+each word (a chunk finds its own windows again by 96 bits of them). Byte strings are compared by their bytes, within one anchor; copies of a whole string (the windows around one place of an anchor) are
 told by 64 bits of hash besides the anchor's own, and windows of anchors with very many strings, across their blocks, by 128 bits.
 
 Edge cases: null and empty texts have no units and lose nothing; texts shorter than the least length lose nothing; a null id
@@ -386,7 +386,7 @@ def remove_repeated_words(docs: DataFrame, window: int = 20, id_col: str = "doc_
         first = order[_heads(whole[order], second[order])]
         p, whole, second = p[first], whole[first], second[first]
         b = _bucket(whole, buckets)
-        order = np.argsort(b, kind="stable")
+        order = np.lexsort((p, b))  # places in the order of the text take few bytes
         p, whole, second = p[order], whole[order], second[order]
         row = seq.doc[p]
         return _parts(c.chunk, b[order], whole, second, c.ids[row], c.th[row], (p - offsets[row]).astype(np.uint32))
@@ -400,7 +400,7 @@ def remove_repeated_words(docs: DataFrame, window: int = 20, id_col: str = "doc_
         hit = _after(_heads(whole, second), *(x[order] for x in place))
         chunk, whole, second = chunk[hit], whole[hit], second[hit]
         order = np.argsort(chunk, kind="stable")
-        return _parts(chunk[order], bucket, whole[order], second[order])
+        return _parts(chunk[order], bucket, whole[order], (second[order] & LOW).astype(np.uint32))
 
     def remove(c: _Chunk | None, table: pa.Table) -> pa.Table:
         schema = [n.split()[0] for n in (RESULT + (", kept_text string" if texts else "")).split(", ")]
@@ -415,8 +415,8 @@ def remove_repeated_words(docs: DataFrame, window: int = 20, id_col: str = "doc_
         again = np.empty(len(p), bool)
         again[order] = _after(_heads(whole[order], second[order]), c.ids[row], c.th[row], p[order] - offsets[row])
         if table.num_rows:
-            got = [_unpack(x, "uint64", "uint64") for x in arrow_of(table, "payload").to_pylist()]
-            again |= _among_pairs(whole, second, np.concatenate([g[0] for g in got]), np.concatenate([g[1] for g in got]))
+            got = [_unpack(x, "uint64", "uint32") for x in arrow_of(table, "payload").to_pylist()]
+            again |= _among_pairs(whole, second & LOW, np.concatenate([g[0] for g in got]), np.concatenate([g[1] for g in got]).astype(U))
         gone = _covered(seq.n, p[again], p[again] + window)
         kept = _joined(c, starts, ends, offsets, ~gone)
         out = _result(c, offsets, gone, kept)

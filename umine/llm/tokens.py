@@ -32,6 +32,7 @@ from .common import only_cache
 #: Fixed values of the file's format: the mark of a word's end, and the pattern of its pre-tokenizer.
 END = "</w>"
 PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\p{White_Space}\p{L}\p{N}]+")
+PUNCTUATION = frozenset(".,;:!?)")  # marks that are a piece of their own after letters
 NEVER = 1 << 62
 ODD_SPACES = regex.compile("[\x1c-\x1f]")
 
@@ -71,8 +72,8 @@ class Automaton:
             i, j, c = vocab[a], vocab[b], vocab[a + b]
             self._gadget(i, j, c, turn, made, (a + b).removesuffix(END) + "\0" * (a + b).endswith(END))
         self.special_in = regex.compile("|".join(map(regex.escape, sorted(self.special, key=len, reverse=True)))) if self.special else None
+        self.met: list[dict[int, bool] | None] = [None] * (max(self.labels, default=0) + 1)  # by arc: transitions resolved through default ones
         self._match()
-        self.met: dict[int, bool] = {}  # transitions resolved through default ones
         self.pieces: dict[str, tuple[int, ...]] = {}
 
     def _match(self) -> None:
@@ -103,6 +104,34 @@ class Automaton:
                 self.fail[node] = self.next.get(at << 10 | symbol, 0)
             shorter = self.ends[self.fail[node]]
             self.ends[node] = ((own[node], depth[node]), *shorter) if own[node] >= 0 else shorter
+        # What a node spells is a prefix of the words that get to it without a failure: their state there is compiled too.
+        self.first: list[tuple[int, int]] = [(-1, 0)] * len(own)
+        for node in sorted(range(1, len(own)), key=depth.__getitem__):
+            above = [node]
+            while above[-1]:
+                above.append(parent[above[-1]][0])
+            states = [self.first[n][0] for n in above[:0:-1]]
+            self.first[node] = self._arc(self.ends[node], states, depth[node])
+
+    def _arc(self, ends: tuple[tuple[int, int], ...], states: list[int], at: int) -> tuple[int, int]:
+        """Of the arcs that can end at ``at`` the one whose source is the state where it starts, and its length."""
+        for arc, size in ends:
+            source = states[at - size]
+            if source < 0:
+                if size == at:  # from the first state, which has all arcs
+                    return arc, size
+                continue
+            met = self.met[arc]
+            if met is None:
+                met = self.met[arc] = {}
+            ok = met.get(source)
+            if ok is None:
+                if len(met) > 10_000:
+                    met.clear()
+                ok = met[source] = self.allowed(source, arc)
+            if ok:
+                return arc, size
+        return -1, 0
 
     def _gadget(self, a: int, b: int, c: int, turn: int, made: set[int], spelled: str) -> None:
         """Cuts b after a from this turn on, and adds the arc c; an arc that no state can reach any more is not added."""
@@ -134,33 +163,33 @@ class Automaton:
 
     def walk(self, word: str) -> tuple[int, ...]:
         """Tokens of one pre-split word (bytes as symbols): the labels of the automaton's only path that spells it."""
-        symbols, ends, fail, met = self.next, self.ends, self.fail, self.met
-        node, state = 0, [-1]  # the state after each prefix
-        back = [0]
-        at = 0
-        for code in (*map(ord, word), 0):
+        symbols, ends, fail, first, pick, met = self.next, self.ends, self.fail, self.first, self._arc, self.met
+        codes = (*map(ord, word), 0)
+        node, at, n = 0, 0, len(codes)
+        state, back = [-1], [0]  # after each prefix
+        while at < n:
+            to = symbols.get(node << 10 | codes[at])
+            if to is None:
+                break
+            node = to
+            arc, size = first[node]
+            state.append(arc)
+            back.append(size)
             at += 1
+        while at < n:
+            code = codes[at]
             to = symbols.get(node << 10 | code)
             while to is None and node:
                 node = fail[node]
                 to = symbols.get(node << 10 | code)
             node = to or 0
-            for arc, size in ends[node]:
-                source = state[at - size]
-                if source < 0:
-                    if size == at:  # from the first state, which has all arcs
-                        break
-                    continue
-                key = source << 32 | arc
-                ok = met.get(key)
-                if ok is None:
-                    if len(met) > 400_000:
-                        met.clear()
-                    ok = met[key] = self.allowed(source, arc)
-                if ok:
+            at += 1
+            for arc, size in ends[node]:  # mostly known transitions
+                known = met[arc]
+                if known is not None and known.get(state[at - size]):
                     break
             else:
-                arc, size = -1, 0
+                arc, size = pick(ends[node], state, at)
             state.append(arc)
             back.append(size)
         if state[at] < 0:
@@ -211,14 +240,19 @@ class Automaton:
 class _Chunks(dict):
     """Ids and labels of parts between white space; bounded, in two generations."""
 
-    def __init__(self, automaton: Automaton, most: int = 130_000) -> None:
+    def __init__(self, automaton: Automaton, most: int = 240_000) -> None:
         super().__init__()
         self.automaton, self.most, self.old = automaton, most, {}
 
     def __missing__(self, chunk: str) -> tuple[str, str]:
         got = self.old.get(chunk)
         if got is None:
-            pieces = (chunk,) if chunk.isalpha() else PIECES.findall(chunk)
+            if chunk.isalpha():
+                pieces = (chunk,)
+            elif chunk[-1] in PUNCTUATION and chunk[:-1].isalpha():
+                pieces = chunk[:-1], chunk[-1]
+            else:
+                pieces = PIECES.findall(chunk)
             if len(pieces) == 1 and pieces[0] == chunk:
                 ids, labels = self.automaton.word(chunk), self.automaton.labels
                 got = " ".join(map(str, ids)), " ".join([labels[i] for i in ids])

@@ -283,6 +283,10 @@ def test_recorded_nodes_and_memory(spark, data):
     assert nodes["visited"] == value(by["none"], "nodes") > nodes["frequent"] >= value(by["none"], "maximal") > nodes["none"] == 0
     assert len({tuple(sorted(found(r))) for r in by.values()}) == 1
     assert value(by["visited"], "model_bytes") > value(by["none"], "model_bytes") > 0 and value(by["none"], "peak_alloc_mb") > 0
+    full = miners.mine(udb, MiningParams(min_sup_rel=0.3, keep_tree="full"))
+    assert full.tree.count() == miners.frequent(udb, MiningParams(min_sup_rel=0.3)).count() >= nodes["frequent"] and found(full) == found(by["none"])
+    example = miners.mine(queries.example(spark), MiningParams(min_sup=3, keep_tree="full"))
+    assert example.tree.count() == 13 and example.mpfi.count() == 3
     row = by["visited"].tree.where("esup is not null").first()
     assert abs(row.lb - bounds.lower_value(row.esup, 0.1)) < 1e-9 and abs(row.ub - bounds.upper_value(row.esup, 0.1)) < 1e-9
 

@@ -521,6 +521,8 @@ def mine(udb: UncertainDB, params: MiningParams, engine: str = "auto", algorithm
     out = _named(raw, _small(dictionary), params.tau)
     if engine == "prefix":
         out.mpfi = maximal_only(out.mpfi)
+    if params.keep_tree == "full":
+        out.tree = mine(UncertainDB(udb.df, n), replace(params, keep_tree="frequent"), "frontier" if engine == "prefix" else engine, "levelwise", tuple_model, local_bytes=local_bytes, task_bytes=task_bytes).tree
     return out
 
 

@@ -8,7 +8,7 @@ from dataclasses import dataclass, replace
 BOUNDS = ("both", "upper", "lower", "none")
 SUFFIX_RULES = ("exact_suffix", "head_tail", "off")
 EXACT = ("tree", "dp", "tail_dp", "charfn", "auto")
-KEEP = ("visited", "frequent", "none")
+KEEP = ("visited", "frequent", "full", "none")
 ORDERS = ("esup", "sup", "psup", "esup_desc", "label")
 
 
@@ -16,8 +16,8 @@ ORDERS = ("esup", "sup", "psup", "esup_desc", "label")
 class MiningParams:
     """``min_sup`` (a count) or ``min_sup_rel`` (a share of all transactions); an itemset is frequent if P(support >= min_sup) > tau.
 
-    ``keep_tree`` says which nodes a search records: all that it looked at, the frequent ones, or none, which bounds the memory of a long
-    search (the full lattice comes from ``brute_force`` or the level-wise miner). ``exact`` is the method for undecided itemsets. The
+    ``keep_tree`` says which nodes a result holds: all that the search looked at, the frequent ones among them, ``full`` for all frequent
+    itemsets (which pruning skips, so a level-wise search adds them), or none, which bounds the memory of a long search. ``exact`` is the method for undecided itemsets. The
     other fields switch single prunings, for ablations; they change costs, never results.
     """
 

@@ -399,7 +399,7 @@ def test_toxicity_on_held_out_rows(spark, edge_docs):
     test = [(i, y) for i, _, y in rows if zlib.crc32(str(i).encode()) % 5 == 0]
     assert sum((got[i] >= 0.5) == bool(y) for i, y in test) / len(test) > 0.97
     assert all(r.s < 0.5 for r in edge_docs.select(toxicity.toxicity(model, "text", spark).alias("s")).collect())
-    odd = docs.unionByName(docs.select("doc_id", F.lit(None).cast("string").alias("text"), "lang", "source", "toxic").limit(40)).unionByName(docs.select("doc_id", F.lit("").alias("text"), "lang", "source", "toxic").limit(40))
+    odd = docs.unionByName(docs.withColumn("text", F.lit(None).cast("string")).limit(40)).unionByName(docs.withColumn("text", F.lit("")).limit(40))
     again = toxicity.train_on(odd, labels)
     assert sum(r.s >= 0.5 for r in docs.select(toxicity.toxicity(again, "text", spark).alias("s")).collect()) > 50
     empty = toxicity.train_on(docs.withColumn("text", F.lit("")), labels)

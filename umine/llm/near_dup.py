@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, MISSING_ID, U, Sequences, arrow_of, blocks, components, cut, ids_of, mix, only_in, partitions, utf8, word_spans, word_values
+from .common import LOWER, MISSING_ID, U, Sequences, blocks, components, cut, ids_of, mix, only_in, partitions, utf8, word_spans, word_values
 
 TREES, DEPTH, SHALLOW, REGION = 16, 6, 3, 32
 _FACTORS = mix(np.arange(1, TREES * DEPTH + 1, dtype=U) * U(0xBF58476D1CE4E5B9)) | U(1)

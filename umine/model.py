@@ -63,10 +63,3 @@ class UncertainDB:
         keep = max(1, int(self.n * share))
         tids = self.df.select("tid").distinct().orderBy("tid").limit(keep).agg(F.max("tid")).first()[0]
         return UncertainDB(self.df.where(F.col("tid") <= tids), keep)
-
-    def only(self, items: DataFrame) -> UncertainDB:
-        """With the items of ``items`` (a small, counted dictionary is broadcast); n stays."""
-        n = self.n
-        small = items.limit(200_001).count() <= 200_000
-        items = items.select("item")
-        return UncertainDB(self.df.join(F.broadcast(items) if small else items, "item", "left_semi"), n)

@@ -240,7 +240,7 @@ class Automaton:
 class _Chunks(dict):
     """Ids and labels of parts between white space; bounded, in two generations."""
 
-    def __init__(self, automaton: Automaton, most: int = 240_000) -> None:
+    def __init__(self, automaton: Automaton, most: int = 170_000) -> None:
         super().__init__()
         self.automaton, self.most, self.old = automaton, most, {}
 

@@ -204,16 +204,36 @@ def _landmarks(words: list[str], score: np.ndarray, close_to: int = 24) -> list[
     return own + near_plain[:: max(1, len(near_plain) // max(1, LANDMARKS - len(own)))][: LANDMARKS - len(own)]
 
 
+class _Vocabulary:
+    """Numbers of words, so that each is held once."""
+
+    def __init__(self) -> None:
+        self.known: dict[str, int] = {}
+
+    def numbers(self, words: list[str]) -> np.ndarray:
+        return np.fromiter((self.known.setdefault(w, len(self.known)) for w in words), np.int32, len(words))
+
+    def in_order(self, sets: list[np.ndarray]) -> tuple[list[str], list[np.ndarray]]:
+        """The words in alphabetical order, and the sets by that order: whatever order they came in."""
+        words = sorted(self.known)
+        place = np.empty(len(words), np.int32)
+        place[[self.known[w] for w in words]] = np.arange(len(words), dtype=np.int32)
+        return words, [np.unique(place[s]) for s in sets]
+
+
 def fit(texts: list[list[str]], labels: list[int]) -> Model:
     """A model from the words of texts and their labels."""
+    known = _Vocabulary()
+    return fit_sets(*known.in_order([known.numbers(t) for t in texts]), labels)
+
+
+def fit_sets(words: list[str], sets: list[np.ndarray], labels: list[int]) -> Model:
+    """A model from sets of word numbers and the labels of their texts."""
     y = np.array(labels)
-    known: dict[str, int] = {}
-    sets = [np.array([known.setdefault(w, len(known)) for w in sorted(set(t))], np.int64) for t in texts]
-    words = list(known)
     size = np.array(list(map(len, sets)))
     if not words or y.min() == y.max():
         return Model(None)
-    flat, row = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
+    flat, row = np.concatenate(sets), np.repeat(np.arange(len(sets), dtype=np.int32), size)
     full = np.flatnonzero(size)
     heads = (np.cumsum(size) - size)[full]
     sign = np.where(y[full] == 1, 1.0, -1.0)
@@ -284,7 +304,7 @@ def _figures(margins: list[float]) -> tuple[float]:
 class Model:
     """Scores of texts. The word cache is bounded and belongs to one worker process."""
 
-    def __init__(self, machine: Machine | None, head: np.ndarray | None = None, most: int = 250_000) -> None:
+    def __init__(self, machine: Machine | None, head: np.ndarray | None = None, most: int = 120_000) -> None:
         self.machine, self.head, self.most, self.cache = machine, head, most, {}
 
     def __getstate__(self):
@@ -334,12 +354,17 @@ def _worded(batches):
 
 
 def _fitted(batches):
-    """One row: the model of all rows that come, which are at most SAMPLE."""
-    rows = []
+    """One row: the model of all rows that come, which are at most SAMPLE. Only numbers of their words are held."""
+    only_cache("fit", lambda: None)
+    known, keys, sets, labels = _Vocabulary(), [], [], []
     for batch in batches:
-        rows += zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)
-    rows.sort(key=lambda r: (r[0], r[2], r[1]))  # whatever order they came in
-    yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(fit([r[1] for r in rows], [r[2] for r in rows]) if rows else Model(None))], pa.binary())], ["model"])
+        keys += batch.column(0).to_pylist()
+        labels += batch.column(2).to_pylist()
+        sets += [known.numbers(w.as_py()) for w in batch.column(1)]
+    words, sets = known.in_order(sets)
+    order = sorted(range(len(sets)), key=lambda i: (keys[i], labels[i], sets[i].tobytes()))  # whatever order they came in
+    model = fit_sets(words, [sets[i] for i in order], [labels[i] for i in order]) if sets else Model(None)
+    yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(model)], pa.binary())], ["model"])
 
 
 def train(labelled: DataFrame, sample: int = SAMPLE) -> Model:

@@ -255,6 +255,11 @@ def test_a_table_over_the_bound_is_never_sent_to_one_task(spark, data, monkeypat
     assert found(miners.mine(udb, p, local_bytes=100, task_bytes=0)) == want == found(miners.mine(udb, p, local_bytes=100))
     assert found(miners.mine(udb, p, "auto", "levelwise", local_bytes=100)) == want and not one_task
     assert found(miners.mine(udb, p)) == want and len(one_task) == 1
+    projections = []
+    monkeypatch.setattr(miners, "_projections", lambda *a, own=miners._projections: projections.append(a) or own(*a))
+    assert found(miners.mine(udb, p, local_bytes=100)) == want and len(projections) == 1
+    monkeypatch.setattr(miners, "PROJECTED", 2)  # seven items a transaction make four rows of each
+    assert found(miners.mine(udb, p, local_bytes=100)) == want and len(projections) == 1
 
 
 def test_large_projections_are_split_by_pairs(spark, data):

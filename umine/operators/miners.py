@@ -29,6 +29,8 @@ from .coverage import CoverSet, maximal_only
 ENGINES = ("local", "prefix", "frontier")
 #: Bytes of a row (rank, tid, p) in a task, and the most that one task may be given: a whole table, or one projection.
 ROW_BYTES, LOCAL_BYTES, TASK_BYTES = 24, 256 << 20, 256 << 20
+#: Projections that ``auto`` makes have at most this many times the rows of the table.
+PROJECTED = 32
 #: Dictionaries of items are broadcast up to this many rows.
 DICTIONARY_ROWS = 200_000
 
@@ -488,7 +490,8 @@ def mine(udb: UncertainDB, params: MiningParams, engine: str = "auto", algorithm
         lam = params.resolve(n).min_sup
         items = cut(rank_items(UncertainDB(table, n), params, lam, prune=algorithm != "brute_force"))
         n_items, rows, most = items.agg(F.count("*"), F.coalesce(F.sum("sup"), F.lit(0)), F.coalesce(F.max("sup"), F.lit(0))).first()
-        if engine == "auto":
+        chosen = engine == "auto"
+        if chosen:
             engine = choose_engine(rows, most, n, local_bytes, task_bytes)
             if engine == "prefix" and algorithm != "depth_first":
                 engine = "frontier"
@@ -496,6 +499,10 @@ def mine(udb: UncertainDB, params: MiningParams, engine: str = "auto", algorithm
             raise ValueError(f"{rows} rows are too many for one task")
         dictionary = items.select("item", "rank")
         ranked = table.join(_small(dictionary), "item").select("tid", "rank", "p")
+        if chosen and engine == "prefix":  # the projections of a transaction of l items have l (l + 1) / 2 rows
+            length = F.col("count")
+            projected = ranked.groupBy("tid").count().agg(F.sum(length * (length + 1) / 2)).first()[0] or 0
+            engine = "prefix" if projected <= PROJECTED * rows else "frontier"
         if engine == "local":
             raw = ranked.groupBy(F.lit(0).alias("g")).applyInPandas(_local_miner(n_items, lam, params, algorithm, tuple_model, measure_memory), NODE_SCHEMA)
         elif engine == "prefix":

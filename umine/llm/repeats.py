@@ -11,7 +11,7 @@ told by 64 bits of hash besides the anchor's own, and windows of anchors with ve
 
 Edge cases: null and empty texts have no units and lose nothing; texts shorter than the least length lose nothing; a null id
 sorts before all others; rows with equal ids are rows of one document for "smaller doc_id" (for words, one after the other by the
-xxhash64 of their texts); equal rows have equal results; an empty table gives no rows; extra columns are ignored, whatever their names.
+upper 32 bits of the xxhash64 of their texts); equal rows have equal results; an empty table gives no rows; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -86,13 +86,13 @@ def _spread(heads: np.ndarray, values: np.ndarray, n: int) -> np.ndarray:
 
 
 class _Chunk:
-    """The documents of one chunk, sorted by id, then by the hash of their text (``th``)."""
+    """The documents of one chunk, sorted by id, then by the hash of their text (``th``: its upper half)."""
 
     def __init__(self, table: pa.Table) -> None:
         self.chunk = int(arrow_of(table, "chunk")[0].as_py())
         ids, th = ids_of(arrow_of(table, "doc_id")), ids_of(arrow_of(table, "th"))
         order = np.lexsort((th, ids))
-        self.ids, self.th, self.id_column = ids[order], th[order], arrow_of(table, "doc_id").take(pa.array(order))
+        self.ids, self.th, self.id_column = ids[order], (th[order] >> 32).astype(np.int32), arrow_of(table, "doc_id").take(pa.array(order))
         self.data, self.offsets = utf8(arrow_of(table, "text").take(pa.array(order)))
 
 
@@ -394,7 +394,7 @@ def remove_repeated_words(docs: DataFrame, window: int = 20, id_col: str = "doc_
     def later(table: pa.Table) -> pa.Table:
         """By chunk, windows whose first place is in another chunk."""
         bucket = int(arrow_of(table, "bucket")[0].as_py())
-        chunk, (whole, second, *place) = _gather(table, "uint64", "uint64", "int64", "int64", "uint32")
+        chunk, (whole, second, *place) = _gather(table, "uint64", "uint64", "int64", "int32", "uint32")
         order = np.lexsort((*place[::-1], second, whole))
         chunk, whole, second = chunk[order], whole[order], second[order]
         hit = _after(_heads(whole, second), *(x[order] for x in place))

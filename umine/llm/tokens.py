@@ -238,13 +238,15 @@ class Automaton:
 
 
 class _Chunks(dict):
-    """Ids and labels of parts between white space; bounded, in two generations."""
+    """Decimal ids and labels of parts between white space, as bytes; bounded, in two generations."""
 
-    def __init__(self, automaton: Automaton, most: int = 170_000) -> None:
+    def __init__(self, automaton: Automaton, most: int = 210_000) -> None:
         super().__init__()
         self.automaton, self.most, self.old = automaton, most, {}
+        self.digits = [b"%d" % i for i in range(max(automaton.labels, default=0) + 1)]
+        self.labels = [automaton.labels.get(i, "").encode() for i in range(len(self.digits))]
 
-    def __missing__(self, chunk: str) -> tuple[str, str]:
+    def __missing__(self, chunk: str) -> tuple[bytes, bytes]:
         got = self.old.get(chunk)
         if got is None:
             if chunk.isalpha():
@@ -254,11 +256,11 @@ class _Chunks(dict):
             else:
                 pieces = PIECES.findall(chunk)
             if len(pieces) == 1 and pieces[0] == chunk:
-                ids, labels = self.automaton.word(chunk), self.automaton.labels
-                got = " ".join(map(str, ids)), " ".join([labels[i] for i in ids])
+                ids, digits, labels = self.automaton.word(chunk), self.digits, self.labels
+                got = b" ".join([digits[i] for i in ids]), b" ".join([labels[i] for i in ids])
             else:  # its pieces are parts of other chunks as well
                 parts = [self[p] for p in pieces]
-                got = " ".join([p[0] for p in parts]), " ".join([p[1] for p in parts])
+                got = b" ".join([p[0] for p in parts]), b" ".join([p[1] for p in parts])
         if len(self) >= self.most:
             self.old = self.copy()
             self.clear()
@@ -281,19 +283,19 @@ def _drop_caches() -> None:
     automaton_of.cache_clear()
 
 
-def summary(model: bytes, text: str | None) -> tuple[int, str, str]:
-    """Number of ids, their decimals joined by one space, the decoded text."""
+def summary(model: bytes, text: str | None) -> tuple[int, bytes, bytes]:
+    """Number of ids, their decimals joined by one space, the decoded text in UTF-8."""
     automaton, chunks = automaton_of(model), _chunks_of(model)
     if not text:
-        return 0, "", ""
+        return 0, b"", b""
     if ODD_SPACES.search(text) or automaton.special_in is not None and automaton.special_in.search(text):
         ids = automaton.encode(text)
-        return len(ids), " ".join(map(str, ids)), automaton.decode(ids)
+        return len(ids), " ".join(map(str, ids)).encode(), automaton.decode(ids).encode()
     if not text.isascii():
         text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
     got = [chunks[c] for c in text.lower().split()]
-    ids = " ".join([g[0] for g in got])
-    return (ids.count(" ") + 1 if ids else 0), ids, " ".join([g[1] for g in got])
+    ids = b" ".join([g[0] for g in got])
+    return (ids.count(b" ") + 1 if ids else 0), ids, b" ".join([g[1] for g in got])
 
 
 class Tokenizer:
@@ -333,6 +335,6 @@ class Tokenizer:
             only_cache("tokens", _drop_caches)
             model, sha = shared.value, hashlib.sha256
             out = [summary(model, t.as_py()) for t in texts]
-            return pa.StructArray.from_arrays([pa.array([n for n, _, _ in out], pa.int64()), pa.array([sha(i.encode()).hexdigest() for _, i, _ in out]), pa.array([sha(d.encode()).hexdigest() for _, _, d in out])], ["n_tokens", "ids_sha256", "decoded_sha256"])
+            return pa.StructArray.from_arrays([pa.array([n for n, _, _ in out], pa.int64()), pa.array([sha(i).hexdigest() for _, i, _ in out]), pa.array([sha(d).hexdigest() for _, _, d in out])], ["n_tokens", "ids_sha256", "decoded_sha256"])
 
         return digests(text)

@@ -22,7 +22,7 @@ HEADLINE = ("u1_item_esup", "u3_pair_esup", "u1_profile", "u8_profile", "u1_tail
 #: Experiments: workload and settings (minimum support as a share, tau, share of the transactions).
 SWEEPS = {
     "minsup": [("u7k8", r, 0.9, 1.0) for r in (0.4, 0.26, 0.13, 0.07)] + [("u3", r, 0.9, 1.0) for r in (0.4, 0.3, 0.25)] + [("u5", r, 0.9, 1.0) for r in (0.6, 0.35, 0.2)],
-    "dense": [("connect4", r, 0.9, 1.0) for r in (0.6, 0.55, 0.5, 0.4)],
+    "dense": [("connect4", r, 0.9, 1.0) for r in (0.5, 0.4, 0.3)],
     "size": [("u6", 0.1, 0.9, s) for s in (0.0625, 0.25, 1.0)],
     "tau": [("u5", 0.3, t, 1.0) for t in (1e-5, 1e-3, 1e-1)],
 }

@@ -32,7 +32,8 @@ def run_costs(udb: UncertainDB, params: MiningParams, name: str, measure_memory:
         if "CandidateExplosion" not in f"{type(e).__name__} {e}":
             raise
         return None
-    return {r["counter"]: r["value"] for r in got}
+    none = dict.fromkeys((*COUNTERS, "wall_s", *(["peak_alloc_mb"] if measure_memory else [])), 0.0)  # nothing survived the first pruning
+    return none | {r["counter"]: r["value"] for r in got}
 
 
 def cost_table(spark: SparkSession, udb: UncertainDB, settings: list[tuple[float, float, float]], base: MiningParams, names: tuple[str, ...] = tuple(ALGORITHMS)) -> DataFrame:

@@ -330,6 +330,15 @@ def test_leaks_with_slots_of_other_lengths_and_inserted_words(spark):
     assert sum(r.doc_id == 7 for r in rows) == 1
 
 
+def test_leaks_behind_long_runs(spark):
+    item = "seven green lamps hang over doors of every old boat house in this harbour"
+    runs = {1: "12 " * 20_000, 2: "and " + "Anna " * 20_000, 3: "12 34ab " * 5_000, 4: "1 " * 20_000 + "5km "}
+    docs = [(k, x + item) for k, x in runs.items()]
+    d = spark.createDataFrame(docs, "doc_id long, text string")
+    rows = decontaminate.leaks(d, spark.createDataFrame([(1, item)], "item_id long, text string")).collect()
+    assert {(r.doc_id, r["at"]) for r in rows} == {(1, 2), (2, 3), (3, 10_001), (4, 3)}
+
+
 def test_kernel_against_enumeration():
     words = ["idiot", "idXiot", "moron", "zzz", "iiddiioott", "abcabcabc", "дурак", "дур-ак", "a", "😀b"]
 

@@ -41,9 +41,12 @@ def marked(text: Column | str) -> Column:
 
 
 def template(words: Column) -> Column:
-    """Canonical words of marked text: an array, empty without words."""
-    out = F.regexp_replace(words, f" {NAME}[^ ]*(?: {NAME}[^ ]*)*", f" {NAME}")
-    out = F.regexp_replace(out, r" \p{N}+(?: \p{N}+)*(?= )", f" {NUMBER}")
+    """Canonical words of marked text: an array, empty without words.
+
+    Runs are matched possessively: Java's other repetitions of a group recurse once a word, and a long run overflows the stack.
+    """
+    out = F.regexp_replace(words, f" {NAME}[^ ]*+(?: {NAME}[^ ]*+)*+", f" {NAME}")
+    out = F.regexp_replace(out, r" \p{N}++(?= )(?: \p{N}++(?= ))*+", f" {NUMBER}")
     out = F.regexp_replace(out, f"{NUMBER} (?:{_UNITS})(?: per (?:{_UNITS}))?(?= )", f"{NUMBER} {UNIT}")
     return F.filter(F.split(F.trim(out), " "), lambda w: w != "")
 

@@ -471,3 +471,12 @@ def test_document_terms_are_mined_whole(spark, data):
     want = {r["item"] for r in stats.item_stats(udb).collect() if bounds.thresholds(int(np.ceil(0.3 * udb.n)), 0.9)[1] <= r.esup}
     got = {x for r in queries.QUERIES["u8_mpfi"](spark, data).collect() for x in r.itemset.split("|")}
     assert len(got) > 12 and want and want <= got
+
+
+def test_local_queries_beyond_one_task(spark, data, monkeypatch):
+    want = {tuple(r) for r in queries.QUERIES["u3_mpfi_local"](spark, data).collect()}
+    mine = miners.mine
+    monkeypatch.setattr(miners, "mine", lambda *a, **kw: mine(*a, **kw, local_bytes=1_000, task_bytes=1_000))
+    with pytest.raises(ValueError, match="too many"):
+        miners.mine(workloads.cust_brand(spark, data), MiningParams(min_sup_rel=0.3, tau=0.9), "local")
+    assert {tuple(r) for r in queries.QUERIES["u3_mpfi_local"](spark, data).collect()} == want

@@ -480,3 +480,16 @@ def test_local_queries_beyond_one_task(spark, data, monkeypatch):
     with pytest.raises(ValueError, match="too many"):
         miners.mine(workloads.cust_brand(spark, data), MiningParams(min_sup_rel=0.3, tau=0.9), "local")
     assert {tuple(r) for r in queries.QUERIES["u3_mpfi_local"](spark, data).collect()} == want
+
+
+def test_sums_from_the_end_take_frames_that_grow(spark, data, monkeypatch):
+    plan = queries.QUERIES["u2_reverse_cum"](spark, data)._jdf.queryExecution().executedPlan().toString().lower()
+    assert "windowspecdefinition" in plan and "unboundedfollowing" not in plan and "unboundedpreceding" in plan
+    rows = [(t, "a", (t * 7 % 50 + 1) / 50) for t in range(500)] + [(1, "b", 1 / 3)]
+    monkeypatch.setitem(workloads.WORKLOADS, "u2", lambda s, d: UncertainDB(s.createDataFrame(rows, "tid long, item string, p double")))
+    got = {(r["item"], r.tid): r.rest for r in queries.QUERIES["u2_reverse_cum"](spark, data).collect()}
+    for item in "ab":
+        own = sorted(((-round(p, 6), t) for t, i, p in rows if i == item), reverse=True)
+        for k, (_, t) in enumerate(own):
+            assert got[item, t] == pytest.approx(-sum(x for x, _ in own[: k + 1]), abs=1e-6)
+    assert len(got) == len(rows)

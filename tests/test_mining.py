@@ -3,6 +3,7 @@
 import datetime as dt
 import itertools
 import random
+import time
 
 import numpy as np
 import pytest
@@ -493,3 +494,15 @@ def test_sums_from_the_end_take_frames_that_grow(spark, data, monkeypatch):
         for k, (_, t) in enumerate(own):
             assert got[item, t] == pytest.approx(-sum(x for x, _ in own[: k + 1]), abs=1e-6)
     assert len(got) == len(rows)
+
+
+def test_fold_in_array_functions_holds_the_states_that_count(spark, data, monkeypatch):
+    ps = np.random.default_rng(5).uniform(0.01, 0.99, 30_000)
+    rows = [(t, "a", float(p)) for t, p in enumerate(ps)] + [(1, "b", 0.25), (1, "c", 1.0), (2, "c", 1.0)]
+    table = spark.createDataFrame(rows, "tid long, item string, p double")
+    monkeypatch.setitem(workloads.WORKLOADS, "u5", lambda s, d: UncertainDB(table))
+    began = time.monotonic()
+    got = {(r["item"], r.k): r.q for r in queries.QUERIES["u5_pmf_dp"](spark, data).collect()}
+    assert time.monotonic() - began < 30  # a step over all states takes far longer
+    want = {("a", k): q for k, q in enumerate(pmf.tree(ps)) if round(q, 6) > 0} | {("b", 0): 0.75, ("b", 1): 0.25, ("c", 2): 1.0}
+    assert got.keys() == want.keys() and all(abs(got[k] - q) < 1e-6 for k, q in want.items())

@@ -506,3 +506,11 @@ def test_fold_in_array_functions_holds_the_states_that_count(spark, data, monkey
     assert time.monotonic() - began < 30  # a step over all states takes far longer
     want = {("a", k): q for k, q in enumerate(pmf.tree(ps)) if round(q, 6) > 0} | {("b", 0): 0.75, ("b", 1): 0.25, ("c", 2): 1.0}
     assert got.keys() == want.keys() and all(abs(got[k] - q) < 1e-6 for k, q in want.items())
+
+
+@pytest.mark.parametrize("name", ["f1_pmf", "f1_mpfi_1_01", "f1_mpfi_1_05", "f1_mpfi_2_01"])
+def test_worked_queries_read_given_tables(spark, data, name):
+    from verify import compare
+
+    assert "FROM events" in queries.ORACLES[name] or "FROM orders" in queries.ORACLES[name]
+    assert "equal" in compare(spark, name, queries.QUERIES[name], queries.ORACLES[name], data)

@@ -508,7 +508,7 @@ def test_fold_in_array_functions_holds_the_states_that_count(spark, data, monkey
     assert got.keys() == want.keys() and all(abs(got[k] - q) < 1e-6 for k, q in want.items())
 
 
-@pytest.mark.parametrize("name", ["f1_pmf", "f1_mpfi_1_01", "f1_mpfi_1_05", "f1_mpfi_2_01", "f2_mpfi", "f2_bounds", "f2_psup"])
+@pytest.mark.parametrize("name", ["f1_pmf", "f1_mpfi_1_01", "f1_mpfi_1_05", "f1_mpfi_2_01", "f2_mpfi", "f2_bounds", "f2_psup", "thresholds_grid"])
 def test_worked_queries_read_given_tables(spark, data, name):
     from verify import compare
 

@@ -4,10 +4,12 @@ import datetime as dt
 import pickle
 import random
 import re
+import tracemalloc
 import zlib
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 import regex
 from pyspark.sql import functions as F
@@ -367,6 +369,30 @@ def test_kernel_against_enumeration():
     assert machine.margins([long])[0] == max(machine.margins([long[i : i + toxicity.PIECE] for i in range(0, len(long) - toxicity.PIECE + toxicity.STEP, toxicity.STEP)]))
 
 
+def test_kernel_of_many_landmarks_in_little_memory():
+    """The products of subsequences and landmarks come some words at a time: of 256 words at once they took hundreds of MB."""
+    rng = random.Random(5)
+    words = list(dict.fromkeys("".join(rng.choice("abcdef") for _ in range(rng.randint(8, 20))) for _ in range(1_536)))
+    kernel = toxicity.Kernel(words)
+    tracemalloc.start()
+    got = kernel(words)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < got.nbytes + 100e6
+    for i in (0, 700, len(words) - 1):  # one word at a time
+        assert np.allclose(got[i], kernel([words[i]])[0], rtol=1e-5, atol=1e-6)
+
+
+def test_words_of_the_sample_clear_the_caches_of_other_operators(monkeypatch):
+    """Workers live on from the tokens of one run to the words of the next one, and kept both."""
+    cleared = []
+    monkeypatch.setattr(common, "_CACHES", {})
+    common.only_cache("tokens", lambda: cleared.append("tokens"))
+    batch = pa.RecordBatch.from_arrays([pa.array([1, 2]), pa.array(["one two two", None]), pa.array([0, 1], pa.int32())], ["h", "text", "y"])
+    assert [r for b in toxicity._worded([batch]) for r in b.to_pylist()] == [{"h": 1, "words": ["one", "two"], "y": 0}, {"h": 2, "words": [], "y": 1}]
+    assert cleared == ["tokens"]
+
+
 def test_machine_learns_from_labels_of_texts_alone():
     """Gapped and inserted characters; some toxic texts without any insult; labels of words are never given."""
     rng = random.Random(3)

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -39,11 +42,21 @@ _CACHES: dict[str, Callable[[], None]] = {}
 
 
 def only_cache(owner: str, clear: Callable[[], None]) -> None:
-    """One large cache in a worker process at a time: the other owners' are cleared, since workers live on between jobs."""
+    """One large cache in a worker process at a time: the other owners' are cleared, since workers live on between jobs, and what that
+    and the work before left free goes back to the system."""
     if owner not in _CACHES:
         while _CACHES:
             _CACHES.popitem()[1]()
         _CACHES[owner] = clear
+        give_back()
+
+
+def give_back() -> None:
+    """Returns freed memory to the system; the C library and Arrow keep much of it otherwise."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(AttributeError, OSError, TypeError):  # not every C library has it
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 # --- text as numpy arrays -------------------------------------------------------------------------------------------

@@ -26,7 +26,7 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import U, mix, only_cache
+from .common import U, blocks, mix, only_cache
 
 SAMPLE = 8_000
 LANDMARKS, SPAN, DECAY = 384, 6, 0.7
@@ -38,6 +38,7 @@ _OTHER = regex.compile(r"[^\p{L}\p{N}]+")
 _GAPS = [(i, j) for i in range(1, SPAN - 1) for j in range(1, SPAN - i)]
 START, STOP = 0x110000, 0x110001  # marks of a word's ends, beyond all characters
 BINS = 20  # subsequences are told apart by this many bits of a hash
+PRODUCTS = 2_000_000  # products of subsequences and landmarks that are held at a time
 
 
 def words_of(text: str | None) -> set[str]:
@@ -121,8 +122,12 @@ class Kernel:
             row, at = np.nonzero((self.used[place] == bins) & (weights > 0))
             if len(row):
                 first = np.flatnonzero(np.concatenate(([True], row[1:] != row[:-1])))
-                got = np.add.reduceat(self.table[place[row, at]] * weights[row, at][:, None], first, axis=0)
-                out[np.array(some)[row[first]]] = got
+                bounds = np.append(first, len(row))
+                for lo, hi in blocks(bounds, PRODUCTS // len(self.landmarks)):  # of all words at once they are hundreds of MB
+                    own_row, own_at = row[bounds[lo] : bounds[hi]], at[bounds[lo] : bounds[hi]]
+                    products = self.table[place[own_row, own_at]]
+                    products *= weights[own_row, own_at][:, None]
+                    out[np.array(some)[row[first[lo:hi]]]] = np.add.reduceat(products, first[lo:hi] - bounds[lo], axis=0)
         return out
 
     def whitening(self) -> np.ndarray:
@@ -150,14 +155,20 @@ class Machine:
 
     def margins(self, words: list[str]) -> np.ndarray:
         """Of a long word, the greatest margin of its pieces."""
-        pieces = [[w] if len(w) <= PIECE else [w[i : i + PIECE] for i in range(0, len(w) - PIECE + STEP, STEP)] for w in words]
-        flat = [p for ps in pieces for p in ps]
+        flat, n = [], np.ones(len(words), np.int64)
+        for k, w in enumerate(words):
+            if len(w) <= PIECE:
+                flat.append(w)
+            else:
+                pieces = [w[i : i + PIECE] for i in range(0, len(w) - PIECE + STEP, STEP)]
+                flat += pieces
+                n[k] = len(pieces)
         m = np.zeros(len(flat))
         for some, own in _batches(flat):
             bins, weights = _features(own)
             m[some] = np.einsum("ij,ij->i", self.table[bins], weights)
         m += self.bias
-        return np.maximum.reduceat(m, np.cumsum([0, *map(len, pieces)])[:-1]) if flat else m
+        return np.maximum.reduceat(m, np.cumsum(n) - n) if flat else m
 
 
 def _squared_hinge(x: np.ndarray, y: np.ndarray, cost: np.ndarray, w: np.ndarray, rounds: int = 40) -> np.ndarray:
@@ -348,6 +359,7 @@ def _loaded(model: bytes) -> Model:
 
 def _worded(batches):
     """The distinct words of each text, some texts at a time."""
+    only_cache("words", lambda: None)
     for whole in batches:
         for lo in range(0, whole.num_rows, 64):
             batch = whole.slice(lo, 64)
